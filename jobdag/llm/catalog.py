@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from jobdag.llm import compression_rules, decontaminate, mixing, sharding
+from jobdag.llm import compression_rules, cotrain, decontaminate, html_text, kneser_ney, mixing, sharding
 from jobdag.llm.common import table
 
 
@@ -14,6 +14,14 @@ def op1_rendezvous_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard_documents(table(spark, sf_dir, "documents"), 24)
 
 
+def op3_layout_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_text.extract_text(table(spark, sf_dir, "pages"))
+
+
+def op4_kneser_ney(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return kneser_ney.score_documents(table(spark, sf_dir, "documents"))
+
+
 def op5_compression_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
     return compression_rules.judge_documents(table(spark, sf_dir, "documents"))
 
@@ -22,12 +30,16 @@ def op7_suffix_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.judge_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op8_cotraining(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return cotrain.judge_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op9_sainte_lague_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_documents(table(spark, sf_dir, "documents"))
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_rendezvous_sharding, op5_compression_bands, op7_suffix_automaton, op9_sainte_lague_mix)
+    f.__name__: f for f in (op1_rendezvous_sharding, op3_layout_text, op4_kneser_ney, op5_compression_bands, op7_suffix_automaton, op8_cotraining, op9_sainte_lague_mix)
 }
 
 ORACLES: dict[str, str] = {"op7_suffix_automaton": decontaminate.ORACLE}

@@ -10,7 +10,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from jobdag.llm import compression_rules, decontaminate, mixing, sharding
+from jobdag.llm import compression_rules, decontaminate, jaccard_join, mixing, sharding
 from jobdag.llm.common import shared_path, table
 
 
@@ -19,6 +19,11 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return compression_rules.keep_good(docs)
 
 
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of documents that share four fifths of their word 5-grams, directly or over others, the one of least doc_id stays."""
+    return jaccard_join.keep_first(docs)
+
+
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with a twentieth of their words in benchmark windows go."""
     return decontaminate.decontaminate(docs, table(spark, sf_dir, "benchmark"))
@@ -36,6 +41,7 @@ def shards(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
     ("quality_rules", quality),
+    ("near_duplicates", near_duplicates),
     ("decontamination", decontamination),
     ("mixing", mixture),
     ("sharding", shards),

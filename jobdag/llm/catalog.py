@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from jobdag.llm import compression_rules, cotrain, decontaminate, html_text, kneser_ney, mixing, sharding
+from jobdag.llm import compression_rules, cotrain, decontaminate, html_text, jaccard_join, kneser_ney, mixing, sharding
 from jobdag.llm.common import table
 
 
@@ -14,6 +14,10 @@ def op1_rendezvous_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard_documents(table(spark, sf_dir, "documents"), 24)
 
 
+def op2_bayesian_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.near_classes(table(spark, sf_dir, "documents"))
+
+
 def op3_layout_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_text.extract_text(table(spark, sf_dir, "pages"))
 
@@ -39,7 +43,7 @@ def op9_sainte_lague_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_rendezvous_sharding, op3_layout_text, op4_kneser_ney, op5_compression_bands, op7_suffix_automaton, op8_cotraining, op9_sainte_lague_mix)
+    f.__name__: f for f in (op1_rendezvous_sharding, op2_bayesian_jaccard_join, op3_layout_text, op4_kneser_ney, op5_compression_bands, op7_suffix_automaton, op8_cotraining, op9_sainte_lague_mix)
 }
 
 ORACLES: dict[str, str] = {"op7_suffix_automaton": decontaminate.ORACLE}

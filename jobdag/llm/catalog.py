@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from jobdag.llm import compression_rules, cotrain, decontaminate, html_text, jaccard_join, kneser_ney, mixing, sharding
+from jobdag.llm import compression_rules, cotrain, decontaminate, html_text, jaccard_join, kneser_ney, line_dedup, mixing, repeats, sharding
 from jobdag.llm.common import table
 
 
@@ -30,6 +30,10 @@ def op5_compression_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
     return compression_rules.judge_documents(table(spark, sf_dir, "documents"))
 
 
+def op6_deletion_neighbourhood(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.judge_documents(table(spark, sf_dir, "documents"))
+
+
 def op7_suffix_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.judge_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
@@ -42,8 +46,12 @@ def op9_sainte_lague_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_documents(table(spark, sf_dir, "documents"))
 
 
+def op10_prefix_doubling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.judge_documents(table(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_rendezvous_sharding, op2_bayesian_jaccard_join, op3_layout_text, op4_kneser_ney, op5_compression_bands, op7_suffix_automaton, op8_cotraining, op9_sainte_lague_mix)
+    f.__name__: f for f in (op1_rendezvous_sharding, op2_bayesian_jaccard_join, op3_layout_text, op4_kneser_ney, op5_compression_bands, op6_deletion_neighbourhood, op7_suffix_automaton, op8_cotraining, op9_sainte_lague_mix, op10_prefix_doubling)
 }
 
 ORACLES: dict[str, str] = {"op7_suffix_automaton": decontaminate.ORACLE}

@@ -7,3 +7,10 @@ from pyspark.sql import DataFrame, SparkSession
 FLAGSHIP = "aggregate_value"
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
+
+
+def _load() -> None:
+    from jobdag.catalog import lineage  # noqa: F401
+
+
+_load()

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from jobdag.graph.components import components
-from jobdag.llm.common import raw, shared_path, slices
+from jobdag.llm.common import cut, raw, shared_path, slices
 
 SHINGLE = 5
 THRESHOLD = 0.8
@@ -304,6 +304,7 @@ def near_classes(documents: DataFrame, *, threshold: float = THRESHOLD, shingle:
         "node", F.coalesce("class_id", "first_id").alias("class_id"), (F.col("copies") - 1).alias("n_copies"),
         (F.coalesce("n_docs", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("n_texts", F.lit(0)).alias("n_text_links"),
     )
+    per_node = cut(per_node)  # so that both sides of the last join are dealt anew, and a node of very many copies can be split
     rows = sketch.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.col("node")).alias("of_node"))
     return rows.join(per_node, F.col("of_node") == F.col("node"), "left").select(
         "doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), "n_shingles",

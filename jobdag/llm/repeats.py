@@ -6,12 +6,12 @@ sorted across the cluster, and positions whose rank is unique drop out before th
 fingerprints of the pair, so the executors agree on them without a numbering of all positions.
 
 A row for each byte would cost dozens of times the input, so the rounds start from sampled suffixes: in each
-50-byte window, the position whose 16-byte rank is least (the leftmost of equals). Equal windows sample the same
-place, so no repeat is lost, and one anchor stands for a run of about 18 windows.
+50-byte window, the position whose 24-byte rank is least (the leftmost of equals). Equal windows sample the same
+place, so no repeat is lost, and one anchor stands for a run of about 14 windows.
 
-* Within a chunk of text: ranks of 8 bytes (the bytes themselves), 16, 32 and 50 for all positions; anchors; for each
+* Within a chunk of text: ranks of 8 bytes (the bytes themselves), 16, 24, 32 and 50 for all positions; anchors; for each
   anchor the pair of 50-byte ranks at the first and last window of its run, which names the whole run.
-* Round 1, sorted by the anchors' 16-byte ranks: an anchor whose rank occurs in one document only is unique and
+* Round 1, sorted by the anchors' 24-byte ranks: an anchor whose rank occurs in one document only is unique and
   drops out. One whose whole run occurs in an earlier document is settled: the run goes. What is left is the first
   place of some run whose anchor is shared.
 * Round 2, sorted by 50-byte ranks: each window of those runs by itself, past the threshold length.
@@ -41,11 +41,10 @@ from jobdag.llm.common import raw, shared_path, slices
 from jobdag.llm.kneser_ney import mapped, put
 
 LENGTH = 50
-START = 16  # bytes of an anchor's rank
-REACH = LENGTH - START + 1  # 35 places of an anchor in a window
-CHUNK_BYTES = 2 << 20
+START = 24  # bytes of an anchor's rank, 16 to 32
+CHUNK_BYTES = 4 << 20
 PIECE = 1 << 20
-BUCKET_BYTES = 32 << 20
+BUCKET_BYTES = 16 << 20
 MAX_BUCKETS = 1 << 14
 #: Different runs at one rank in one chunk from which on they are spread.
 CROWD = 64
@@ -75,15 +74,15 @@ def ranks8(data: np.ndarray) -> np.ndarray:
 
 
 def doubled(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Ranks of the 16 and of the 50 bytes from each position on."""
+    """Ranks of the first START and of the 50 bytes from each position on."""
     r8 = ranks8(data)
     r16 = paired(r8[:-8], r8[8:])
     r32 = paired(r16[:-16], r16[16:])
-    last = LENGTH - 32
-    return r16, paired(r32[:-last], r32[last:])
+    first, last = START - 16, LENGTH - 32
+    return paired(r16[:-first], r16[first:]) if first else r16, paired(r32[:-last], r32[last:])
 
 
-def least_places(r: np.ndarray, width: int = REACH) -> np.ndarray:
+def least_places(r: np.ndarray, width: int) -> np.ndarray:
     """For each window of ``width`` values, the place of its least, the leftmost of equals."""
     value, place, w = r, np.arange(len(r), dtype=np.int32), 1
 
@@ -138,7 +137,7 @@ def anchors(texts: list[bytes], ids: np.ndarray) -> Anchors:
         n = np.array([x[2] for x in group])
         lead = np.concatenate(([0], np.cumsum(n + LENGTH - 1)[:-1]))
         window = np.arange(int(n.sum())) + np.repeat(lead - np.concatenate(([0], np.cumsum(n)[:-1])), n)  # in data
-        place = least_places(r16)[window]
+        place = least_places(r16, LENGTH - START + 1)[window]
         piece = np.repeat(np.arange(len(group)), n)
         new = np.flatnonzero(np.concatenate(([True], (place[1:] != place[:-1]) | (piece[1:] != piece[:-1]))))
         end = np.append(new[1:], len(place)) - 1

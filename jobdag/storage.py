@@ -14,3 +14,13 @@ def cut(df: DataFrame, eager: bool = True) -> DataFrame:
         named = spark.conf.get("spark.checkpoint.dir", None)
         spark.sparkContext.setCheckpointDir(named or tempfile.mkdtemp(prefix="jobdag-checkpoint-"))
     return df.checkpoint(eager)
+
+
+def scratch(spark, what: str) -> str:
+    """A fresh path in the same folder."""
+    import uuid
+
+    jsc = spark.sparkContext._jsc.sc()
+    if jsc.getCheckpointDir().isEmpty():
+        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="jobdag-checkpoint-"))
+    return f"{jsc.getCheckpointDir().get()}/{what}-{uuid.uuid4().hex}"

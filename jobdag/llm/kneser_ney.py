@@ -213,8 +213,8 @@ class Table:
         out = np.zeros(len(keys), dtype=np.int64)
         if there.any():
             out[there] = self.small[at[there]]
-            for i in np.flatnonzero(out == 255).tolist():
-                out[i] = self.over[np.searchsorted(self.over_at, at[i])]
+            large = out == 255
+            out[large] = self.over[np.searchsorted(self.over_at, at[large])]
         return out
 
     def figures(self, contexts: np.ndarray) -> np.ndarray:

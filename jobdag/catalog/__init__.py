@@ -10,7 +10,7 @@ ORACLES: dict[str, str] = {}
 
 
 def _load() -> None:
-    from jobdag.catalog import graph, labels, lineage, predict  # noqa: F401
+    from jobdag.catalog import graph, labels, lineage, predict, sched  # noqa: F401
 
 
 _load()

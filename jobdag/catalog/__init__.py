@@ -10,7 +10,7 @@ ORACLES: dict[str, str] = {}
 
 
 def _load() -> None:
-    from jobdag.catalog import graph, labels, lineage, predict, relational, sched  # noqa: F401
+    from jobdag.catalog import graph, labels, lineage, predict, relational, sched, streams  # noqa: F401
 
 
 _load()

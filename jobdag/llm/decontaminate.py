@@ -218,7 +218,7 @@ def remove_spans(df: DataFrame, benchmark: DataFrame, *, text: str = "text", win
     while any(c.lower().startswith(prefix) for c in df.columns):
         prefix = "_" + prefix
     found = find_hits(df, benchmark, text=text, carry=tuple(df.columns), window=window, max_item_words=max_item_words, prefix=prefix)
-    kinds = {f.name: f.dataType.simpleString() for f in df.schema}
+    kinds, columns = {f.name: f.dataType.simpleString() for f in df.schema}, list(df.columns)
 
     def cut_out(batches):
         for part in slices(batches):
@@ -234,9 +234,9 @@ def remove_spans(df: DataFrame, benchmark: DataFrame, *, text: str = "text", win
                     data = b"".join([*kept, data[at:]])
                 texts.append(data)
             column = pa.array(texts, pa.binary()).cast(pa.string())
-            yield pa.RecordBatch.from_arrays([column if c == text else part.column(c) for c in df.columns], names=list(df.columns))
+            yield pa.RecordBatch.from_arrays([column if c == text else part.column(c) for c in columns], names=columns)
 
-    return found.mapInArrow(cut_out, ", ".join(f"`{c}` {kinds[c]}" for c in df.columns))
+    return found.mapInArrow(cut_out, ", ".join(f"`{c}` {kinds[c]}" for c in columns))
 
 
 def _digest(items) -> F.Column:

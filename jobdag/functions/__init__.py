@@ -13,20 +13,24 @@ def value_at_expr(steps, at):
     return F.aggregate(F.filter(steps, lambda x: x["t"] > at), F.lit(0.0), lambda s, x: s + x["loss"])
 
 
-@pandas_udf("string")
-def templated_name_udf(names: pd.Series) -> pd.Series:
+def templated_name_udf():
     """The twin of classify.recurrence.templated_name, for tests of that."""
-    low = names.str.lower()
-    return low.str.replace(r"\d{4}-?\d{2}-?\d{2}", "<date>", regex=True).str.replace(r"\d+", "<n>", regex=True)
 
+    def fold(names: pd.Series) -> pd.Series:
+        return names.str.lower().str.replace(r"\d{4}-?\d{2}-?\d{2}", "<date>", regex=True).str.replace(r"\d+", "<n>", regex=True)
 
-@pandas_udf("double")
-def sum_paths(weights: pd.Series) -> float:
+    return pandas_udf(fold, "string")
+
+
+def sum_paths():
     """A path aggregate in Python; the slow way for what isn't a built-in aggregate."""
-    return float(weights.sum())
+
+    def total(weights: pd.Series) -> float:
+        return float(weights.sum())
+
+    return pandas_udf(total, "double")
 
 
-@udtf(returnType="policy string, capacity double, shift double")
 class ScenarioGrid:
     """Rows of a scenario grid from comma-separated lists, for SQL"""
 
@@ -38,9 +42,9 @@ class ScenarioGrid:
 
 
 def register(spark: SparkSession) -> None:
-    spark.udf.register("templated_name", templated_name_udf)
-    spark.udf.register("sum_paths", sum_paths)
-    spark.udtf.register("scenario_grid", ScenarioGrid)
+    spark.udf.register("templated_name", templated_name_udf())
+    spark.udf.register("sum_paths", sum_paths())
+    spark.udtf.register("scenario_grid", udtf(ScenarioGrid, returnType="policy string, capacity double, shift double"))
 
 
 def register_views(spark: SparkSession, sf_dir: str, prefix: str = "jobdag_") -> list[str]:

@@ -1,26 +1,37 @@
-"""Cutting lineage in a folder that every executor sees."""
+"""Cutting lineage by tables in a folder that every executor sees.
+
+A written table, unlike a checkpointed plan, is computed once, keeps its true size for the planner, and does not carry
+the size estimates of all earlier rounds along (those multiply with each join of a loop).
+"""
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
+import uuid
+
+from pyspark.sql import DataFrame, SparkSession
+
+_OWN: list[str] = []
 
-from pyspark.sql import DataFrame
 
+def shared_dir(spark: SparkSession) -> str:
+    """spark.checkpoint.dir; a folder of our own only where the session names none (tests)."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if named:
+        return named.rstrip("/")
+    if not _OWN:
+        _OWN.append(tempfile.mkdtemp(prefix="jobdag-"))
+        atexit.register(shutil.rmtree, _OWN[0], ignore_errors=True)
+    return _OWN[0]
 
-def cut(df: DataFrame, eager: bool = True) -> DataFrame:
-    """Checkpoint in spark.checkpoint.dir; in a folder of our own only where the session names none."""
-    spark = df.sparkSession
-    if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
-        named = spark.conf.get("spark.checkpoint.dir", None)
-        spark.sparkContext.setCheckpointDir(named or tempfile.mkdtemp(prefix="jobdag-checkpoint-"))
-    return df.checkpoint(eager)
 
+def scratch(spark: SparkSession, what: str) -> str:
+    return f"{shared_dir(spark)}/{what}-{uuid.uuid4().hex}"
 
-def scratch(spark, what: str) -> str:
-    """A fresh path in the same folder."""
-    import uuid
 
-    jsc = spark.sparkContext._jsc.sc()
-    if jsc.getCheckpointDir().isEmpty():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="jobdag-checkpoint-"))
-    return f"{jsc.getCheckpointDir().get()}/{what}-{uuid.uuid4().hex}"
+def cut(df: DataFrame) -> DataFrame:
+    path = scratch(df.sparkSession, "cut")
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from jobdag.graph.components import components
-from jobdag.llm.common import cut, raw, shared_path, slices
+from jobdag.llm.common import cut, name_not_in, raw, shared_path, slices
 
 SHINGLE = 5
 THRESHOLD = 0.8
@@ -314,6 +314,6 @@ def near_classes(documents: DataFrame, *, threshold: float = THRESHOLD, shingle:
 
 def keep_first(documents: DataFrame, **how) -> DataFrame:
     """The documents of least doc_id in their class; rows without words or doc_id, and repeated rows of a kept id, stay."""
-    gone = near_classes(documents, **how).filter("class_id <> doc_id").select(F.col("doc_id").alias("gone_id")).distinct()
-    left = documents.join(gone, F.col("doc_id") == F.col("gone_id"), "left_anti")
-    return left
+    name = name_not_in(documents.columns, "gone_id")
+    gone = near_classes(documents, **how).filter("class_id <> doc_id").select(F.col("doc_id").alias(name)).distinct()
+    return documents.join(gone, documents["doc_id"] == gone[name], "left_anti")

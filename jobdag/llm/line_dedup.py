@@ -22,7 +22,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from jobdag.llm.common import shared_path
+from jobdag.llm.common import name_not_in, shared_path
 
 MIN_CHARS = 16
 PARTS = 16
@@ -104,13 +104,14 @@ def _per_document(documents: DataFrame) -> DataFrame:
 
 def dedup_lines(documents: DataFrame) -> DataFrame:
     """The documents without those lines; columns as they came, n_chars (if there is one) set anew."""
-    gone = _per_document(documents)
-    joined = documents.join(gone, F.col("doc_id").eqNullSafe(F.col("of_id")), "left")
-    kept = F.array_join(F.filter(F.split("text", "\n"), lambda x, i: ~F.array_contains("gone_lines", i)), "\n")
-    text = F.when(F.col("gone_lines").isNull(), F.col("text")).otherwise(kept)
-    out = joined.withColumn("text", text)
+    own, lines = name_not_in(documents.columns, "of_id"), name_not_in(documents.columns, "gone_lines")
+    gone = _per_document(documents).select(F.col("of_id").alias(own), F.col("gone_lines").alias(lines))
+    joined = documents.join(gone, F.col("doc_id").eqNullSafe(F.col(own)), "left")
+    kept = F.array_join(F.filter(F.split("text", "\n"), lambda x, i: ~F.array_contains(lines, i)), "\n")
+    untouched = F.col(lines).isNull()
+    out = joined.withColumn("text", F.when(untouched, F.col("text")).otherwise(kept))
     if "n_chars" in documents.columns:
-        out = out.withColumn("n_chars", F.when(F.col("gone_lines").isNull(), F.col("n_chars")).otherwise(F.length("text")).cast(documents.schema["n_chars"].dataType))
+        out = out.withColumn("n_chars", F.when(untouched, F.col("n_chars")).otherwise(F.length("text")).cast(documents.schema["n_chars"].dataType))
     return out.select(*documents.columns)
 
 

@@ -52,7 +52,7 @@ def test_equal_to_brute_force(spark):
 
 
 def test_cleaned_text_and_extra_columns(spark):
-    df = spark.createDataFrame([(1, "one line that stays here\nand another", 36, "q"), (2, "one line that stay here\nnew words are kept", 42, "q")], "doc_id long, text string, n_chars long, line string")
+    df = spark.createDataFrame([(1, "one line that stays here\nand another", 36, "q"), (2, "one line that stay here\nnew words are kept", 42, "q")], "doc_id long, text string, n_chars long, gone_lines string")
     rows = sorted(ld.dedup_lines(df).collect())
     assert rows[0] == (1, "one line that stays here\nand another", 36, "q") and rows[1] == (2, "new words are kept", 18, "q")
     assert ld.judge_documents(df.limit(0)).count() == 0

@@ -32,15 +32,17 @@ from jobdag.llm.common import raw, slices
 
 MAX_LABELLED = 8000
 MAX_POOL = 4000
-N_WORDS = 2048
+N_WORDS = 1024
 ROUNDS = 4
-THRESHOLD = 0.5
+#: The score from which a document is kept: the strictest of these that keeps this share of the good calibration rows.
+THRESHOLDS = (0.5, 0.55, 0.6, 0.65, 0.7, 0.75, 0.8)
+KEEP_GOOD = 0.985
 
 #: Character classes of ASCII bytes: upper case, lower case, digits, sentence marks, other marks; the rest is not ASCII.
 _CLASSES = (bytes(range(65, 91)), bytes(range(97, 123)), b"0123456789", b".,;:!?'\"()-", b"#*$%&|<>{}[]=+~^_\\/@`")
 N_SHAPE = 15
 #: Lengths of the word stems that are features.
-STEMS = (5, 7)
+STEMS = (5, 6, 7)
 
 
 def shape(data: bytes, words: list[bytes]) -> list[float]:
@@ -57,7 +59,7 @@ def shape(data: bytes, words: list[bytes]) -> list[float]:
 
 
 def content(text: str) -> list[str]:
-    """The content features that hold: each distinct word, and each word stem (5 or 7 first letters of a longer word)
+    """The content features that hold: each distinct word, and each word stem (the 5, 6 or 7 first letters of a longer word)
     with how many distinct words share it, up to three."""
     words = {w.strip(".,;:!?'\"()#*$%&|<>") for w in text.lower().split()}
     words.discard("")
@@ -133,6 +135,7 @@ class Model:
     """What a worker needs to score a document, and how well it did on rows held out from all fitting."""
 
     base: float = 0.5
+    threshold: float = 0.5
     words: dict[int, int] = field(default_factory=dict)
     word_beta: np.ndarray | None = None
     kinds: dict[tuple[str, str | None], int] = field(default_factory=dict)
@@ -201,7 +204,7 @@ def train(documents: DataFrame, labels: DataFrame, *, max_labelled: int = MAX_LA
 
     pool = np.flatnonzero(y_all < 0)
     sets = {"a": (fit, y_all[fit].astype(float)), "b": (fit, y_all[fit].astype(float))}
-    settings = {"a": (a, 2e-4, 250), "b": (b, 1e-4, 400)}
+    settings = {"a": (a, 2e-5, 1000), "b": (b, 1e-4, 400)}
     for _ in range(rounds + 1):
         beta = {v: _fit(x[sets[v][0]], sets[v][1], l2, steps=steps) for v, (x, l2, steps) in settings.items()}
         free = {v: np.setdiff1d(pool, sets["b" if v == "a" else "a"][0]) for v in "ab"}
@@ -229,18 +232,21 @@ def train(documents: DataFrame, labels: DataFrame, *, max_labelled: int = MAX_LA
     model.platt = tuple(platt)
     za, zb = (np.clip(p[0] * z[cal] + p[1], -8, 8) for p, z in zip(platt, (raw_a, raw_b), strict=True))
     model.stack = _fit(np.stack([za, zb, np.minimum(za, zb), np.ones(len(za))], 1), y, 1e-3, steps=500)
+    sure = model.combine(raw_a[cal], raw_b[cal])[2][y == 1]
+    model.threshold = max([t for t in THRESHOLDS if len(sure) and (sure >= t).mean() >= KEEP_GOOD], default=THRESHOLDS[0])
     test = np.array([i for i in order if fold[i] == "test"])
     pa_, pb_, p = model.combine(raw_a[test], raw_b[test])
-    right = lambda q: float(((q >= THRESHOLD) == (y_all[test] == 1)).mean())
+    right = lambda q, t=0.5: float(((q >= t) == (y_all[test] == 1)).mean())
     bad = y_all[test] == 0
-    model.report = {"n_test": len(test), "accuracy": right(p), "words_alone": right(pa_), "metadata_alone": right(pb_), "bad_caught": float((p[bad] < THRESHOLD).mean()), "good_kept": float((p[~bad] >= THRESHOLD).mean()), "pseudo": [len(sets[v][0]) - len(fit) for v in "ab"]}
+    model.report = {"n_test": len(test), "threshold": model.threshold, "accuracy": right(p, model.threshold), "words_alone": right(pa_), "metadata_alone": right(pb_), "bad_caught": float((p[bad] < model.threshold).mean()), "good_kept": float((p[~bad] >= model.threshold).mean()), "pseudo": [len(sets[v][0]) - len(fit) for v in "ab"]}
     return model
 
 
-def score(documents: DataFrame, model: Model, *, carry: tuple[str, ...] = ("doc_id",), threshold: float = THRESHOLD) -> DataFrame:
+def score(documents: DataFrame, model: Model, *, carry: tuple[str, ...] = ("doc_id",), threshold: float | None = None) -> DataFrame:
     """Every document with p_text, p_meta, score and kept."""
     sent = documents.sparkSession.sparkContext.broadcast(cloudpickle.dumps(model))
     kinds = {f.name: f.dataType.simpleString() for f in documents.schema}
+    limit = threshold if threshold is not None else model.threshold
 
     def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m: Model = pickle.loads(sent.value)
@@ -264,7 +270,7 @@ def score(documents: DataFrame, model: Model, *, carry: tuple[str, ...] = ("doc_
                         weight.clear()
                 zb = m.meta(part.column("source").to_pylist(), part.column("lang").to_pylist(), np.array(shapes).reshape(len(data), N_SHAPE)) @ m.meta_beta
                 p = m.combine(za, zb)
-            made = [*(pa.array(x) for x in p), pa.array(p[2] >= threshold)]
+            made = [*(pa.array(x) for x in p), pa.array(p[2] >= limit)]
             yield pa.RecordBatch.from_arrays([part.column(c) for c in carry] + made, names=[*carry, "p_text", "p_meta", "score", "kept"])
 
     schema = ", ".join([f"`{c}` {kinds[c]}" for c in carry] + ["p_text double, p_meta double, score double, kept boolean"])

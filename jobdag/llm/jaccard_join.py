@@ -259,6 +259,7 @@ def near_classes(documents: DataFrame, *, threshold: float = THRESHOLD, shingle:
     """Each row's doc_id, its class (the least doc_id of all it is linked to, over any number of links), its copies
     (other rows of an equal shingle set) and links (other rows at or over the threshold; other texts)."""
     spark = documents.sparkSession
+    documents = documents.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     path = shared_path(spark, "near-sketch")
     sketch = documents.select("doc_id", "text").mapInArrow(lambda it: _sketch(it, shingle), "doc_id long, node long, n_shingles long, signature binary")
     sketch.write.parquet(path)

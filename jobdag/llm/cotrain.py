@@ -205,10 +205,11 @@ def train(documents: DataFrame, labels: DataFrame, *, max_labelled: int = MAX_LA
     pool = np.flatnonzero(y_all < 0)
     sets = {"a": (fit, y_all[fit].astype(float)), "b": (fit, y_all[fit].astype(float))}
     settings = {"a": (a, 2e-5, 1000), "b": (b, 1e-4, 400)}
-    for _ in range(rounds + 1):
-        beta = {v: _fit(x[sets[v][0]], sets[v][1], l2, steps=steps) for v, (x, l2, steps) in settings.items()}
+    for k in range(rounds + 1):
+        # The rounds before the last only rank the pool: a quarter of the steps will do.
+        beta = {v: _fit(x[sets[v][0]], sets[v][1], l2, steps=steps if k == rounds else steps // 4) for v, (x, l2, steps) in settings.items()}
         free = {v: np.setdiff1d(pool, sets["b" if v == "a" else "a"][0]) for v in "ab"}
-        if not len(pool) or not rounds:
+        if k == rounds:
             break
         grown = dict(sets)
         for v, other in (("a", "b"), ("b", "a")):

@@ -63,8 +63,9 @@ def find_duplicate_lines(documents: DataFrame) -> DataFrame:
     halves = digest.select("h", "n", F.posexplode("halves").alias("at", "half"))
     found = halves.join(_shared(halves, "half"), "half").select("h", "n", "at").distinct()
     spots = found.groupBy("h").agg(F.collect_set("at").alias("spots"))  # at most four
-    texts = lines.select(F.xxhash64("line").alias("h"), "line", "n").join(spots, "h").groupBy("h").agg(F.first("line").alias("line"), F.first("n").alias("n"), F.first("spots").alias("spots"))
-    texts.join(firsts, "h").write.parquet(near_path)
+    # Equal lines combine before the shuffle, so a line of very many documents costs a row a task.
+    texts = lines.groupBy(F.xxhash64("line").alias("h")).agg(F.first("line").alias("line"), F.first("n").alias("n"))
+    texts.join(spots, "h").join(firsts, "h").write.parquet(near_path)
     near = spark.read.parquet(near_path)
 
     # Second sieve: all but one part of the other half. [lo, hi] are places in the shorter line, of length m.

@@ -91,7 +91,10 @@ def find_duplicate_lines(documents: DataFrame) -> DataFrame:
     one, two = near.select("h", "line"), near.select(F.col("h").alias("kept_h"), F.col("line").alias("kept_line"))
     sure = pairs.join(one, "h").join(two, "kept_h").filter(F.levenshtein("line", "kept_line", 1).between(0, 1)).select("h").distinct().withColumn("near", F.lit(True))
 
-    told = firsts.join(sure, "h", "left")
+    # Written, so that both sides of the last join are dealt anew and the places of a very common line can be split.
+    told_path = shared_path(spark, "line-told")
+    firsts.join(sure, "h", "left").write.parquet(told_path)
+    told = spark.read.parquet(told_path)
     every = digest.select("doc_id", "line_no", "h").join(told, "h")
     later = F.struct("doc_id", "line_no") > F.col("first")
     return every.filter(later | F.col("near")).select("doc_id", "line_no", (~later).alias("near")).distinct()

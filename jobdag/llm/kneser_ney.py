@@ -31,13 +31,13 @@ from urllib.parse import urlsplit
 import numpy as np
 import pyarrow as pa
 import xxhash
+import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from jobdag.llm.common import raw, shared_path, slices
 
-#: The default is a bigram model: with trigrams, the shuffle of 9-byte n-grams and their file exceed four times the input.
-ORDER = 2
+ORDER = 3
 CHUNK_TOKENS = 1_000_000
 BUCKET_BYTES = 8 << 20
 MAX_BUCKETS = 1 << 16
@@ -104,26 +104,36 @@ def _from6(b: bytes, n: int) -> np.ndarray:
 
 
 def pack(columns: list[np.ndarray], counts: np.ndarray) -> bytes:
-    """Rows sorted by the first column: runs of it, the further columns of 48-bit ids, and counts."""
+    """Rows sorted by the first column: steps and runs of it, the further columns as places in their sorted ids, and counts."""
     heads, runs = np.unique(columns[0], return_counts=True)
     small = np.minimum(counts, 255).astype(np.uint8)
     large = counts[counts >= 255].astype("<i8")
-    parts = [_bytes6(heads), runs.astype("<u4").tobytes(), *(_bytes6(c) for c in columns[1:]), small.tobytes(), large.tobytes()]
-    return np.array([len(counts), len(heads), len(large)], dtype="<i8").tobytes() + b"".join(parts)
+    parts = [_bytes6(np.diff(heads, prepend=np.uint64(0))), runs.astype("<u4").tobytes()]
+    for c in columns[1:]:
+        ids, at = np.unique(c, return_inverse=True)
+        planes = at.astype("<u4").view(np.uint8).reshape(-1, 4).T
+        parts += [np.array([len(ids)], dtype="<i8").tobytes(), _bytes6(np.diff(ids, prepend=np.uint64(0))), np.ascontiguousarray(planes).tobytes()]
+    parts += [small.tobytes(), large.tobytes()]
+    return np.array([len(counts), len(heads), len(large)], dtype="<i8").tobytes() + zstandard.ZstdCompressor(level=1).compress(b"".join(parts))
 
 
 def unpack(blob: bytes, n_columns: int) -> tuple[list[np.ndarray], np.ndarray]:
     n, m, k = np.frombuffer(blob[:24], dtype="<i8").tolist()
-    at = 24
-    heads = _from6(blob[at : at + 6 * m], m)
-    runs = np.frombuffer(blob[at + 6 * m : at + 10 * m], dtype="<u4")
-    at += 10 * m
+    body = zstandard.ZstdDecompressor().decompress(blob[24:])
+    heads = np.cumsum(_from6(body[: 6 * m], m), dtype=np.uint64)
+    runs = np.frombuffer(body[6 * m : 10 * m], dtype="<u4")
+    at = 10 * m
     columns = [np.repeat(heads, runs)]
     for _ in range(n_columns - 1):
-        columns.append(_from6(blob[at : at + 6 * n], n))
-        at += 6 * n
-    counts = np.frombuffer(blob[at : at + n], dtype=np.uint8).astype(np.int64)
-    counts[counts == 255] = np.frombuffer(blob[at + n : at + n + 8 * k], dtype="<i8")
+        (many,) = np.frombuffer(body[at : at + 8], dtype="<i8").tolist()
+        at += 8
+        ids = np.cumsum(_from6(body[at : at + 6 * many], many), dtype=np.uint64)
+        at += 6 * many
+        planes = np.frombuffer(body[at : at + 4 * n], dtype=np.uint8).reshape(4, n).T
+        columns.append(ids[np.ascontiguousarray(planes).view("<u4").ravel()])
+        at += 4 * n
+    counts = np.frombuffer(body[at : at + n], dtype=np.uint8).astype(np.int64)
+    counts[counts == 255] = np.frombuffer(body[at + n : at + n + 8 * k], dtype="<i8")
     return columns, counts
 
 
@@ -183,23 +193,30 @@ class Table:
     """One bucket's file: sorted keys with counts, then sorted contexts with (total, n1, n2, n3+)."""
 
     def __init__(self, data: np.ndarray):
-        n, k, m = data[:24].view("<i8").tolist()
-        at = 24
+        n, k, m, q = data[:32].view("<i8").tolist()
+        at = 32
         self.keys = data[at : at + 8 * n].view("<u8")
         at += 8 * n
         self.over_at = data[at : at + 8 * k].view("<i8")
         self.over = data[at + 8 * k : at + 16 * k].view("<i8")
         at += 16 * k
         self.contexts = data[at : at + 8 * m].view("<u8")
-        self.stats = data[at + 8 * m : at + 24 * m].view("<u4").reshape(m, 4)
-        at += 24 * m
+        at += 8 * m
+        self.wide_at = data[at : at + 8 * q].view("<i8")
+        self.wide = data[at + 8 * q : at + 24 * q].view("<u4").reshape(q, 4)
+        at += 24 * q
+        self.stats = data[at : at + 4 * m].reshape(m, 4)
+        at += 4 * m
         self.small = data[at : at + n]
 
     @staticmethod
     def bytes(keys: np.ndarray, counts: np.ndarray, contexts: np.ndarray, stats: np.ndarray) -> bytes:
-        over = np.flatnonzero(counts >= 255)
-        parts = (keys.astype("<u8"), over.astype("<i8"), counts[over].astype("<i8"), contexts.astype("<u8"), np.minimum(stats, 2**32 - 1).astype("<u4"), np.minimum(counts, 255).astype(np.uint8))
-        return np.array([len(keys), len(over), len(contexts)], dtype="<i8").tobytes() + b"".join(p.tobytes() for p in parts)
+        over, wide = np.flatnonzero(counts >= 255), np.flatnonzero(stats[:, 0] >= 255)
+        parts = (
+            keys.astype("<u8"), over.astype("<i8"), counts[over].astype("<i8"), contexts.astype("<u8"), wide.astype("<i8"),
+            np.minimum(stats[wide], 2**32 - 1).astype("<u4"), np.minimum(stats, 255).astype(np.uint8), np.minimum(counts, 255).astype(np.uint8),
+        )
+        return np.array([len(keys), len(over), len(contexts), len(wide)], dtype="<i8").tobytes() + b"".join(p.tobytes() for p in parts)
 
     @staticmethod
     def _find(held: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -222,6 +239,8 @@ class Table:
         out = np.zeros((len(contexts), 4), dtype=np.float64)
         if there.any():
             out[there] = self.stats[at[there]]
+            large = out[:, 0] == 255
+            out[large] = self.wide[np.searchsorted(self.wide_at, at[large])]
         return out
 
 

@@ -1,3 +1,4 @@
+import base64
 import random
 
 import numpy as np
@@ -46,6 +47,21 @@ def test_bands():
     assert cr.measure(spaced, packer)[-2] == "incompressible"
 
 
+def test_random_text_exceeds_its_band():
+    rng, packer = random.Random(6), zstandard.ZstdCompressor(level=3)
+    in_words = lambda s: " ".join(s[i : i + 8] for i in range(0, len(s), 8)).encode()
+    for n in (128, 200, 600, 1024, 1500, 2048, 3072, 4000, 5000, 8000, 16384, 20000, 40000, 400_000):
+        data = rng.randbytes(n)
+        kinds = [base64.encodebytes(data), in_words(base64.b64encode(data).decode())]
+        if n >= 1024:
+            kinds += ["".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=n)).encode(), in_words("".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=n)))]
+        if n >= 3072:
+            kinds.append(in_words(data.hex()))
+        for text in kinds:
+            text = text[:n]
+            assert cr.in_band(n, len(packer.compress(text)) / n) == 1, (n, text[:40])
+
+
 def test_extra_columns_pass_through(spark):
     good = " ".join(f"{a}{b}" for a in "the quick brown fox jumps over a lazy dog while seven wizards".split() for b in "xyz")
     df = spark.createDataFrame([(1, good, True, "q"), (2, "short", False, "r"), (3, None, None, None)], "doc_id long, text string, kept boolean, quality_kept string")

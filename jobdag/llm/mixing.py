@@ -1,8 +1,9 @@
 """Mixing sources to target weights by Sainte-Lague apportionment of equal-token blocks.
 
 A source's documents are dealt to shards by a seeded hash and laid end to end there; the shard's words are cut into
-blocks of one length. The divisor method with odd divisors (1, 3, 5, ...) allots block seats to sources by their
-targets, then each source's seats to its shards, which makes the quotas integers. In a shard of n blocks a quota q
+blocks of one length, ``BLOCK`` words. The divisor method with odd divisors (1, 3, 5, ...) allots block seats to sources by
+their targets, then each source's seats to its shards, which makes the quotas integers. A source too small for
+``MIN_BLOCKS`` such blocks has shorter ones of its own and its target rounded to them, which leaves all others as they are. In a shard of n blocks a quota q
 means q // n whole passes and q % n further blocks, picked by a seeded affine permutation of the block numbers.
 A document gets the words of the picked blocks that fall on it, so a block may cut it.
 
@@ -31,6 +32,8 @@ WEIGHTS = (5.0, 2.0, 1.0)
 TOTAL_SHARE = 1.5
 MOST_PASSES = 2.0
 BLOCK = 256
+MIN_BLOCKS = 16
+LEAST_BLOCK = 32
 SHARD_WORDS = 2_000_000
 MAX_SHARDS = 200_000
 MAX_SOURCES = 1_000_000
@@ -93,11 +96,15 @@ def _stride(n: int, seed: int, at: int) -> tuple[int, int]:
 
 @dataclass(frozen=True)
 class MixPlan:
-    """Small tables: a row per source, and a row per (source, shard) with its quota; block length in words."""
+    """Small tables: a row per source, and a row per (source, shard) with its quota; a source has its block length in words."""
 
     sources: DataFrame
     shards: DataFrame
-    block: int
+
+
+def block_of(size: int, block: int = BLOCK) -> int:
+    """The block length of a source of so many words."""
+    return max(1, min(block, max(LEAST_BLOCK, size // MIN_BLOCKS), size))
 
 
 def _placed(rows: DataFrame, sources: DataFrame) -> DataFrame:
@@ -114,31 +121,36 @@ def plan_mix(words: DataFrame, *, weights: Sequence[float] = WEIGHTS, total_shar
         raise ValueError(f"more than {MAX_SOURCES} sources")
     found.sort(key=lambda r: (r[0] is None, r[0] or ""))  # Python orders strings by code point
     sizes = [int(r[1]) for r in found]
-    total, least = sum(sizes), min((n for n in sizes if n), default=0)
+    total = sum(sizes)
     goal = targets(sizes, [weights[i % len(weights)] for i in range(len(found))], total_share * total, most)
-    block = max(1, min(block, least // 400))
+    lengths = [block_of(n, block) for n in sizes]
     per_shard = max(shard_words, -(-total // MAX_SHARDS))
     spread = [max(1, -(-n // per_shard)) for n in sizes]
-    rows = [(r[0], i, sizes[i], goal[i], spread[i]) for i, r in enumerate(found)]
-    sources = spark.createDataFrame(rows, "of_source string, source_no int, source_size long, target double, n_shards long")
+    rows = [(r[0], i, sizes[i], goal[i], spread[i], lengths[i]) for i, r in enumerate(found)]
+    sources = spark.createDataFrame(rows, "of_source string, source_no int, source_size long, target double, n_shards long, block long")
     parts = sorted(_placed(words, sources).groupBy("source_no", "shard_no").agg(F.sum("size").alias("n")).collect())
-    seats = sainte_lague(goal, round(sum(goal) / block), [int(most * -(-n // block)) for n in sizes])
+    common = [g if b == block else 0.0 for g, b in zip(goal, lengths, strict=True)]
+    most_seats = [int(most * -(-n // b)) for n, b in zip(sizes, lengths, strict=True)]
+    seats = sainte_lague(common, round(sum(common) / block), most_seats)
+    for i, b in enumerate(lengths):
+        if b != block:
+            seats[i] = min(most_seats[i], round(goal[i] / b))
     quotas = []
     for source, own in itertools.groupby(parts, key=lambda p: p[0]):
         own = list(own)
-        blocks = [-(-int(p[2]) // block) for p in own]
+        blocks = [-(-int(p[2]) // lengths[source]) for p in own]
         given = sainte_lague([int(p[2]) for p in own], int(seats[source]), [int(most * b) for b in blocks])
         for p, b, q in zip(own, blocks, given.tolist(), strict=True):
             a, c = _stride(b, seed, (source << 20) + p[1]) if b else (0, 0)
             quotas.append((source, p[1], max(1, b), q, q // b if b else 0, q % b if b else 0, a, c))
     shards = spark.createDataFrame(quotas, "source_no int, shard_no long, n_blocks long, quota long, passes long, picks long, stride long, offset long")
-    return MixPlan(sources, shards, block)
+    return MixPlan(sources, shards)
 
 
 def apply_mix(rows: DataFrame, plan: MixPlan) -> DataFrame:
     """Rows (doc_id, source, key, size, ...) with source_size, target, taken, and what makes it up: whole ``passes`` and
     ``extra_words``, the [at, n] word ranges of the picked blocks in the last, partial pass."""
-    block = plan.block
+    block = F.col("block")
     line = Window.partitionBy("source_no", "shard_no").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
     laid = _placed(rows, plan.sources).withColumn("start", F.coalesce(F.sum("size").over(line), F.lit(0))).join(plan.shards, ["source_no", "shard_no"])
     end = F.col("start") + F.col("size")

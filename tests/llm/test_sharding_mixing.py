@@ -103,6 +103,22 @@ def test_mixed_rows_hold_the_words_taken(documents):
     assert mixing.mixed_rows(documents.limit(0)).count() == 0 and mixing.mix_documents(documents.filter("size > 99")).count() == 0
 
 
+def test_a_tiny_source_leaves_the_blocks_of_others(spark):
+    text = lambda at, n: " ".join(str(at + i) for i in range(n))
+    rows = [(i, "big", text(1000 * i, 1000)) for i in range(60)] + [(100 + i, "other", text(1000 * i, 1000)) for i in range(60)] + [(200, "tiny", text(0, 50))]
+    df = spark.createDataFrame(rows, "doc_id long, source string, text string")
+    cut = 0
+    for r in mixing.mixed_rows(df, weights=(1.0,)).collect():
+        numbers = [int(x) for x in r.text.split()]
+        runs = 1 + sum(b != a + 1 for a, b in zip(numbers, numbers[1:], strict=False))
+        cut += len(numbers) < 1000 and r.source != "tiny"
+        if r.source != "tiny":
+            assert runs <= 1000 / mixing.BLOCK / 2 + 1
+    assert cut > 20
+    taken = {r.source: (r.target, r.n) for r in mixing.mix_documents(df, weights=(1.0,)).groupBy("source", "target").agg({"taken": "sum"}).withColumnRenamed("sum(taken)", "n").collect()}
+    assert all(abs(n - target) <= 2 * mixing.block_of({"tiny": 50}.get(s, 60000)) for s, (target, n) in taken.items()) and taken["tiny"][1] > 0
+
+
 def test_stride_is_a_permutation():
     for n in (1, 2, 3, 10, 97, 256):
         a, c = mixing._stride(n, 0, 5)

@@ -31,7 +31,7 @@ def op5_compression_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_deletion_neighbourhood(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return line_dedup.judge_documents(table(spark, sf_dir, "documents"))
+    return line_dedup.judge_documents(table(spark, sf_dir, "documents"), min_exact=1)
 
 
 def op7_suffix_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:

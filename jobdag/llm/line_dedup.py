@@ -9,8 +9,8 @@ one edit have the same first or the same second half; then, the other half cut i
 the same. Only for lines that share such a remainder with a different line, and only inside that part, are the
 deletions made. A sieve drops no pair within the bound. Groups are never paired up: each sends its least and is joined back.
 
-A line is what stands between newlines, without blanks at either end; those under ``MIN_CHARS`` characters are left
-alone. The order is (doc_id, line number). A line goes if an earlier one of the input lies within the bound, whether
+A line is what stands between newlines, without blanks at either end; those under ``MIN_CHARS`` characters have
+no near lines, and go as later equals only from ``min_exact`` characters on (1: every line that is not blank). The order is (doc_id, line number). A line goes if an earlier one of the input lies within the bound, whether
 or not that one goes itself.
 
 Cases: null and empty texts have no lines to judge; null doc_ids come first in order; repeated rows hold the same
@@ -29,10 +29,10 @@ PARTS = 16
 _BLANKS = " \t\r\x0b\x0c"
 
 
-def _lines(documents: DataFrame) -> DataFrame:
+def _lines(documents: DataFrame, min_exact: int) -> DataFrame:
     split = F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n"))
     out = documents.select("doc_id", split.alias("line_no", "whole")).select("doc_id", "line_no", F.expr(f"trim(both '{_BLANKS}' from whole)").alias("line"))
-    return out.withColumn("n", F.length("line")).filter(F.col("n") >= MIN_CHARS)
+    return out.withColumn("n", F.length("line")).filter(F.col("n") >= max(1, min(min_exact, MIN_CHARS)))
 
 
 def _halves(line: Column, n: Column) -> Column:
@@ -42,7 +42,7 @@ def _halves(line: Column, n: Column) -> Column:
         head = F.floor(length / 2).cast("int")
         keys.append(F.xxhash64(F.lit(0), length, line.substr(F.lit(1), head)))
         keys.append(F.xxhash64(F.lit(1), length, line.substr(n - (length - head) + 1, length - head)))
-    return F.array(*keys)
+    return F.when(n >= MIN_CHARS, F.array(*keys)).otherwise(F.array().cast("array<bigint>"))
 
 
 def _shared(rows: DataFrame, key: str) -> DataFrame:
@@ -50,11 +50,11 @@ def _shared(rows: DataFrame, key: str) -> DataFrame:
     return rows.groupBy(key).agg(F.min("h").alias("a"), F.max("h").alias("b")).filter("a <> b").select(key)
 
 
-def find_duplicate_lines(documents: DataFrame) -> DataFrame:
+def find_duplicate_lines(documents: DataFrame, *, min_exact: int = MIN_CHARS) -> DataFrame:
     """(doc_id, line_no, near): the lines that go; near is false where an equal line is earlier."""
     spark = documents.sparkSession
     digest_path, near_path = shared_path(spark, "line-digest"), shared_path(spark, "line-near")
-    lines = _lines(documents)
+    lines = _lines(documents, min_exact)
     lines.select("doc_id", "line_no", F.xxhash64("line").alias("h"), "n", _halves(F.col("line"), F.col("n")).alias("halves")).write.parquet(digest_path)
     digest = spark.read.parquet(digest_path)
     firsts = digest.groupBy("h").agg(F.min(F.struct("doc_id", "line_no")).alias("first"))
@@ -64,7 +64,7 @@ def find_duplicate_lines(documents: DataFrame) -> DataFrame:
     found = halves.join(_shared(halves, "half"), "half").select("h", "n", "at").distinct()
     spots = found.groupBy("h").agg(F.collect_set("at").alias("spots"))  # at most four
     # Equal lines combine before the shuffle, so a line of very many documents costs a row a task.
-    texts = lines.groupBy(F.xxhash64("line").alias("h")).agg(F.first("line").alias("line"), F.first("n").alias("n"))
+    texts = lines.filter(F.col("n") >= MIN_CHARS).groupBy(F.xxhash64("line").alias("h")).agg(F.first("line").alias("line"), F.first("n").alias("n"))
     texts.join(spots, "h").join(firsts, "h").write.parquet(near_path)
     near = spark.read.parquet(near_path)
 
@@ -100,16 +100,16 @@ def find_duplicate_lines(documents: DataFrame) -> DataFrame:
     return every.filter(later | F.col("near")).select("doc_id", "line_no", (~later).alias("near")).distinct()
 
 
-def _per_document(documents: DataFrame) -> DataFrame:
-    gone = find_duplicate_lines(documents)
+def _per_document(documents: DataFrame, min_exact: int) -> DataFrame:
+    gone = find_duplicate_lines(documents, min_exact=min_exact)
     # A document's own lines only: bounded by the longest text.
     return gone.groupBy(F.col("doc_id").alias("of_id")).agg(F.sort_array(F.collect_list("line_no")).alias("gone_lines"), F.sum(F.col("near").cast("long")).alias("gone_near"))
 
 
-def dedup_lines(documents: DataFrame) -> DataFrame:
+def dedup_lines(documents: DataFrame, *, min_exact: int = MIN_CHARS) -> DataFrame:
     """The documents without those lines; columns as they came, n_chars (if there is one) set anew."""
     own, lines = name_not_in(documents.columns, "of_id"), name_not_in(documents.columns, "gone_lines")
-    gone = _per_document(documents).select(F.col("of_id").alias(own), F.col("gone_lines").alias(lines))
+    gone = _per_document(documents, min_exact).select(F.col("of_id").alias(own), F.col("gone_lines").alias(lines))
     joined = documents.join(gone, F.col("doc_id").eqNullSafe(F.col(own)), "left")
     kept = F.array_join(F.filter(F.split("text", "\n"), lambda x, i: ~F.array_contains(lines, i)), "\n")
     untouched = F.col(lines).isNull()
@@ -119,10 +119,10 @@ def dedup_lines(documents: DataFrame) -> DataFrame:
     return out.select(*documents.columns)
 
 
-def judge_documents(documents: DataFrame) -> DataFrame:
+def judge_documents(documents: DataFrame, *, min_exact: int = MIN_CHARS) -> DataFrame:
     """One row per document: its lines, and which go because an equal or a near line is earlier."""
     size = F.size(F.split(F.coalesce("text", F.lit("")), "\n")).cast("long")
-    joined = documents.select("doc_id", size.alias("n_lines")).join(_per_document(documents), F.col("doc_id").eqNullSafe(F.col("of_id")), "left")
+    joined = documents.select("doc_id", size.alias("n_lines")).join(_per_document(documents, min_exact), F.col("doc_id").eqNullSafe(F.col("of_id")), "left")
     none = F.array().cast("array<int>")
     return joined.select(
         "doc_id", "n_lines", F.coalesce(F.size("gone_lines"), F.lit(0)).cast("long").alias("n_removed"), F.coalesce("gone_near", F.lit(0)).alias("n_near"),

@@ -56,3 +56,12 @@ def test_cleaned_text_and_extra_columns(spark):
     rows = sorted(ld.dedup_lines(df).collect())
     assert rows[0] == (1, "one line that stays here\nand another", 36, "q") and rows[1] == (2, "new words are kept", 18, "q")
     assert ld.judge_documents(df.limit(0)).count() == 0
+
+
+def test_short_equal_lines_go(spark, tmp_path):
+    from jobdag.llm.catalog import QUERIES
+
+    rows = [(1, "Home\n \nx\nsixteen letters!"), (2, "Home\n\nHomes\nx\nsixteen letters"), (3, "  x\nHome\n\t\nsixteen letters")]
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    got = {r.doc_id: (r.removed_lines, r.n_near) for r in QUERIES["op6_deletion_neighbourhood"](spark, str(tmp_path)).collect()}
+    assert got == {1: ([], 0), 2: ([0, 3], 0), 3: ([0, 1, 3], 0)}

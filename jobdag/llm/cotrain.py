@@ -18,6 +18,7 @@ every document its base rate (0.5 if it has no rows); an empty table stays empty
 from __future__ import annotations
 
 import pickle
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
@@ -31,6 +32,8 @@ from pyspark.sql import functions as F
 from jobdag.llm.common import raw, slices
 
 MAX_LABELLED = 8000
+#: A word, source or language in fewer fitting rows has no indicator of its own.
+LEAST_ROWS = 4
 MAX_POOL = 4000
 N_WORDS = 1024
 ROUNDS = 4
@@ -130,6 +133,13 @@ def _fit(x: np.ndarray, y: np.ndarray, l2: float, weight: np.ndarray | None = No
     return beta.astype(np.float64)
 
 
+def own_kinds(source, lang) -> dict[tuple[str, str | None], int]:
+    """The places of the metadata indicators: sources and languages of ``LEAST_ROWS`` fitting rows; the others of a kind share one."""
+    found = Counter([("source", s) for s in source] + [("lang", g) for g in lang])
+    own = {k if n >= LEAST_ROWS else ("other", k[0]) for k, n in found.items()}
+    return {k: i for i, k in enumerate(sorted(own, key=repr))}
+
+
 @dataclass
 class Model:
     """What a worker needs to score a document, and how well it did on rows held out from all fitting."""
@@ -150,7 +160,7 @@ class Model:
         known = np.zeros((len(shapes), len(self.kinds)))
         for i, (s, g) in enumerate(zip(source, lang, strict=True)):
             for k in (("source", s), ("lang", g)):
-                if (at := self.kinds.get(k)) is not None:
+                if (at := self.kinds.get(k, self.kinds.get(("other", k[0])))) is not None:
                     known[i, at] = 0.5
         z = np.clip((shapes - self.mean) / self.spread, -4, 4)
         return np.hstack([z, z**2 / 4, known, np.ones((len(shapes), 1))])
@@ -189,7 +199,7 @@ def train(documents: DataFrame, labels: DataFrame, *, max_labelled: int = MAX_LA
         n, k = n0 + n1, c0 + c1
         return n * (c1 * (n0 - c0) - c0 * (n1 - c1)) ** 2 / (max(1, k * (n - k)) * n1 * n0)
 
-    best = sorted(((-chi(*c), h) for h, c in counts.items() if sum(c) >= 4))[:n_words]
+    best = sorted(((-chi(*c), h) for h, c in counts.items() if sum(c) >= LEAST_ROWS))[:n_words]
     model.words = {h: k for k, (_, h) in enumerate(best)}
     a = np.zeros((len(good), len(model.words) + 1), dtype=np.float32)
     a[:, -1] = 1
@@ -198,8 +208,7 @@ def train(documents: DataFrame, labels: DataFrame, *, max_labelled: int = MAX_LA
     shapes = np.array(rows.column("shape").to_pylist(), dtype=np.float64).reshape(len(good), N_SHAPE)
     model.mean, model.spread = shapes[fit].mean(0), shapes[fit].std(0) + 1e-6
     source, lang = rows.column("source").to_pylist(), rows.column("lang").to_pylist()
-    seen = sorted({("source", s) for s in source} | {("lang", g) for g in lang}, key=repr)[:500]
-    model.kinds = {k: i for i, k in enumerate(seen)}
+    model.kinds = own_kinds(source, lang)
     b = model.meta(source, lang, shapes)
 
     pool = np.flatnonzero(y_all < 0)

@@ -77,3 +77,17 @@ def test_stages_take_odd_tables(spark):
         for table in (df, df.limit(0)):
             out = stage(spark, table, "/root/testdata/sf0.001")
             assert out.count() <= 2 * table.count() and set(df.columns) <= set(out.columns), name
+
+
+def test_every_frequent_source_has_an_indicator():
+    import numpy as np
+
+    from jobdag.llm import cotrain
+
+    source = [f"s{i:03}" for i in range(600) for _ in range(4)] + ["rare", None]
+    kinds = cotrain.own_kinds(source, ["en"] * len(source))
+    assert all(("source", f"s{i:03}") in kinds for i in range(600)) and len(kinds) == 602 and ("other", "source") in kinds
+    model = cotrain.Model.__new__(cotrain.Model)
+    model.kinds, model.mean, model.spread = kinds, 0.0, 1.0
+    b = model.meta(["s599", "never seen"], ["en", "en"], np.zeros((2, 1)))
+    assert b[0, 2 + kinds["source", "s599"]] == 0.5 and b[1, 2 + kinds["other", "source"]] == 0.5

@@ -1,7 +1,7 @@
 """The epoch engine: time in steps, and in each step every queue admits the prefix of waiting jobs that fits, as a window sum.
 
-For single scenarios too large for a task. It equals the event engine where runtimes and submissions fall on steps.
-Hard and polling inputs are as in the event engine; no backfilling.
+Called by itself; the sim queries do not use it. It equals the event engine where runtimes and submissions fall on steps.
+Hard inputs are as in the event engine; no polling, no re-scoring, no backfilling.
 """
 
 from __future__ import annotations

@@ -42,6 +42,26 @@ def cut(df: DataFrame, eager: bool = True) -> DataFrame:
     return df.checkpoint(eager)
 
 
+#: Nodes of a plan that read the same rows in the same order each time.
+_PLAIN = frozenset(("Project", "Filter", "LogicalRelation", "HadoopFsRelation", "Relation", "RelationV2", "DataSourceV2ScanRelation"))
+
+
+def stable(df: DataFrame) -> DataFrame:
+    """``df`` if it only scans files, so that each pass gets the same rows in the same partitions; else a written copy."""
+    plan = df._jdf.queryExecution().optimizedPlan()
+    names, todo = set(), [plan]
+    while todo:
+        node = todo.pop()
+        names.add(node.nodeName().split(" ")[0])
+        kids = node.children()
+        todo += [kids.apply(i) for i in range(kids.size())]
+    if names <= _PLAIN and plan.deterministic():
+        return df
+    path = shared_path(df.sparkSession, "rows")
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def slices(batches: Iterator[pa.RecordBatch], max_rows: int = 256, max_bytes: int = 8 << 20) -> Iterator[pa.RecordBatch]:
     """Small pieces of each batch, so that a worker's memory does not follow the batch size; one very long row stands alone."""
     for batch in batches:

@@ -174,19 +174,22 @@ def put(path: str, data: bytes) -> None:
     store.move(f"{inner}.{name[-32:]}", inner)
 
 
-def mapped(path: str) -> np.ndarray:
+def fetched(path: str) -> bytes:
     if (here := _local(path)) is not None:
-        return np.memmap(here, dtype=np.uint8, mode="r")
-    import tempfile
-
+        with open(here, "rb") as f:
+            return f.read()
     from pyarrow import fs
 
     store, inner = fs.FileSystem.from_uri(path)
-    with store.open_input_file(inner) as f, tempfile.TemporaryFile() as own:  # nameless: nothing is left behind
-        while part := f.read(1 << 24):
-            own.write(part)
-        own.flush()
-        return np.memmap(own, dtype=np.uint8, mode="r")
+    with store.open_input_file(inner) as f:
+        return f.read()
+
+
+def mapped(path: str) -> np.ndarray:
+    """The file's bytes: mapped where the shared folder is mounted, else read into the worker's memory."""
+    if (here := _local(path)) is not None:
+        return np.memmap(here, dtype=np.uint8, mode="r")
+    return np.frombuffer(fetched(path), dtype=np.uint8)
 
 
 class Table:

@@ -9,21 +9,24 @@ A row for each byte would cost dozens of times the input, so the rounds start fr
 50-byte window, the position whose 24-byte rank is least (the leftmost of equals). Equal windows sample the same
 place, so no repeat is lost, and one anchor stands for a run of about 14 windows.
 
-* Within a chunk of text: ranks of 8 bytes (the bytes themselves), 16, 24, 32 and 50 for all positions; anchors; for each
-  anchor the pair of 50-byte ranks at the first and last window of its run, which names the whole run.
-* Round 1, sorted by the anchors' 24-byte ranks: an anchor whose rank occurs in one document only is unique and
-  drops out. One whose whole run occurs in an earlier document is settled: the run goes. What is left is the first
-  place of some run whose anchor is shared.
-* Round 2, sorted by 50-byte ranks: each window of those runs by itself, past the threshold length.
+* Within a chunk of text: ranks of 8 bytes (the bytes themselves), 16 and 32 for all positions by doubling; anchors; for
+  each anchor the pair of 50-byte ranks at the first and last window of its run, which names the whole run.
+* Round 1, offset 8: anchors sorted by the pair of 16-byte ranks at p and p + 8. An anchor whose new rank occurs in one
+  document only is unique and drops out. One whose whole run occurs in an earlier document is settled: the run goes.
+  What is left is the first place of some run whose anchor is shared.
+* Round 2, offset 18: all positions of those runs, no longer samples, sorted by the pair of 32-byte ranks at p and p + 18,
+  which is past the threshold length. A pair takes 96 bits, so that 10^14 positions make no false equals (in round 1
+  64 bits of rank and 48 of the run do that; the rank alone only opens a run).
 
 A chunk sends each bucket one packed row and gets back a code for each of its entries; equal entries of a chunk are
 sent once, for the least doc_id. A rank with many different runs in one chunk (the edge of a passage that very many
 documents share) is not gathered: its windows go straight to round 2, which spreads them, and the bucket is told so.
-Answers rest in the shared folder under the chunk's own checksum; the two later passes over the texts look them up.
+Answers rest in the shared folder under the chunk's own checksum; the two later passes over the texts look them up. The
+passes must cut the rows into the same chunks, which plain scans of files do; any other input is written there first.
 
 Cases: null text is empty; documents under 50 bytes lose nothing; a null doc_id is larger than every other; rows of
-one doc_id don't match each other; a chunk that splits otherwise on a later pass raises an error; long texts are
-worked through in overlapping pieces; an empty table stays empty.
+one doc_id don't match each other; long texts are worked through in overlapping pieces; an empty table stays empty;
+other columns are carried if asked for, but none may be named n_bytes, spans or kept.
 """
 
 from __future__ import annotations
@@ -37,15 +40,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from jobdag.llm.common import raw, shared_path, slices
-from jobdag.llm.kneser_ney import mapped, put
+from jobdag.llm.common import raw, shared_path, slices, stable
+from jobdag.llm.kneser_ney import fetched, put
 
 LENGTH = 50
 START = 24  # bytes of an anchor's rank, 16 to 32
 CHUNK_BYTES = 4 << 20
 PIECE = 1 << 20
+MOST_CHUNK_BYTES = 64 << 20
 BUCKET_BYTES = 16 << 20
-MAX_BUCKETS = 1 << 14
+#: A task takes several buckets one after the other where there are more than ``MAX_PARTS``.
+MAX_BUCKETS, MAX_PARTS = 1 << 20, 1 << 16
 #: Different runs at one rank in one chunk from which on they are spread.
 CROWD = 64
 UNIQUE, SETTLED, OPEN = 0, 1, 2
@@ -74,12 +79,11 @@ def ranks8(data: np.ndarray) -> np.ndarray:
 
 
 def doubled(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Ranks of the first START and of the 50 bytes from each position on."""
+    """Ranks of the first START and of the 32 bytes from each position on."""
     r8 = ranks8(data)
     r16 = paired(r8[:-8], r8[8:])
-    r32 = paired(r16[:-16], r16[16:])
-    first, last = START - 16, LENGTH - 32
-    return paired(r16[:-first], r16[first:]) if first else r16, paired(r32[:-last], r32[last:])
+    first = START - 16
+    return paired(r16[:-first], r16[first:]) if first else r16, paired(r16[:-16], r16[16:])
 
 
 def least_places(r: np.ndarray, width: int) -> np.ndarray:
@@ -101,7 +105,7 @@ def least_places(r: np.ndarray, width: int) -> np.ndarray:
 @dataclass
 class Anchors:
     """Of a chunk: rank, run and doc of each anchor; its windows start at ``first`` .. ``last`` in the chunk's bytes.
-    ``windows`` are the ranks of all windows of the pieces, with where each anchor's begin."""
+    ``ranks`` are the 32-byte ranks of all places of the pieces, with where each anchor's windows begin."""
 
     rank: np.ndarray
     run: np.ndarray
@@ -109,7 +113,7 @@ class Anchors:
     first: np.ndarray
     last: np.ndarray
     at: np.ndarray
-    windows: np.ndarray
+    ranks: np.ndarray
 
 
 def _pieces(texts: list[bytes]) -> Iterator[list[tuple[int, int, int]]]:
@@ -133,21 +137,22 @@ def anchors(texts: list[bytes], ids: np.ndarray) -> Anchors:
     base = 0
     for group in _pieces(texts):
         data = np.frombuffer(b"".join(texts[d][s : s + n + LENGTH - 1] for d, s, n in group) + b"\0" * 8, dtype=np.uint8)[:-8]
-        r16, r50 = doubled(data)
+        start, r32 = doubled(data)
+        ahead = LENGTH - 32
         n = np.array([x[2] for x in group])
         lead = np.concatenate(([0], np.cumsum(n + LENGTH - 1)[:-1]))
         window = np.arange(int(n.sum())) + np.repeat(lead - np.concatenate(([0], np.cumsum(n)[:-1])), n)  # in data
-        place = least_places(r16, LENGTH - START + 1)[window]
+        place = least_places(start, LENGTH - START + 1)[window]
         piece = np.repeat(np.arange(len(group)), n)
         new = np.flatnonzero(np.concatenate(([True], (place[1:] != place[:-1]) | (piece[1:] != piece[:-1]))))
         end = np.append(new[1:], len(place)) - 1
-        r = r50[window]
+        edge = [paired(r32[w], r32[w + ahead]) for w in (window[new], window[end])]
         a = place[new].astype(np.int64)
         shape = ((end - new) * 64 + (a - window[new])).astype(np.uint64)
         to_chunk = np.array([starts[d] + s for d, s, _ in group]) - lead
-        for box, x in zip(out, (r16[a], paired(paired(r[new], r[end]), shape), ids[np.array([g[0] for g in group])[piece[new]]], window[new] + to_chunk[piece[new]], window[end] + to_chunk[piece[new]], new + base, r), strict=True):
+        for box, x in zip(out, (start[a], paired(paired(*edge), shape), ids[np.array([g[0] for g in group])[piece[new]]], window[new] + to_chunk[piece[new]], window[end] + to_chunk[piece[new]], window[new] + base, r32), strict=True):
             box.append(x)
-        base += len(r)
+        base += len(r32)
     kinds = (np.uint64, np.uint64, np.int64, np.int64, np.int64, np.int64, np.uint64)
     return Anchors(*(np.concatenate(x) if x else np.zeros(0, dtype=k) for x, k in zip(out, kinds, strict=True)))
 
@@ -208,6 +213,8 @@ def _sent(chunk: list[str], bucket: list[int], blob: list[bytes]) -> pa.RecordBa
 
 
 def _split(buckets: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+    if not len(buckets):
+        return
     order = np.argsort(buckets, kind="stable")
     found, starts = np.unique(buckets[order], return_index=True)
     yield from zip(found.tolist(), np.split(order, starts[1:]), strict=True)
@@ -328,7 +335,7 @@ def _keep_answers(batches: Iterator[pa.RecordBatch], path: str) -> Iterator[pa.R
 
 
 def _read_answers(path: str, chunk: str) -> dict[int, np.ndarray]:
-    data = mapped(f"{path}/{chunk[:3]}/{chunk}").tobytes()
+    data = fetched(f"{path}/{chunk[:3]}/{chunk}")
     n = int.from_bytes(data[:8], "little")
     head = np.frombuffer(data[8 : 8 + 16 * n], dtype="<i8").reshape(n, 2).tolist()
     out, at = {}, 8 + 16 * n
@@ -349,17 +356,18 @@ def _codes(path: str, chunk: str, keys: np.ndarray, bits: int) -> np.ndarray:
     return out
 
 
-def _windows(a: Anchors, e: Entries, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Of open runs' first places: the distinct windows' ranks and least docs; all those windows' groups and places."""
+def _windows(a: Anchors, e: Entries, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Of open runs' first places: the distinct windows' rank pairs and least docs; all those windows' groups and places."""
     entry = codes[e.of] == OPEN
     entry &= a.doc == e.doc[e.of]
     rows = np.flatnonzero(entry)
     n = a.last[rows] - a.first[rows] + 1
     step = np.arange(int(n.sum())) - np.repeat(np.concatenate(([0], np.cumsum(n)[:-1])), n) if len(rows) else np.zeros(0, dtype=np.int64)
-    rank = a.windows[np.repeat(a.at[rows], n) + step]
+    at = np.repeat(a.at[rows], n) + step
+    pair = [a.ranks[x] >> np.uint64(16) for x in (at, at + LENGTH - 32)]
     doc = np.repeat(a.doc[rows], n)
-    first, group, least = _firsts([rank], doc)
-    return rank[first], least, group, np.stack([np.repeat(a.first[rows], n) + step, doc])
+    first, group, least = _firsts(pair, doc)
+    return pair[0][first], pair[1][first], least, group, np.stack([np.repeat(a.first[rows], n) + step, doc])
 
 
 def _settle(path: str, chunk: str, e: Entries, bits: int) -> np.ndarray:
@@ -373,8 +381,8 @@ def _ask_windows(batches: Iterator[pa.RecordBatch], size: int, bits: int, path:
     for chunk, texts, ids, _ in _chunks(batches, size, []):
         a = anchors(texts, ids)
         e = entries(a)
-        rank, doc, _, _ = _windows(a, e, _settle(path, chunk, e, bits))
-        sent = [(b, len(rows).to_bytes(8, "little") + _planes(rank[rows]) + _planes(doc[rows].view(np.uint64))) for b, rows in _split(_bucket(rank, bits))]
+        rank, ahead, doc, _, _ = _windows(a, e, _settle(path, chunk, e, bits))
+        sent = [(b, len(rows).to_bytes(8, "little") + _planes(rank[rows], 6) + _planes(ahead[rows], 6) + _planes(doc[rows].view(np.uint64))) for b, rows in _split(_bucket(paired(rank, ahead), bits))]
         if sent:
             yield _sent([chunk] * len(sent), [b for b, _ in sent], [x for _, x in sent])
 
@@ -382,10 +390,10 @@ def _ask_windows(batches: Iterator[pa.RecordBatch], size: int, bits: int, path:
 def _rank_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for bucket, chunks, blobs in _by_bucket(batches):
         counts = [int.from_bytes(b[:8], "little") for b in blobs]
-        rank = np.concatenate([_unplanes(b[8 : 8 + 8 * n], n) for b, n in zip(blobs, counts, strict=True)])
-        doc = np.concatenate([_unplanes(b[8 + 8 * n :], n) for b, n in zip(blobs, counts, strict=True)]).view(np.int64)
+        rank, ahead = (np.concatenate([_unplanes(b[8 + at * n : 8 + (at + 6) * n], n, 6) for b, n in zip(blobs, counts, strict=True)]) for at in (0, 6))
+        doc = np.concatenate([_unplanes(b[8 + 12 * n :], n) for b, n in zip(blobs, counts, strict=True)]).view(np.int64)
         del blobs
-        _, group, least = _firsts([rank], doc)
+        _, group, least = _firsts([rank, ahead], doc)
         yield _answers(bucket, chunks, counts, (doc > least[group]).astype(np.uint8))
 
 
@@ -398,8 +406,8 @@ def _covered(batches: Iterator[pa.RecordBatch], size: int, bits: int, runs: str,
         edges = np.zeros(sum(map(len, texts)) + 1, dtype=np.int32)
         np.add.at(edges, a.first[gone], 1)
         np.add.at(edges, a.last[gone] + LENGTH, -1)
-        rank, least, group, (place, doc) = _windows(a, e, codes)
-        over = _codes(windows, chunk, rank, bits)[group] == 1
+        rank, ahead, least, group, (place, doc) = _windows(a, e, codes)
+        over = _codes(windows, chunk, paired(rank, ahead), bits)[group] == 1
         over |= doc > least[group]
         np.add.at(edges, place[over], 1)
         np.add.at(edges, place[over] + LENGTH, -1)
@@ -424,11 +432,14 @@ def _dealt(df: DataFrame, key: str, n: int) -> DataFrame:
 def remove_repeats(documents: DataFrame, *, carry: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """The carried columns with n_bytes, the removed [start, end) byte spans, and the bytes that are kept."""
     spark = documents.sparkSession
+    if clash := {c.lower() for c in carry} & {"n_bytes", "spans", "kept"}:
+        raise ValueError(f"carried columns clash with the result's: {sorted(clash)}")
+    documents = stable(documents.select(*dict.fromkeys([*carry, "doc_id", "text"])))
     texts = documents.select("doc_id", "text")
     volume = texts.agg(F.sum(F.octet_length("text"))).collect()[0][0] or 0
     bits = max(0, min(MAX_BUCKETS, -(-volume // BUCKET_BYTES)) - 1).bit_length()
-    size = max(CHUNK_BYTES, volume // 1_000_000)
-    parts = max(1, 1 << bits, spark.sparkContext.defaultParallelism)
+    size = min(MOST_CHUNK_BYTES, max(CHUNK_BYTES, volume // 1_000_000))
+    parts = min(MAX_PARTS, max(1, 1 << bits, spark.sparkContext.defaultParallelism))
     runs, windows = shared_path(spark, "repeat-runs"), shared_path(spark, "repeat-windows")
 
     def answered(asked: DataFrame, ranked, path: str) -> None:
@@ -443,8 +454,33 @@ def remove_repeats(documents: DataFrame, *, carry: tuple[str, ...] = ("doc_id",)
     arrow = [to_arrow_type(documents.schema[c].dataType) for c in carry]
     columns = list(carry)
     schema = ", ".join([f"`{c}` {kinds[c]}" for c in carry] + ["n_bytes long, spans array<array<long>>, kept binary"])
-    held = documents.select(*dict.fromkeys([*carry, "doc_id", "text"]))
-    return held.mapInArrow(lambda it: _covered(it, size, bits, runs, windows, columns, arrow), schema)
+    return documents.mapInArrow(lambda it: _covered(it, size, bits, runs, windows, columns, arrow), schema)
+
+
+# All suffixes -----------------------------------------------------------------------------------------------------
+
+
+def _shared_ranks(live: DataFrame, pair: list[str]) -> DataFrame:
+    """``live`` with a rank, in the order of the pairs, in place of each pair that several documents hold; the others go."""
+    spark = live.sparkSession
+    shared = live.groupBy(*pair).agg(F.min("doc").alias("least"), F.max("doc").alias("most")).filter("least < most").drop("most")
+    path, out = shared_path(spark, "repeat-ranks"), shared_path(spark, "repeat-live")
+    shared.repartitionByRange(*pair).sortWithinPartitions(*pair).withColumn("rank", F.monotonically_increasing_id()).write.parquet(path)
+    live.join(spark.read.parquet(path), pair).select("row", "pos", "doc", "rank", "least").write.parquet(out)
+    return spark.read.parquet(out)
+
+
+def doubled_suffixes(documents: DataFrame) -> DataFrame:
+    """(row, pos): where the 50-byte strings start that also start in an earlier document, by prefix doubling over the
+    suffixes of all positions, a row each: 16 bytes, then pairs of ranks at offsets 16 and 18. ``documents`` has row,
+    doc_id and bytes. Tens of times the text goes through each sort, so it is for tests and small tables."""
+    own = documents.filter(F.length("bytes") >= LENGTH).select("row", F.coalesce("doc_id", F.lit(int(NO_ID))).cast("long").alias("doc"), "bytes")
+    heads = F.transform(F.sequence(F.lit(1), F.length("bytes") - 15), lambda i: F.struct(F.substring(F.col("bytes"), i, 8).alias("a"), F.substring(F.col("bytes"), i + 8, 8).alias("b")))
+    live = _shared_ranks(own.select("row", "doc", F.posexplode(heads).alias("pos", "x")).select("row", "doc", "pos", "x.a", "x.b"), ["a", "b"])
+    for offset in (16, LENGTH - 32):
+        ahead = live.select("row", (F.col("pos") - offset).alias("pos"), F.col("rank").alias("b"))
+        live = _shared_ranks(live.withColumnRenamed("rank", "a").drop("least").join(ahead, ["row", "pos"]), ["a", "b"])
+    return live.filter("doc > least").select("row", "pos")
 
 
 def judge_documents(documents: DataFrame) -> DataFrame:

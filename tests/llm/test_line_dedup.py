@@ -1,36 +1,48 @@
 import random
 
+import pytest
+from pyspark.sql import functions as F
+
 from jobdag.llm import line_dedup as ld
 
 
-def within_one(a, b):
-    if len(a) > len(b):
-        a, b = b, a
-    if len(b) - len(a) > 1:
-        return False
-    i = 0
-    while i < len(a) and a[i] == b[i]:
-        i += 1
-    return a[i + (len(a) == len(b)) :] == b[i + 1 :]
+def distance(a, b):
+    row = list(range(len(b) + 1))
+    for i, x in enumerate(a, 1):
+        last, row[0] = row[0], i
+        for j, y in enumerate(b, 1):
+            last, row[j] = row[j], min(last + (x != y), row[j] + 1, row[j - 1] + 1)
+    return row[-1]
+
 
+def text_hashes(spark, rows):
+    df = spark.createDataFrame([(i, t) for i, (_, t) in enumerate(rows)], "i long, text string")
+    return {r.i: r.t for r in df.select("i", F.xxhash64("text").alias("t")).collect()}
 
-def brute(rows):
-    key = lambda d, k: (d is not None, d or 0, k)
-    lines = [(key(d, k), x.strip(" \t\r\x0b\x0c")) for d, t in rows for k, x in enumerate((t or "").split("\n"))]
-    lines = [(p, x) for p, x in lines if len(x) >= ld.MIN_CHARS]
+
+def brute(spark, rows, edits=1, min_near=ld.MIN_CHARS, min_exact=ld.MIN_CHARS):
+    hashes = text_hashes(spark, rows)
+    order = lambda i, k: (rows[i][0] is not None, rows[i][0] or 0, hashes[i], k)
+    lines = {(order(i, k), x.strip(" \t\r\x0b\x0c")) for i, (_, t) in enumerate(rows) for k, x in enumerate((t or "").split("\n"))}
+    lines = [(p, x) for p, x in lines if len(x) >= min(min_exact, min_near)]
     out = {}
     for p, x in lines:
         exact = any(q < p and x == y for q, y in lines)
-        near = any(q < p and within_one(x, y) for q, y in lines)
-        if near:
-            out.setdefault(p[:2], {})[p[2]] = not exact
+        near = len(x) >= min_near and any(q < p and len(y) >= min_near and abs(len(x) - len(y)) <= edits and distance(x, y) <= edits for q, y in lines)
+        if near or exact:
+            out.setdefault(p[:3], {})[p[3]] = not exact
     got = []
-    for d, t in rows:
-        gone = out.get(key(d, 0)[:2], {})
+    for i, (d, t) in enumerate(rows):
+        gone = out.get(order(i, 0)[:3], {})
         got.append((d, len((t or "").split("\n")), len(gone), sum(gone.values()), sorted(gone)))
     return sorted(got, key=repr)
 
 
+def judged(spark, rows, **how):
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    return sorted(((*tuple(r)[:4], list(r.removed_lines)) for r in ld.judge_documents(df, **how).collect()), key=repr)
+
+
 def test_equal_to_brute_force(spark):
     rng = random.Random(8)
     base = ["".join(rng.choice("ab é") for _ in range(rng.randint(14, 60))) for _ in range(40)] + ["x" * 20, "x" * 21, "xy" * 10, "short"]
@@ -44,11 +56,38 @@ def test_equal_to_brute_force(spark):
         lines = [edited(edited(rng.choice(base)) if rng.random() < 0.3 else rng.choice(base)) for _ in range(rng.randint(0, 6))]
         rows.append((d, "\n".join(lines)))
     rows += [(60, None), (61, ""), (None, base[0]), rows[5], (5, "a wholly different line of text")]
-    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
-    got = sorted(((*tuple(r)[:4], list(r.removed_lines)) for r in ld.judge_documents(df).collect()), key=repr)
-    want = brute(rows)
-    assert got == want
+    want = brute(spark, rows)
+    assert judged(spark, rows) == want
     assert sum(x[3] for x in want) > 20
+    assert judged(spark, rows, min_exact=1) == brute(spark, rows, min_exact=1)
+
+
+@pytest.mark.parametrize("edits", [0, 2])
+def test_other_bounds(spark, edits):
+    rng = random.Random(edits)
+    base = ["".join(rng.choice("ab é") for _ in range(rng.randint(5, 9))) for _ in range(8)] + ["aaaaaaa", "ababababab"]
+
+    def edited(s):
+        for _ in range(rng.randint(0, 3)):
+            i = rng.randrange(len(s) + 1)
+            s = rng.choice((s[:i] + "z" + s[i:], s[:i] + s[i + 1 :], s[:i] + "b" + s[i + 1 :]))
+        return s
+
+    rows = [(d, "\n".join(edited(rng.choice(base)) for _ in range(rng.randint(0, 4)))) for d in range(25)]
+    want = brute(spark, rows, edits, 5, 1)
+    assert judged(spark, rows, max_edits=edits, min_near=5, min_exact=1) == want
+    assert (sum(x[3] for x in want) > 5) == (edits > 0)
+
+
+def test_rows_of_one_doc_id_and_of_none_keep_their_own_lines(spark):
+    same = [(7, "first line of both rows here\nsecond precious unique line row 7"), (7, "first line of both rows here\nthe same line stands in two rows"), (9, "the same line stands in two rows")]
+    none = [(None, "a line without any doc id at all\nonly in the one row of none"), (None, "a line without any doc id at all\nonly in the other row of none")]
+    rows = [*same, *none, same[0]]
+    assert judged(spark, rows) == brute(spark, rows)
+    texts = sorted(r.text for r in ld.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert sum("second precious unique line row 7" in t for t in texts) == 2
+    assert sum("the same line stands in two rows" in t for t in texts) == 1
+    assert sum("row of none" in t for t in texts) == 2
 
 
 def test_cleaned_text_and_extra_columns(spark):

@@ -17,7 +17,8 @@ from jobdag.graph.semiring import AggSpec, weigh
 from jobdag.lineage.edges import days
 from jobdag.storage import cut
 
-MAX_ROUNDS = 40
+#: Rounds after which a closure without a bound of the caller's own is given up: 2**40 hops, or as many single ones.
+MAX_ROUNDS, MAX_HOPS = 40, 10_000
 _BOUNDS = ["root_ts", "leaf_ts"]
 
 
@@ -61,26 +62,30 @@ def closure(
     are covered; ``max_rounds`` stops there. ``stats`` receives (round, pairs in front); ``snapshots``: rounds after
     which what is known is put in ``taken``. A cycle raises ValueError.
     """
-    bounded = omega is not None
-    ones = cut(start(edges, spec, omega, jobs))
-    front, short = ones, None
-    limit = MAX_ROUNDS if max_rounds is None else max_rounds
     if method not in ("doubling", "linear"):
         raise ValueError("method must be doubling or linear")
-    if method == "linear":
-        limit = 10_000 if max_rounds is None else max_rounds
+    return _told(_grow(cut(start(edges, spec, omega, jobs)), spec, method, omega, max_rounds, stats, snapshots, taken))
+
+
+def _grow(ones: DataFrame, spec: AggSpec, method: str, omega: float | None, max_rounds: int | None, stats: list | None = None, snapshots: Sequence[int] = (), taken: dict | None = None) -> DataFrame:
+    """All linked pairs from the single hops. A job linked to itself, by any number of hops, means a cycle; front and short
+    together hold every length up to the round's, so one is found in the first round that covers its length."""
+    bounded = omega is not None
+    front, short = ones, None
+    limit = max_rounds if max_rounds is not None else MAX_ROUNDS if method == "doubling" else MAX_HOPS
+    of_itself = F.sum((F.col("job") == F.col("dep_on")).cast("int"))
     r = 0
     while True:
-        size, loops = front.agg(F.count(F.lit(1)), F.sum((F.col("job") == F.col("dep_on")).cast("int"))).collect()[0]
+        size, loops = front.agg(F.count(F.lit(1)), of_itself).collect()[0]
         if stats is not None:
             stats.append((r, size))
-        if loops:
+        if loops or short is not None and method == "doubling" and short.agg(of_itself).collect()[0][0]:
             raise ValueError("the dependencies have a cycle")
         if r in snapshots and taken is not None:
             taken[r] = cut(_told(_grouped(front if short is None else short.unionByName(front), spec, bounded)))
-        if not size or r >= limit:
+        if not size or max_rounds is not None and r >= limit:
             break
-        if r > (MAX_ROUNDS if method == "doubling" else 10_000) - 1:
+        if r >= limit:
             raise ValueError("the closure did not end: is there a cycle?")
         if method == "doubling":
             grown = front if short is None else short.unionByName(front).unionByName(extend(front, short, spec, omega, grouped=False))
@@ -91,7 +96,7 @@ def closure(
         short = cut(_grouped(grown, spec, bounded)) if short is not None else front
         front = front_next
         r += 1
-    return _told(front if short is None else _grouped(short.unionByName(front), spec, bounded))
+    return front if short is None else _grouped(short.unionByName(front), spec, bounded)
 
 
 def closure_sql(edges: DataFrame, jobs: DataFrame | None = None, omega: float | None = None) -> DataFrame:
@@ -144,13 +149,7 @@ def slab_closure(edges: DataFrame, jobs: DataFrame, spec: AggSpec, omega: float,
 def _closure_weighted(edges: DataFrame, spec: AggSpec, omega: float, jobs: DataFrame, **how) -> DataFrame:
     """As closure, for edges that have their weights already."""
     ready = cut(edges.select("job", "dep_on", "wt", F.col("up_done").alias("root_ts"), F.col("down_begin").alias("leaf_ts")).filter(F.col("leaf_ts") <= F.col("root_ts") + days(omega)))
-    front, short, r = ready, None, 0
-    while not front.isEmpty() and r < how.get("max_rounds", MAX_ROUNDS):
-        grown = front if short is None else short.unionByName(front).unionByName(extend(front, short, spec, omega, grouped=False))
-        nxt = cut(extend(front, front, spec, omega))
-        short = cut(_grouped(grown, spec, True)) if short is not None else front
-        front, r = nxt, r + 1
-    return _told(front if short is None else _grouped(short.unionByName(front), spec, True))
+    return _told(_grow(ready, spec, how.get("method", "doubling"), omega, how.get("max_rounds")))
 
 
 def downstream(pairs: DataFrame, attributes: DataFrame, spec: AggSpec) -> DataFrame:

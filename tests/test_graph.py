@@ -1,3 +1,4 @@
+import datetime as dt
 from fractions import Fraction
 
 import pytest
@@ -47,9 +48,37 @@ def test_chain_rounds(spark):
     assert len(got) == 36 and set(got.values()) == {1.0} and len(stats) == 5
 
 
-def test_cycle_raises(spark):
-    with pytest.raises(ValueError):
-        C.closure(frame(spark, [(1, 2), (2, 1)]), R.share())
+def rings():
+    out = [[(i, (i + 1) % n) for i in range(n)] for n in range(1, 10)]
+    return [*out, [(i, i + 1) for i in range(20, 26)] + [(26, 30), (30, 31), (31, 32), (32, 30)]]
+
+
+@pytest.mark.parametrize("links", rings(), ids=lambda x: str(len(x)))
+def test_cycle_raises(spark, links):
+    for method in ("doubling", "linear"):
+        with pytest.raises(ValueError, match="cycle"):
+            C.closure(frame(spark, links), R.count(), method=method)
+
+
+@pytest.mark.parametrize("hops", [1, 3, 5])
+def test_cycle_in_windowed_and_slab_form_raises(spark, hops):
+    at = dt.datetime(2024, 1, 1)
+    jobs = spark.createDataFrame([(i, at, at) for i in range(20)], "job_id long, submit_ts timestamp_ntz, complete_ts timestamp_ntz")
+    edges = frame(spark, [(i, (i + 1) % hops) for i in range(hops)] + [(11, 10), (10, 0)])
+    with pytest.raises(ValueError, match="cycle"):
+        C.closure(edges, R.count(), omega=7, jobs=jobs)
+    with pytest.raises(ValueError, match="cycle"):
+        C.slab_closure(edges, jobs, R.count(), 7, 1.0)
+
+
+def test_rounds_that_run_out(spark, monkeypatch):
+    chain = frame(spark, [(i + 1, i) for i in range(12)])
+    assert len(told(C.closure(chain, R.count(), max_rounds=1))) == 12 + 11
+    monkeypatch.setattr(C, "MAX_ROUNDS", 2)
+    monkeypatch.setattr(C, "MAX_HOPS", 4)
+    for method in ("doubling", "linear"):
+        with pytest.raises(ValueError, match="did not end"):
+            C.closure(chain, R.count(), method=method)
 
 
 def paths(edges):

@@ -1,5 +1,8 @@
 import random
 
+import pytest
+from pyspark.sql import functions as F
+
 from jobdag.llm import cotrain
 
 
@@ -27,8 +30,9 @@ def corpus(spark, n=900, seed=1):
 
 def test_held_out_accuracy(spark):
     docs, labels = corpus(spark)
-    model = cotrain.train(docs, labels)
+    model, features = cotrain.train(docs, labels)
     assert model.report["accuracy"] > 0.9 and sum(model.report["pseudo"]) > 0
+    assert features.count() == docs.count()
     out = {r.doc_id: r for r in cotrain.score(docs, model).collect()}
     assert len(out) == docs.count()
     truth = {r.doc_id: "vile" not in (r.text or "") and "nasty" not in (r.text or "") and "!!" not in (r.text or "") for r in docs.collect()}
@@ -37,6 +41,35 @@ def test_held_out_accuracy(spark):
     assert all(0 <= r.score <= 1 for r in out.values())
 
 
+def test_features_score_as_the_texts_do(spark):
+    docs, labels = corpus(spark)
+    docs = docs.withColumn("n_chars", F.when(F.col("doc_id") % 3 > 0, F.length("text")))
+    model, _ = cotrain.train(docs, labels)
+    one = {r.doc_id: (r.p_text, r.p_meta, r.kept) for r in cotrain.judge_documents(docs, labels).collect()}
+    two = {r.doc_id: (r.p_text, r.p_meta, r.kept) for r in cotrain.score(docs, model).collect()}
+    assert one.keys() == two.keys()
+    assert all(abs(one[i][k] - two[i][k]) < 1e-6 for i in one for k in (0, 1)) and all(one[i][2] == two[i][2] for i in one)
+
+
+def test_labels_of_absent_documents_and_repeated_rows(spark):
+    docs, labels = corpus(spark)
+    few = cotrain.train(docs, labels, max_labelled=300)[0].report["n_test"]
+    absent = spark.range(10_000, 50_000).selectExpr("id doc_id", "1 quality", "0 toxic")
+    assert cotrain.train(docs, labels.unionByName(absent), max_labelled=300)[0].report["n_test"] == few == 60
+    again = docs.unionByName(docs.filter("doc_id % 5 = 0")).unionByName(docs.filter("doc_id = 7").withColumn("text", F.lit("another text")))
+    rows = cotrain.judge_documents(again.repartition(5), labels)
+    assert rows.count() == again.count()
+    assert cotrain.train(again.repartition(3), labels)[0].report == cotrain.train(again.repartition(7), labels)[0].report
+
+
+def test_carried_columns_that_clash(spark):
+    docs, _ = corpus(spark, 30)
+    out = cotrain.score(docs.withColumn("good", F.lit(1)).withColumn("words", F.lit("x")), cotrain.Model(), carry=("doc_id", "good", "words", "source"))
+    assert out.count() == 32 and out.columns[:4] == ["doc_id", "good", "words", "source"]
+    with pytest.raises(ValueError):
+        cotrain.score(docs.withColumn("Kept", F.lit(1)), cotrain.Model(), carry=("doc_id", "Kept"))
+
+
 def test_without_both_classes(spark):
     docs, labels = corpus(spark, 60)
     for few in (labels.limit(0), labels.filter("quality = 1 and toxic = 0")):
@@ -80,7 +113,7 @@ def test_stages_take_odd_tables(spark):
 
 
 def test_every_frequent_source_has_an_indicator():
-    import numpy as np
+
 
     from jobdag.llm import cotrain
 
@@ -89,5 +122,5 @@ def test_every_frequent_source_has_an_indicator():
     assert all(("source", f"s{i:03}") in kinds for i in range(600)) and len(kinds) == 602 and ("other", "source") in kinds
     model = cotrain.Model.__new__(cotrain.Model)
     model.kinds, model.mean, model.spread = kinds, 0.0, 1.0
-    b = model.meta(["s599", "never seen"], ["en", "en"], np.zeros((2, 1)))
-    assert b[0, 2 + kinds["source", "s599"]] == 0.5 and b[1, 2 + kinds["other", "source"]] == 0.5
+    b = model.meta(["s599", "never seen"], ["en", "en"], [5.0, -1.0])
+    assert b[0, 3 + kinds["source", "s599"]] == 0.5 and b[1, 3 + kinds["other", "source"]] == 0.5

@@ -68,13 +68,12 @@ def _within_one(digest: DataFrame, lines: DataFrame, firsts: DataFrame, min_near
     """(h, c) of the lines with another, earlier one within one edit."""
     spark = digest.sparkSession
     # First sieve: halves. at: 0, 1 equal or shorter; 2, 3 longer; even: the first half is shared, the edit is in the second.
-    halves = digest.select("h", "n", F.posexplode("halves").alias("at", "half"))
-    found = halves.join(_shared(halves, "half"), "half").select("h", "n", "at").distinct()
-    spots = found.groupBy("h").agg(F.collect_set("at").alias("spots"))  # at most four
+    halves = digest.select(*KEY, F.posexplode("halves").alias("at", "half"))
+    spots = halves.join(_shared(halves, "half"), "half").groupBy(*KEY).agg(F.collect_set("at").alias("spots"))  # at most four
     # Equal lines combine before the shuffle, so a line of very many documents costs a row a task.
     texts = lines.filter(F.col("n") >= min_near).groupBy(*KEY).agg(F.first("line").alias("line"), F.first("n").alias("n"))
     near_path = shared_path(spark, "line-near")
-    texts.join(spots, "h").join(firsts, KEY).write.parquet(near_path)
+    texts.join(spots, KEY).join(firsts, KEY).write.parquet(near_path)
     near = spark.read.parquet(near_path)
 
     # Second sieve: all but one part of the other half. [lo, hi] are places in the shorter line, of length m.

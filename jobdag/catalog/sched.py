@@ -16,9 +16,10 @@ from jobdag.storage import cut
 GRID = (1.0, 0.8, 0.6, 0.4, 0.2, 0.1)
 
 
-def _scored(s: Study, rounds: int | None = None):
-    """Jobs of the run week with their inputs, downloads and scores; ``rounds`` limits the closure behind agg_eff."""
-    key = f"scored_{rounds}"
+def _scored(s: Study, rounds: int | None = None, curves: bool = False):
+    """Jobs of the run week with their inputs, downloads and scores, and value functions if asked for; ``rounds`` limits
+    the closure behind agg_eff."""
+    key = f"scored_{rounds}_{curves}"
     if key not in s.__dict__:
         jobs = cut(P.with_day(s.mixed_jobs))
         att = cut(attribute_downloads(s.mixed.downloads, s.mixed.ops))
@@ -32,8 +33,13 @@ def _scored(s: Study, rounds: int | None = None):
             worth = local.join(eff.select("job_id", F.col("value").alias("aggregate_value"), "compute"), "job_id").join(own, "job_id")
         history = cut(jobs.select("job_id", "template_id", "user_id", "day").join(worth, "job_id"))
         found = labels(s)
-        packed = S.pack(jobs, s.mixed_edges, found.edges, found.templates.filter("polling").select("template_id"), att)
-        s.__dict__[key] = cut(S.scores(packed, history, recurring_templates(s.mixed_jobs).select("template_id")))
+        polling = found.templates.filter("polling").select("template_id")
+        kinds = cut(S.edge_kinds(jobs, s.mixed_edges, found.edges, polling))
+        scored = cut(S.scores(S.pack(jobs, kinds, att), history, recurring_templates(s.mixed_jobs).select("template_id")))
+        if curves:
+            scored = S.true_value_functions(scored, s.mixed_jobs, s.mixed_edges, kinds, att, history.select("job_id", "aggregate_value"))
+            scored = cut(S.predicted_value_functions(scored, history, jobs, s.mixed_edges, kinds, att, polling))
+        s.__dict__[key] = scored
     return s.__dict__[key]
 
 
@@ -41,13 +47,13 @@ def _week(s):
     return P.with_day(s.mixed_jobs).filter(P.inside(S.RUN))
 
 
-def _told(s, scenarios, rounds=None):
-    return S.over_baseline(S.measured(S.run(_scored(s, rounds), scenarios)).join(S.described(scenarios, s.spark), "scenario_id"))
+def _told(s, scenarios, rounds=None, curves=False):
+    return S.over_baseline(S.measured(S.run(_scored(s, rounds, curves), scenarios)).join(S.described(scenarios, s.spark), "scenario_id"))
 
 
 @query()
 def sim_policies(s):
-    return _told(s, S.grid(_week(s), [*S.POLICIES, *S.ORACLE_OF], (0.2, 0.1)))
+    return _told(s, S.grid(_week(s), [*S.POLICIES, *S.ORACLE_OF], (0.2, 0.1)), curves=True)
 
 
 @query()
@@ -67,10 +73,10 @@ def sim_sensitivity(s):
 
 @query()
 def sim_rounds(s):
-    """agg_eff from closures of none, one, two and all rounds"""
+    """agg_eff from closures of none, one, two, four and all rounds"""
     plan = S.grid(_week(s), ["user_priority", "agg_eff"], (0.2, 0.1))
     out = None
-    for name, rounds in (("0", 0), ("1", 1), ("2", 2), ("all", None)):
+    for name, rounds in (("0", 0), ("1", 1), ("2", 2), ("4", 4), ("all", None)):
         part = _told(s, plan, rounds).filter("policy = 'agg_eff'").withColumn("rounds", F.lit(name))
         out = part if out is None else out.unionByName(part)
     return out
@@ -106,6 +112,13 @@ def sim_fail_by_kind(s):
     return S.fails_by_kind(S.run(_scored(s), S.grid(_week(s), ["agg_eff", "user_priority"], (0.2, 0.1))), labels(s).jobs)
 
 
+@query()
+def sim_value_ratio(s):
+    """Value of recurring jobs to that of ad-hoc ones: attained, and achievable"""
+    plan = S.grid(_week(s), ["agg_eff"], (1.0, 0.2, 0.1))
+    return S.recurring_ratio(S.fails_by_kind(S.run(_scored(s), plan), labels(s).jobs)).join(S.described(plan, s.spark).select("scenario_id", "policy", "capacity"), "scenario_id")
+
+
 @query()
 def sim_value(s):
     return S.measured(S.run(_scored(s), S.grid(_week(s), ["user_priority", "agg_eff"], GRID)))
@@ -113,7 +126,9 @@ def sim_value(s):
 
 @query()
 def sim_fidelity(s):
-    return S.fidelity(S.run(_scored(s), S.grid(_week(s), ["user_priority"], (1.0,))))
+    """Full capacity, and for contrast one at which jobs wait"""
+    plan = S.grid(_week(s), ["user_priority"], (1.0, 0.1))
+    return S.fidelity(S.run(_scored(s), plan)).join(S.described(plan, s.spark).select("scenario_id", "capacity"), "scenario_id")
 
 
 @query()

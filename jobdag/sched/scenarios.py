@@ -16,30 +16,36 @@ from pyspark.sql import functions as F
 
 from jobdag import predict as P
 from jobdag.sched.engine import HARD, POLL, SOFT, Job, attained, simulate
+from jobdag.value import before_each, value_curve
 
 PROFILE, RUN, COUNT = (0, 14), (14, 21), (14, 28)
 POLICIES = ("user_priority", "local_eff", "agg_eff", "vf_local", "vf_agg", "vf_agg_props", "sjf")
 ORACLE_OF = {f"oracle_{p}": p for p in ("local_eff", "agg_eff", "vf_local", "vf_agg", "vf_agg_props")}
 
-OUTCOME = "scenario_id int, job_id long, status string, start_us long, finish_us long, real_us long, value long, achievable long, units int, queue int"
+_WEEK = 7 * 86_400_000_000
+OUTCOME = "scenario_id int, job_id long, status string, submit_us long, start_us long, finish_us long, real_us long, value long, achievable long, units int, queue int"
 
 
 def _micros(ts):
     return F.unix_micros(ts.cast("timestamp"))
 
 
-def pack(jobs: DataFrame, edges: DataFrame, edge_labels: DataFrame, polling: DataFrame, attributed: DataFrame, run: tuple[float, float] = RUN, count: tuple[float, float] = COUNT) -> DataFrame:
+def edge_kinds(jobs: DataFrame, edges: DataFrame, edge_labels: DataFrame, polling: DataFrame) -> DataFrame:
+    """(job, dep_on, kind): what a late input means, from the labels; polling (template_id)"""
+    out = edges.select("job", "dep_on").join(edge_labels.select("job", "dep_on", "hard"), ["job", "dep_on"]).join(jobs.select(F.col("job_id").alias("job"), "template_id"), "job")
+    out = out.join(polling.select("template_id", F.lit(True).alias("polls")), "template_id", "left")
+    return out.select("job", "dep_on", F.when(F.coalesce("polls", F.lit(False)), POLL).when(F.col("hard"), HARD).otherwise(SOFT).alias("kind"))
+
+
+def pack(jobs: DataFrame, kinds: DataFrame, attributed: DataFrame, run: tuple[float, float] = RUN, count: tuple[float, float] = COUNT) -> DataFrame:
     """One row per job of the run: what the simulator needs, with its inputs and download times as arrays.
 
-    jobs need ``day`` (predict.with_day); polling (template_id)
+    jobs need ``day`` (predict.with_day); kinds as of edge_kinds
     """
     mine = jobs.filter(P.inside(run))
-    kinds = edges.select("job", "dep_on").join(edge_labels.select("job", "dep_on", "hard"), ["job", "dep_on"]).join(jobs.select(F.col("job_id").alias("job"), "template_id"), "job")
-    kinds = kinds.join(polling.select("template_id", F.lit(True).alias("polls")), "template_id", "left")
-    kind = F.when(F.coalesce("polls", F.lit(False)), POLL).when(F.col("hard"), HARD).otherwise(SOFT)
     # A job reads at submission what had been written: inputs completed before it, in the trace.
     when = jobs.select(F.col("job_id").alias("dep_on"), _micros(F.col("complete_ts")).alias("up_us"))
-    ins = kinds.join(when, "dep_on").groupBy(F.col("job").alias("job_id")).agg(F.sort_array(F.collect_list(F.struct(F.col("dep_on").alias("id"), kind.alias("kind"), F.col("up_us").alias("us")))).alias("inputs"))
+    ins = kinds.join(when, "dep_on").groupBy(F.col("job").alias("job_id")).agg(F.sort_array(F.collect_list(F.struct(F.col("dep_on").alias("id"), "kind", F.col("up_us").alias("us")))).alias("inputs"))
     end = jobs.agg((F.date_trunc("day", F.min("submit_ts")).cast("timestamp_ntz") + F.make_dt_interval(F.lit(int(count[1])))).alias("end_ts"))
     used = attributed.crossJoin(F.broadcast(end)).filter(F.col("dl_ts") < F.col("end_ts")).join(jobs.select("job_id", "complete_ts"), "job_id")
     used = used.filter(F.col("dl_ts") <= F.col("complete_ts") + F.expr("interval 7 day")).groupBy("job_id").agg(F.sort_array(F.collect_list(_micros(F.col("dl_ts")))).alias("downloads"))
@@ -63,9 +69,75 @@ def scores(packed: DataFrame, history: DataFrame, recurring: DataFrame) -> DataF
         guess = P.predict_efficiency(h, recurring, who).select("job_id", F.coalesce("efficiency", F.lit(0.0)).alias(name))
         out = out.join(guess, "job_id")
     true = history.select("job_id", (F.col("local_value") / F.col("own")).alias("oracle_local_eff"), (F.col("aggregate_value") / F.col("compute")).alias("oracle_agg_eff"))
-    worth = history.select("job_id", "aggregate_value", F.col("local_value").cast("double").alias("lv"))
-    mean = past.groupBy("template_id").agg(F.percentile("aggregate_value", F.lit(0.5)).alias("guess_agg"), F.percentile(F.col("local_value").cast("double"), F.lit(0.5)).alias("guess_local"))
-    return out.join(true, "job_id", "left").join(worth, "job_id", "left").join(mean, "template_id", "left").fillna(0.0, ["oracle_local_eff", "oracle_agg_eff", "aggregate_value", "lv", "guess_agg", "guess_local"]).withColumn("user_priority", F.col("priority").cast("double")).withColumn("sjf", -F.col("runtime_s").cast("double"))
+    return out.join(true, "job_id", "left").fillna(0.0, ["oracle_local_eff", "oracle_agg_eff"]).withColumn("user_priority", F.col("priority").cast("double")).withColumn("sjf", -F.col("runtime_s").cast("double"))
+
+
+def _steps(curve: DataFrame, name: str) -> DataFrame:
+    """(job_id, name): a curve's losses as an array in order of time."""
+    return curve.groupBy("job_id").agg(F.sort_array(F.collect_list(F.struct(_micros(F.col("t")).alias("us"), "loss"))).alias(name))
+
+
+def true_value_functions(packed: DataFrame, jobs: DataFrame, edges: DataFrame, kinds: DataFrame, attributed: DataFrame, values: DataFrame) -> DataFrame:
+    """packed with the value functions of an oracle: downloads and dependents' submissions as they came.
+
+    kinds (job, dep_on, kind); values (job_id, aggregate_value)
+    """
+    patient = kinds.filter(F.col("kind") != HARD)
+    wanted = packed.select("job_id")
+    of = lambda df, c: df.join(wanted.select(F.col("job_id").alias(c)), c, "left_semi")
+    out = packed
+    for name, how in (("oracle_vf_local", {"informed": False}), ("oracle_vf_agg", {}), ("oracle_vf_agg_props", {"waits": patient})):
+        curve = value_curve(edges, of(attributed, "job_id"), values, jobs, **how)
+        out = out.join(_steps(curve.join(wanted, "job_id", "left_semi"), name), "job_id", "left")
+    return out
+
+
+#: Eighths at which a template's download delays are read: each stands for a quarter of its local value.
+_DELAYS = (0.125, 0.375, 0.625, 0.875)
+
+
+def predicted_value_functions(packed: DataFrame, history: DataFrame, jobs: DataFrame, edges: DataFrame, kinds: DataFrame, attributed: DataFrame, polling: DataFrame, tr: float = 0.2) -> DataFrame:
+    """packed with value functions from the profile days alone; of the job itself only its template, user and submission.
+
+    The job is taken to end after its template's median runtime. Its local value (median) goes at the template's usual
+    delays of downloads after completion. At the median time to each template that is predicted to depend on it, that
+    template's part (median aggregate value by inputs, times how often it comes) goes; in ``vf_agg_props`` it stays for
+    the week where that template polls or its edges never were hard.
+    """
+    past, dated = history.filter(P.inside(PROFILE)), jobs.filter(P.inside(PROFILE))
+    median = lambda c: F.percentile(c, F.lit(0.5))
+    fallback = lambda df, cols: df.agg(*[median(F.col(c).cast("double")).alias(f"all_{c}") for c in cols])
+    own = past.select("job_id", "template_id", "user_id", "local_value").join(dated.select("job_id", "runtime_s", "complete_ts", "submit_ts"), "job_id")
+    by = lambda key, tag: own.groupBy(key).agg(median(F.col("runtime_s").cast("double")).alias(f"{tag}_runtime_s"), median(F.col("local_value").cast("double")).alias(f"{tag}_local_value"))
+    guess = packed.select("job_id", "template_id", "user_id", "submit_us").join(by("template_id", "tmpl"), "template_id", "left").join(by("user_id", "user"), "user_id", "left").crossJoin(F.broadcast(fallback(own, ("runtime_s", "local_value"))))
+    told = lambda c: F.coalesce(f"tmpl_{c}", f"user_{c}", f"all_{c}", F.lit(0.0))
+    guess = guess.withColumn("end_us", (F.col("submit_us") + told("runtime_s") * 1_000_000).cast("long")).withColumn("local", told("local_value"))
+
+    used = attributed.join(own.select("job_id", "template_id", "complete_ts"), "job_id").withColumn("delay", _micros(F.col("dl_ts")) - _micros(F.col("complete_ts")))
+    used = used.join(jobs.agg((F.date_trunc("day", F.min("submit_ts")).cast("timestamp_ntz") + F.make_dt_interval(F.lit(PROFILE[1]))).alias("cut_ts")), F.col("dl_ts") < F.col("cut_ts")).filter((F.col("delay") >= 0) & (F.col("delay") <= _WEEK))
+    at = [F.lit(x) for x in _DELAYS]
+    delays = used.groupBy("template_id").agg(F.percentile("delay", F.array(*at)).alias("delays"))
+    overall = used.agg(F.coalesce(F.percentile("delay", F.array(*at)), F.array(*[F.lit(x * _WEEK) for x in _DELAYS])).alias("all_delays"))
+    guess = guess.join(delays, "template_id", "left").crossJoin(F.broadcast(overall))
+    step = lambda us, loss: F.struct(us.cast("long").alias("us"), loss.cast("double").alias("loss"))
+    local = F.filter(F.transform(F.coalesce("delays", "all_delays"), lambda d: step(F.col("end_us") + d, F.col("local") / len(_DELAYS))), lambda x: x["loss"] > 0)
+
+    fan = edges.groupBy("job").agg(F.count(F.lit(1)).alias("n_inputs"))
+    part = past.join(fan, F.col("job_id") == F.col("job")).groupBy(F.col("template_id").alias("down_tmpl")).agg(median(F.col("aggregate_value") / F.col("n_inputs")).alias("part"))
+    template = lambda c, to: dated.select(F.col("job_id").alias(c), F.col("template_id").alias(to))
+    firm = kinds.filter(F.col("kind") == HARD).join(template("job", "down_tmpl"), "job").join(template("dep_on", "up_tmpl"), "dep_on").select("up_tmpl", "down_tmpl").distinct().withColumn("firm", F.lit(True))
+    pairs = P.fit_arrival(edges, jobs, PROFILE).filter(F.col("support") >= tr).join(P.fit_ttd(edges, jobs, PROFILE), ["up_tmpl", "down_tmpl"]).join(part, "down_tmpl").join(firm, ["up_tmpl", "down_tmpl"], "left")
+    pairs = pairs.join(polling.select(F.col("template_id").alias("down_tmpl"), F.lit(True).alias("polls")), "down_tmpl", "left").filter("part > 0")
+    patient = F.coalesce("polls", F.lit(False)) | F.col("firm").isNull()
+    after = pairs.groupBy(F.col("up_tmpl").alias("template_id")).agg(F.sort_array(F.collect_list(F.struct((F.col("median_ttd_s") * 1_000_000).cast("long").alias("after"), (F.col("support") * F.col("part")).alias("loss"), patient.alias("patient")))).alias("followers"))
+    guess = guess.join(after, "template_id", "left")
+    followers = F.coalesce("followers", F.array().cast("array<struct<after:bigint,loss:double,patient:boolean>>"))
+    at_submission = lambda x: step(F.col("submit_us") + x["after"], x["loss"])
+    at_end = lambda x: step(F.col("end_us") + _WEEK, x["loss"])
+    firm_only = F.transform(followers, lambda x: F.when(x["patient"], at_end(x)).otherwise(at_submission(x)))
+    sorted_ = lambda a: F.sort_array(a)
+    made = guess.select("job_id", sorted_(local).alias("vf_local"), sorted_(F.concat(local, F.transform(followers, at_submission))).alias("vf_agg"), sorted_(F.concat(local, firm_only)).alias("vf_agg_props"))
+    return packed.join(made, "job_id")
 
 
 def capacities(jobs: DataFrame, fractions: Sequence[float], single: bool = False) -> dict[float, dict[int, int]]:
@@ -92,6 +164,10 @@ def grid(jobs: DataFrame, policies: Sequence[str], fractions: Sequence[float], *
     return out
 
 
+def _follows_curves(policy: str) -> bool:
+    return ORACLE_OF.get(policy, policy).startswith("vf_")
+
+
 def _multiplier(job_id: int, shift: float, seed: int) -> float:
     """Log-uniform between 1/shift and shift, by the job's seeded hash."""
     if shift == 1.0:
@@ -102,8 +178,7 @@ def _multiplier(job_id: int, shift: float, seed: int) -> float:
 
 def _run(frame: pd.DataFrame, scenario: dict) -> pd.DataFrame:
     policy, single = scenario["policy"], scenario["mode"] == "single"
-    base = ORACLE_OF.get(policy, policy)
-    vf = base.startswith("vf_")
+    vf = _follows_curves(policy)
     capacity = {int(q): u for q, u in scenario["units"].items()}
     jobs, elsewhere, ids = [], {}, set(frame["job_id"])
     for r in frame.itertuples(index=False):
@@ -111,35 +186,35 @@ def _run(frame: pd.DataFrame, scenario: dict) -> pd.DataFrame:
         for x in [] if r.inputs is None else r.inputs:
             if x["id"] not in ids:
                 elsewhere[int(x["id"])] = int(x["us"])
-        steps = None
         factor = _multiplier(int(r.job_id), scenario["shift"], scenario["seed"])
-        if vf:
-            downloads = [] if r.downloads is None else list(r.downloads)
-            known = policy in ORACLE_OF
-            week = 7 * 86_400_000_000
-            local = [(int(t), 1.0) for t in downloads] if known else [(int(r.real_us + week * (k + 1) / 8), r.guess_local / 8) for k in range(8)]
-            extra = (r.aggregate_value - r.lv) if known else max(0.0, r.guess_agg - r.guess_local)
-            # Dependents that wait lose nothing by a late input: their part stays for the week.
-            when = int(r.real_us + (week if base == "vf_agg_props" and any(k == POLL for _, k in ins) else 6 * 3_600_000_000))
-            steps = local + ([(when, float(extra))] if base != "vf_local" and extra > 0 else [])
-            steps = [(t, v * factor) for t, v in steps]
-        score = 0.0 if vf else float(getattr(r, policy)) * factor
-        jobs.append(Job(int(r.job_id), -1 if single else int(r.queue), int(r.units), int(r.submit_us), int(r.runtime_s) * 1_000_000, score, ins, steps))
+        steps = [(int(x["us"]), float(x["loss"]) * factor) for x in (() if r.steps is None else r.steps)] if vf else None
+        jobs.append(Job(int(r.job_id), -1 if single else int(r.queue), int(r.units), int(r.submit_us), int(r.runtime_s) * 1_000_000, 0.0 if vf else float(r.score) * factor, ins, steps))
     found = simulate(jobs, capacity, elsewhere=elsewhere, vf=vf)
     rows = []
     for r in frame.itertuples(index=False):
         status, start, finish = found[int(r.job_id)]
         downloads = np.array([] if r.downloads is None else r.downloads, dtype=np.int64)
-        rows.append((scenario["scenario_id"], int(r.job_id), status, start, finish, int(r.real_us), attained(finish, int(r.real_us), downloads), attained(int(r.real_us), int(r.real_us), downloads), int(r.units), int(r.queue)))
+        rows.append((scenario["scenario_id"], int(r.job_id), status, int(r.submit_us), start, finish, int(r.real_us), attained(finish, int(r.real_us), downloads), attained(int(r.real_us), int(r.real_us), downloads), int(r.units), int(r.queue)))
     out = pd.DataFrame(rows, columns=[x.split()[0] for x in OUTCOME.split(", ")])
     return out.astype({"start_us": "Int64", "finish_us": "Int64"})
 
 
+#: What the simulator reads of a job besides its score or value function.
+_CARRIED = ("job_id", "queue", "units", "runtime_s", "submit_us", "real_us", "inputs", "downloads")
+
+
 def run(scored: DataFrame, scenarios: list[dict]) -> DataFrame:
-    """All scenarios over all jobs: one group each. The scenario list is a few literals, so it is broadcast."""
+    """All scenarios over all jobs: one group each, with the one score or value function its policy looks at. The scenario
+    list is a few literals, so it is broadcast."""
     spark = scored.sparkSession
-    table = spark.createDataFrame([(s["scenario_id"], json.dumps(s)) for s in scenarios], "scenario_id int, spec string")
-    both = scored.crossJoin(F.broadcast(table))
+    table = spark.createDataFrame([(s["scenario_id"], s["policy"], json.dumps(s)) for s in scenarios], "scenario_id int, policy string, spec string")
+    score, steps = F.lit(None).cast("double"), F.lit(None).cast("array<struct<us:bigint,loss:double>>")
+    for p in sorted({s["policy"] for s in scenarios}):
+        if _follows_curves(p):
+            steps = F.when(F.col("policy") == p, F.col(p)).otherwise(steps)
+        else:
+            score = F.when(F.col("policy") == p, F.col(p).cast("double")).otherwise(score)
+    both = scored.crossJoin(F.broadcast(table)).select("scenario_id", "spec", *_CARRIED, score.alias("score"), steps.alias("steps"))
 
     def one(frame: pd.DataFrame) -> pd.DataFrame:
         return _run(frame.sort_values("job_id"), json.loads(frame["spec"].iloc[0]))
@@ -166,18 +241,33 @@ def over_baseline(told: DataFrame, baseline: str = "user_priority") -> DataFrame
 
 
 def fails_by_kind(outcomes: DataFrame, labels: DataFrame) -> DataFrame:
-    """(scenario_id, recurring, n_jobs, failed_share, value)"""
+    """(scenario_id, recurring, n_jobs, failed_share, value, achievable)"""
     return outcomes.join(labels.select("job_id", "recurring"), "job_id").groupBy("scenario_id", "recurring").agg(
-        F.count(F.lit(1)).alias("n_jobs"), F.round(F.avg((F.col("status") != "done").cast("int")), 6).alias("failed_share"), F.sum("value").alias("value")
+        F.count(F.lit(1)).alias("n_jobs"), F.round(F.avg((F.col("status") != "done").cast("int")), 6).alias("failed_share"), F.sum("value").alias("value"), F.sum("achievable").alias("achievable")
     )
 
 
+def recurring_ratio(by_kind: DataFrame) -> DataFrame:
+    """(scenario_id, attained_ratio, achievable_ratio): value of recurring jobs to that of ad-hoc ones, from fails_by_kind"""
+    of = lambda c, r: F.sum(F.when(F.col("recurring") == F.lit(r), F.col(c)))
+    ratio = lambda c: F.round(of(c, True) / F.nullif(of(c, False), F.lit(0)), 6)
+    return by_kind.groupBy("scenario_id").agg(ratio("value").alias("attained_ratio"), ratio("achievable").alias("achievable_ratio"))
+
+
 def fidelity(outcomes: DataFrame) -> DataFrame:
-    """Shift of completions against the trace, as a share of the latency: median and 99th percentile, and of unit-time used"""
-    done = outcomes.filter("status = 'done'")
-    latency = F.col("real_us") - F.col("start_us")
-    shift = F.abs(F.col("finish_us") - F.col("real_us")) / F.nullif(latency, F.lit(0))
-    return done.groupBy("scenario_id").agg(F.round(F.percentile(shift, F.lit(0.5)), 6).alias("shift_p50"), F.round(F.percentile(shift, F.lit(0.99)), 6).alias("shift_p99"), F.count(F.lit(1)).alias("n_done"))
+    """How far a run is from the trace: shift of completions as a share of the latency (median, 99th percentile), and the
+    gap between unit-time used in both.
+
+    The trace was made without contention, so a right engine shows nothing at full capacity; at a small one it must.
+    """
+    latency = F.col("real_us") - F.col("submit_us")
+    shift = F.when(F.col("status") == "done", F.abs(F.col("finish_us") - F.col("real_us")) / F.nullif(latency, F.lit(0)))
+    real = F.sum(F.col("units") * latency)
+    used = F.sum(F.when(F.col("status") == "done", F.col("units") * (F.col("finish_us") - F.col("start_us"))).otherwise(0))
+    return outcomes.groupBy("scenario_id").agg(
+        F.round(F.percentile(shift, F.lit(0.5)), 6).alias("shift_p50"), F.round(F.percentile(shift, F.lit(0.99)), 6).alias("shift_p99"),
+        F.round(F.abs(used / F.nullif(real, F.lit(0)) - 1), 6).alias("utilisation_gap"), F.sum((F.col("status") == "done").cast("long")).alias("n_done"),
+    )
 
 
 def over_capacity(outcomes: DataFrame, scenarios: list[dict]) -> DataFrame:
@@ -196,11 +286,9 @@ def over_capacity(outcomes: DataFrame, scenarios: list[dict]) -> DataFrame:
 
 def spearman(df: DataFrame, x: str, y: str) -> DataFrame:
     """Rank correlation with mean ranks for ties, from counts per distinct value"""
-    from pyspark.sql import Window
 
     def ranks(c: str) -> DataFrame:
         n = df.groupBy(c).agg(F.count(F.lit(1)).alias("n"))
-        before = Window.partitionBy(F.lit(0)).orderBy(c).rowsBetween(Window.unboundedPreceding, -1)
-        return n.select(c, (F.coalesce(F.sum("n").over(before), F.lit(0)) + (F.col("n") + 1) / 2).alias(f"rank_{c}"))
+        return before_each(n, c, "n").select(c, (F.col("before") + (F.col("n") + 1) / 2).alias(f"rank_{c}"))
 
     return df.join(ranks(x), x).join(ranks(y), y).agg(F.count(F.lit(1)).alias("n"), F.round(F.corr(f"rank_{x}", f"rank_{y}"), 6).alias("spearman"))

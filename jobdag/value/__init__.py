@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from jobdag.graph.closure import closure, downstream
@@ -81,20 +81,22 @@ def value_curve(edges: DataFrame, attributed: DataFrame, values: DataFrame, jobs
     """(job_id, t, loss, remaining): at which instants a late job loses value, and what is left after each.
 
     A download after completion is lost once its time has passed. Informed curves also lose, when a dependent job is
-    submitted, the part of that job's aggregate value that counts for this one; ``waits`` (job): dependents that wait, so
-    nothing is lost with them.
+    submitted, the part of that job's aggregate value that counts for this one; ``waits`` (job, dep_on): edges over which
+    a late input fails nobody, so that their part stays to the end of the horizon.
     """
     done = jobs.select("job_id", "complete_ts")
     own = attributed.select("job_id", F.col("dl_ts").alias("t")).join(done, "job_id").filter(F.col("t") <= F.col("complete_ts") + days(horizon)).select("job_id", "t", F.lit(1.0).alias("loss"))
     if informed:
         linked = edges.select("job", "dep_on")
         if waits is not None:
-            linked = linked.join(waits, "job", "left_anti")
+            linked = linked.join(waits.select("job", "dep_on", F.lit(True).alias("patient")), ["job", "dep_on"], "left")
         weighted = linked.join(edges.groupBy("job").agg(F.count(F.lit(1)).alias("n_inputs")), "job")
         begins = jobs.select(F.col("job_id").alias("job"), F.col("submit_ts").alias("t"))
         worth = values.select(F.col("job_id").alias("job"), "aggregate_value")
-        part = weighted.join(begins, "job").join(worth, "job").select(F.col("dep_on").alias("job_id"), "t", (F.col("aggregate_value") / F.col("n_inputs")).alias("loss")).filter("loss > 0")
-        own = own.unionByName(part)
+        part = weighted.join(begins, "job").join(worth, "job").withColumn("loss", F.col("aggregate_value") / F.col("n_inputs")).filter("loss > 0").withColumnRenamed("dep_on", "job_id")
+        if waits is not None:
+            part = part.join(done, "job_id").withColumn("t", F.when(F.col("patient"), F.col("complete_ts") + days(horizon)).otherwise(F.col("t")))
+        own = own.unionByName(part.select("job_id", "t", "loss"))
     steps = own.groupBy("job_id", "t").agg(F.sum("loss").alias("loss"))
     later = Window.partitionBy("job_id").orderBy(F.desc("t")).rowsBetween(Window.unboundedPreceding, -1)
     return steps.withColumn("remaining", F.coalesce(F.sum("loss").over(later), F.lit(0.0)))
@@ -106,38 +108,86 @@ def value_at(curve: DataFrame, at: DataFrame) -> DataFrame:
     return joined.groupBy("job_id").agg(F.coalesce(F.sum(F.when(F.col("t") > F.col("at_ts"), F.col("loss"))), F.lit(0.0)).alias("value"))
 
 
+def before_each(counts: DataFrame, value: str, n: str, *, descending: bool = False, spread: int | None = None) -> DataFrame:
+    """counts (value, n, ...), one row per value, with ``before``: the sum of n over all smaller (or larger) values.
+
+    Rows are dealt out by ranges of the value; a window inside each range gives the sums there, and the sums of whole
+    ranges, one row for each, what comes before it. No task holds all values.
+    """
+    order = F.desc(value) if descending else F.asc(value)
+    dealt = counts.repartitionByRange(spread, order) if spread else counts.repartitionByRange(order)
+    # Written, because the ranges are sampled: a second reading must find each row in the range it was counted in.
+    placed = cut(dealt.withColumn("range_", F.spark_partition_id()))
+    whole = placed.groupBy("range_").agg(F.sum(n).alias("in_range_"))
+    earlier = Window.orderBy("range_").rowsBetween(Window.unboundedPreceding, -1)
+    starts = whole.withColumn("start_", F.coalesce(F.sum("in_range_").over(earlier), F.lit(0))).select("range_", "start_")
+    own = Window.partitionBy("range_").orderBy(order).rowsBetween(Window.unboundedPreceding, -1)
+    return placed.join(F.broadcast(starts), "range_").withColumn("before", F.col("start_") + F.coalesce(F.sum(n).over(own), F.lit(0))).drop("range_", "start_")
+
+
 def rank_compare(values: DataFrame, jobs: DataFrame) -> DataFrame:
     """(job_id, queue, value_pct, queue_value_pct, queue_priority_pct): the share of jobs with more, overall and in the queue.
 
     Ranks come from counts per distinct value, so no window holds all jobs.
     """
 
-    def above(df: DataFrame, by: str | None, col: str, name: str) -> DataFrame:
-        keys = [by] if by else []
-        n = df.groupBy(*keys, col).agg(F.count(F.lit(1)).alias("n"))
-        over = Window.partitionBy(*keys) if keys else Window.partitionBy(F.lit(0))
-        before = over.orderBy(F.desc(col)).rowsBetween(Window.unboundedPreceding, -1)
-        told = n.withColumn("more", F.coalesce(F.sum("n").over(before), F.lit(0))).withColumn("all", F.sum("n").over(over))
-        return told.select(*keys, col, F.round(F.col("more") / F.col("all"), 6).alias(name))
+    def above(df: DataFrame, col: str, name: str) -> DataFrame:
+        """In a queue: bounded by its distinct values."""
+        n = df.groupBy("queue", col).agg(F.count(F.lit(1)).alias("n"))
+        own = Window.partitionBy("queue")
+        more = F.coalesce(F.sum("n").over(own.orderBy(F.desc(col)).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+        return n.select("queue", col, F.round(more / F.sum("n").over(own), 6).alias(name))
+
+    def above_all(df: DataFrame, col: str, name: str) -> DataFrame:
+        n = df.groupBy(col).agg(F.count(F.lit(1)).alias("n"))
+        total = df.agg(F.count(F.lit(1)).alias("all"))
+        return before_each(n, col, "n", descending=True).crossJoin(F.broadcast(total)).select(col, F.round(F.col("before") / F.col("all"), 6).alias(name))
 
     rows = jobs.select("job_id", "queue", "priority").join(values.select("job_id", F.round("aggregate_value", 6).alias("v")), "job_id")
     return (
-        rows.join(above(rows, None, "v", "value_pct"), "v").join(above(rows, "queue", "v", "queue_value_pct"), ["queue", "v"]).join(above(rows, "queue", "priority", "queue_priority_pct"), ["queue", "priority"])
+        rows.join(above_all(rows, "v", "value_pct"), "v").join(above(rows, "v", "queue_value_pct"), ["queue", "v"]).join(above(rows, "priority", "queue_priority_pct"), ["queue", "priority"])
         .select("job_id", "queue", "value_pct", "queue_value_pct", "queue_priority_pct")
     )
 
 
+#: From this rank on, the sums of ln rank and its square over a run of ranks come from Stirling's and Euler's series.
+_SUMMED = 64
+
+
+def _log_sums(n: Column) -> tuple[Column, Column]:
+    """Sums of ln k and of (ln k)**2 for k from 1 to n, up to a constant that cancels in differences; n at least 1."""
+    x = n.cast("double")
+    ln = F.log(x)
+    one = x * ln - x + ln / 2 + 1 / (12 * x) - 1 / (360 * x**3)
+    two = x * ln**2 - 2 * x * ln + 2 * x + ln**2 / 2 + ln / (6 * x) - (4 * ln - 6) / (720 * x**3)
+    return one, two
+
+
 def zipf_fit(values: DataFrame, *, min_rank: int = 1, max_rank: int | None = None) -> DataFrame:
-    """Least squares of ln value on ln rank over template totals (template_id, v): n, slope, r2. Zipf's law has slope -1."""
-    n = values.filter("v > 0").groupBy("v").agg(F.count(F.lit(1)).alias("n"))
-    before = Window.partitionBy(F.lit(0)).orderBy(F.desc("v")).rowsBetween(Window.unboundedPreceding, -1)
-    # One row per distinct value; equal values take the ranks that follow each other.
-    ranked = n.withColumn("first", F.coalesce(F.sum("n").over(before), F.lit(0)) + 1).select("v", F.explode(F.sequence("first", F.col("first") + F.col("n") - 1)).alias("rank"))
-    ranked = ranked.filter(F.col("rank") >= min_rank)
+    """Least squares of ln value on ln rank over (v): n, slope, intercept, r2. Zipf's law has slope -1.
+
+    Equal values take the ranks that follow each other. One row per distinct value goes in; the sums over its ranks are
+    differences of log-factorials, exact to ten digits, and term by term for the first ranks.
+    """
+    counts = values.filter("v > 0").groupBy("v").agg(F.count(F.lit(1)).alias("n"))
+    placed = before_each(counts, "v", "n", descending=True).select("v", F.greatest(F.col("before") + 1, F.lit(min_rank)).alias("lo"), (F.col("before") + F.col("n")).alias("hi"))
     if max_rank:
-        ranked = ranked.filter(F.col("rank") <= max_rank)
-    y, x = F.log("v"), F.log("rank")
-    return ranked.agg(F.count(F.lit(1)).alias("n"), F.round(F.regr_slope(y, x), 6).alias("slope"), F.round(F.regr_intercept(y, x), 6).alias("intercept"), F.round(F.regr_r2(y, x), 6).alias("r2"))
+        placed = placed.withColumn("hi", F.least("hi", F.lit(max_rank)))
+    placed = placed.filter("lo <= hi").withColumn("y", F.log("v")).withColumn("m", (F.col("hi") - F.col("lo") + 1).cast("double"))
+    few = F.sequence("lo", F.least("hi", F.lit(_SUMMED)))
+    term = lambda p: F.when(F.col("lo") <= _SUMMED, F.aggregate(few, F.lit(0.0), lambda s, k: s + F.pow(F.log(k), F.lit(p)))).otherwise(0.0)
+    far_lo = F.greatest(F.col("lo") - 1, F.lit(_SUMMED))
+    far = lambda i: F.when(F.col("hi") > far_lo, _log_sums(F.col("hi"))[i] - _log_sums(far_lo)[i]).otherwise(0.0)
+    sums = placed.select("y", "m", (term(1) + far(0)).alias("x1"), (term(2) + far(1)).alias("x2"))
+    t = sums.agg(
+        F.sum("m").alias("n"), F.sum("x1").alias("x"), F.sum("x2").alias("xx"), F.sum(F.col("y") * F.col("m")).alias("sy"), F.sum(F.col("y") ** 2 * F.col("m")).alias("yy"), F.sum(F.col("y") * F.col("x1")).alias("xy")
+    )
+    sxx, sxy, syy = F.col("xx") - F.col("x") ** 2 / F.col("n"), F.col("xy") - F.col("x") * F.col("sy") / F.col("n"), F.col("yy") - F.col("sy") ** 2 / F.col("n")
+    slope = F.when(sxx > 0, sxy / sxx)
+    return t.select(
+        F.coalesce("n", F.lit(0.0)).cast("long").alias("n"), F.round(slope, 6).alias("slope"), F.round((F.col("sy") - slope * F.col("x")) / F.col("n"), 6).alias("intercept"),
+        F.round(F.when((sxx > 0) & (syy > 0), sxy**2 / (sxx * syy)), 6).alias("r2"),
+    )
 
 
 def efficiency(values: DataFrame, jobs: DataFrame, pairs: DataFrame | None) -> DataFrame:

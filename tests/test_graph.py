@@ -1,6 +1,7 @@
 import datetime as dt
 from fractions import Fraction
 
+import numpy as np
 import pytest
 from hypothesis import HealthCheck, given, settings
 from hypothesis import strategies as st
@@ -9,7 +10,7 @@ from pyspark.sql import functions as F
 from jobdag.graph import closure as C
 from jobdag.graph import semiring as R
 from jobdag.graph.components import components
-from jobdag.value import aggregate_value, propagate
+from jobdag.value import aggregate_value, propagate, value_at, value_curve, zipf_fit
 
 DIAMOND = [("b", "a"), ("c", "a"), ("d", "b"), ("d", "c"), ("e", "d")]
 ID = {c: i for i, c in enumerate("abcdefgh", 1)}
@@ -141,3 +142,35 @@ def test_closure_step_stays_in_the_jvm(spark):
     edges = R.weigh(frame(spark, DIAMOND), R.share())
     plan = C.extend(edges, edges, R.share())._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Cartesian" not in plan
+
+
+def test_decay_fixture(spark):
+    at = lambda h: dt.datetime(2024, 1, 1) + dt.timedelta(hours=h)
+    a, b, c, d, e = 1, 2, 3, 4, 5
+    edges = frame(spark, [(b, a), (c, a), (d, c), (e, c)])
+    times = [(a, -1, 0), (b, 2, 3), (c, 4, 5), (d, 6, 7), (e, 7, 8)]
+    jobs = spark.createDataFrame([(j, at(x), at(y)) for j, x, y in times], "job_id long, submit_ts timestamp_ntz, complete_ts timestamp_ntz")
+    local = {a: 5, b: 3, c: 2, d: 4, e: 1}
+    downloads = spark.createDataFrame([(j, at(100)) for j, n in local.items() for _ in range(n)], "job_id long, dl_ts timestamp_ntz")
+    values = aggregate_value(C.closure(edges, R.share()), spark.createDataFrame(list(local.items()), "job_id long, local_value long"))
+    assert {r.job_id: r.aggregate_value for r in values.collect()} == {a: 15, b: 3, c: 7, d: 4, e: 1}
+
+    def left(hour, **how):
+        late = spark.createDataFrame([(a, at(hour))], "job_id long, at_ts timestamp_ntz")
+        return value_at(value_curve(edges, downloads, values, jobs, **how), late).collect()[0].value
+
+    assert [left(h) for h in (0, 1.9, 2, 3.9, 4, 50, 101)] == [15, 15, 12, 12, 5, 5, 0]
+    assert [left(h, informed=False) for h in (0, 50, 101)] == [5, 5, 0]
+    waits = frame(spark, [(c, a)])  # C polls: what it is worth stays for the week
+    assert [left(h, waits=waits) for h in (0, 2, 4, 50, 101, 170)] == [15, 12, 12, 12, 7, 0]
+
+
+@pytest.mark.parametrize("most", [None, 150])
+def test_zipf_fit_with_many_ties(spark, most):
+    v = [1000.0 / (k + 1) for k in range(40)] + [7.0] * 300 + [3.0] * 500 + [0.0] * 9
+    ranked = sorted((x for x in v if x > 0), reverse=True)[:most]
+    x, y = np.log(np.arange(1, len(ranked) + 1)), np.log(ranked)
+    slope, intercept = np.polyfit(x, y, 1)
+    got = zipf_fit(spark.createDataFrame([(z,) for z in v], "v double"), max_rank=most).collect()[0]
+    assert got.n == len(ranked) and [got.slope, got.intercept, got.r2] == pytest.approx([slope, intercept, np.corrcoef(x, y)[0, 1] ** 2], abs=2e-6)
+    assert zipf_fit(spark.createDataFrame([], "v double")).collect()[0].n == 0

@@ -1,5 +1,10 @@
+import datetime as dt
 import random
 
+import pandas as pd
+import pytest
+from pyspark.sql import functions as F
+
 from jobdag.sched.engine import HARD, POLL, SOFT, Job, attained, simulate
 
 M = 60
@@ -32,8 +37,15 @@ def test_value_is_not_earned_early():
     assert attained(800, 780, downloads) == 2 and attained(720, 780, downloads) == 3 and attained(None, 780, downloads) == 0
 
 
-def by_the_minute(jobs, cap):
+def by_the_minute(jobs, cap, vf=False):
     """A naive twin: every instant in turn, lists only."""
+
+    def rank(i, now):
+        j = by[i]
+        if not vf:
+            return (-j.score, j.submit, i)
+        return (-sum(x for t, x in j.steps if t > now + j.runtime) / (j.units * j.runtime), j.submit, i)
+
     state = {j.id: "new" for j in jobs}
     start, end, free, waiting = {}, {}, dict(cap), []
     by = {j.id: j for j in jobs}
@@ -65,8 +77,10 @@ def by_the_minute(jobs, cap):
                     state[p] = "starved"
                     polls.remove(p)
                     changed = True
+        if not any(j.submit == now or end.get(j.id) == now for j in jobs):
+            continue  # queues are looked at when something happens
         for q in cap:
-            for i in sorted((i for i in waiting if by[i].queue == q), key=lambda i: (-by[i].score, by[i].submit, i)):
+            for i in sorted((i for i in waiting if by[i].queue == q), key=lambda i: rank(i, now)):
                 if by[i].units > free[q]:
                     break
                 free[q] -= by[i].units
@@ -89,6 +103,9 @@ def test_equal_to_the_naive_twin():
         jobs = [Job(renumber[j.id], j.queue, j.units, j.submit, j.runtime, j.score, [(renumber[a], k) for a, k in j.inputs if renumber[a] < renumber[j.id]]) for j in jobs]
         cap = {0: 4, 1: 5}
         assert simulate(jobs, cap) == by_the_minute(jobs, cap)
+        for j in jobs:
+            j.steps = [(rng.randint(0, 90), rng.randint(1, 9)) for _ in range(rng.randint(0, 4))]
+        assert simulate(jobs, cap, vf=True) == by_the_minute(jobs, cap, vf=True)
 
 
 def test_epoch_engine(spark):
@@ -105,3 +122,56 @@ def test_epoch_engine(spark):
     cap = spark.createDataFrame([(0, 3), (1, 4)], "queue int, cap int")
     got = {r.job_id: (r.status, r.start, r.finish) for r in epoch.simulate(df, cap, 24, edges=edges).collect()}
     assert got == want
+
+
+def test_predicted_policies_do_not_see_what_is_to_come(spark):
+    """The run week's completions, runtimes and downloads changed: predicted scores and curves stay, oracles' do not."""
+    from jobdag.sched import scenarios as S
+
+    day, us = 86_400, 1_000_000
+    t0 = dt.datetime(2024, 1, 1)
+    at = lambda d: t0 + dt.timedelta(days=d)
+
+    def made(shift):
+        jobs, edges, downloads = [], [], []
+        for k in range(21):
+            late = shift if k >= 14 else 0
+            up, down = 2 * k, 2 * k + 1
+            jobs.append((up, "up", 1, 0, 1, 3600 + late, 1, at(k), at(k) + dt.timedelta(seconds=3600 + late), float(k)))
+            jobs.append((down, "down", 1, 0, 1, 600, 1, at(k) + dt.timedelta(hours=5), at(k) + dt.timedelta(hours=5, seconds=600), k + 5 / 24))
+            edges.append((down, up))
+            downloads += [(up, at(k) + dt.timedelta(hours=8, seconds=late)), (down, at(k) + dt.timedelta(hours=9))]
+        jobs = spark.createDataFrame(jobs, "job_id long, template_id string, user_id int, queue int, units int, runtime_s int, priority int, submit_ts timestamp_ntz, complete_ts timestamp_ntz, day double")
+        edges = spark.createDataFrame(edges, "job long, dep_on long")
+        attributed = spark.createDataFrame(downloads, "job_id long, dl_ts timestamp_ntz")
+        values = jobs.selectExpr("job_id", "1L local_value", "if(template_id = 'up', 2.0D, 1.0D) aggregate_value", "units * runtime_s / 3600.0 own")
+        history = jobs.select("job_id", "template_id", "user_id", "day").join(values, "job_id").withColumn("compute", F.col("own"))
+        polling = spark.createDataFrame([], "template_id string")
+        kinds = S.edge_kinds(jobs, edges, edges.withColumn("hard", F.lit(True)), polling)
+        scored = S.scores(S.pack(jobs, kinds, attributed), history, jobs.select("template_id").distinct())
+        scored = S.true_value_functions(scored, jobs, edges, kinds, attributed, history.select("job_id", "aggregate_value"))
+        return {r.job_id: r for r in S.predicted_value_functions(scored, history, jobs, edges, kinds, attributed, polling).collect()}
+
+    one, two = made(0), made(1800)
+    assert len(one) == 14
+    for i in one:
+        assert all(one[i][c] == two[i][c] for c in ("vf_local", "vf_agg", "vf_agg_props", "local_eff", "agg_eff"))
+    up = one[28]
+    assert [(x.us - up.submit_us, x.loss) for x in up.vf_agg if x.loss == 1.0] == [(5 * 3600 * us, 1.0)]  # its dependent comes five hours later
+    assert sum(x.loss for x in up.vf_agg) == 2.0 and {x.us - up.submit_us for x in up.vf_local} == {8 * 3600 * us}
+    assert [(x.us - up.submit_us) // us for x in up.oracle_vf_agg] == [5 * 3600, 8 * 3600]
+    assert one[28].oracle_vf_local != two[28].oracle_vf_local and day
+
+
+def test_rank_correlation_and_offsets(spark):
+    from jobdag.sched.scenarios import spearman
+    from jobdag.value import before_each
+
+    rng = random.Random(2)
+    rows = [(rng.randint(0, 40), rng.randint(0, 9)) for _ in range(300)]
+    df = spark.createDataFrame(rows, "x int, y int")
+    n = df.groupBy("x").agg(F.count(F.lit(1)).alias("n"))
+    for down in (False, True):
+        got = {r.x: r.before for r in before_each(n, "x", "n", descending=down, spread=5).collect()}
+        assert got == {x: sum((b > x) if down else (b < x) for b, _ in rows) for x, _ in rows}
+    assert spearman(df, "x", "y").collect()[0].spearman == pytest.approx(pd.DataFrame(rows).corr("spearman").iloc[0, 1], abs=1e-6)

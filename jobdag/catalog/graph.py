@@ -4,7 +4,7 @@ from pyspark.sql import functions as F
 
 from jobdag import value as V
 from jobdag.catalog.base import ATTRIBUTED, MIXED_ED, ORDERS, OWNER, PLAIN_ED, Study, edges_sql, query
-from jobdag.catalog.labels import LABELS, _members, labels
+from jobdag.catalog.labels import COMPONENTS, LABELS, _members, labels
 from jobdag.graph import closure as C
 from jobdag.graph import semiring as R
 from jobdag.graph.semiring import check_semiring
@@ -187,7 +187,11 @@ def failure_cascade(s):
     return C.failure_cascade(labels(s).edges.filter("hard").select("job", "dep_on"), s.mixed_jobs)
 
 
-@query()
+@query(
+    COMPONENTS + """, dp(node, d) using key (node) as (select job_id, 0 from jl union select ed.job, max(dp.d) + 1 from dp join ed on ed.dep_on = dp.node join recurring.dp r on r.node = ed.job where dp.d + 1 > r.d group by ed.job),
+pl as (select comp, d, max(d) over (partition by comp) top from cc join dp using (node))
+select comp component, count(*) size, cast(max(top) as bigint) max_depth, round(avg(coalesce(d / nullif(top, 0), 0)), 6) depth_skew, round(avg(case when d / nullif(top, 0) > 0.5 then 1 else 0 end), 6) lower_half_share from pl group by 1"""
+)
 def depth_profile(s):
     return C.depth_profile(s.mixed_edges, _members(s))
 
@@ -273,6 +277,41 @@ def value_convergence(s):
     return V.convergence(s.edges, s.jobs, local(s), rounds=(0, 1, 2, 3))
 
 
+def _converges(omega: int) -> str:
+    return f""", f as (select sum(w * k) v, hops from pa join lv on job = lv.job_id group by hops), z as (select (select sum(k) from lv) l),
+it as (select 0 iteration, 0 hops_covered, l::double v from z union all select r + 1, h, l + coalesce((select sum(v) from f where hops <= h), 0) from z, (values (0, 1), (1, 2), (2, 4), (3, 8)) t(r, h) where r = 0 or exists (select 1 from pa where hops * 2 >= h))
+select iteration, hops_covered, round(v / (l + coalesce((select sum(v) from f), 0)), 6) share_found, round((l + coalesce((select sum(v) from f), 0)) / v, 6) hidden_multiple from it, z"""
+
+
+@query(_in_sql(_converges(2), omega=2, head=HEAD))
+def value_convergence_two_days(s):
+    return V.convergence(s.edges, s.jobs, local(s), omega=2, rounds=(0, 1, 2, 3))
+
+
+def _of_trace(s, trace, T=None):
+    """Edges, jobs and local values of another trace"""
+    from jobdag.lineage.edges import T_DAYS, attribute_downloads, derive_edges
+
+    jobs = cut(trace.jobs)
+    return cut(derive_edges(trace.ops, T=T or T_DAYS)), jobs, cut(V.local_value(attribute_downloads(trace.downloads, trace.ops), jobs))
+
+
+@query(_in_sql(_converges(OMEGA), head=OWNER + edges_sql() + LOCAL))
+def value_convergence_owner(s):
+    edges, jobs, worth = _of_trace(s, s.owner)
+    return V.convergence(edges, jobs, worth, omega=OMEGA, rounds=(0, 1, 2, 3))
+
+
+ORDER_DOWNLOADS = """,
+dl as (select l_orderkey * 100 + l_linenumber dl_id, 'part/'||l_partkey file_id, l_shipdate dl_ts from lineitem where l_returnflag = 'R')"""
+
+
+@query(_in_sql(_converges(90), omega=90, head=ORDERS + edges_sql(90) + ORDER_DOWNLOADS + LOCAL))
+def value_convergence_orders(s):
+    edges, jobs, worth = _of_trace(s, s.orders, 90)
+    return V.convergence(edges, jobs, worth, omega=90, rounds=(0, 1, 2, 3))
+
+
 RANKS = """, rk as (select jl.job_id, queue, round(cume_dist() over (order by round(aggregate_value, 6) desc) , 6) x, queue q, priority, round(aggregate_value, 6) v from jl join av on av.job_id = jl.job_id),
 rr as (select job_id, queue, round((select count(*) from rk b where b.v > a.v) / (select count(*) from rk), 6) value_pct, round((select count(*) from rk b where b.queue = a.queue and b.v > a.v) / (select count(*) from rk b where b.queue = a.queue), 6) queue_value_pct,
  round((select count(*) from rk b where b.queue = a.queue and b.priority > a.priority) / (select count(*) from rk b where b.queue = a.queue), 6) queue_priority_pct from rk a)"""
@@ -283,24 +322,35 @@ def value_ranks(s):
     return V.rank_compare(V.aggregate_value(shares(s), local(s)), s.jobs)
 
 
+def _vetted(s):
+    """(template_id): templates whose number falls on a document with a good label, a stand-in for a hand-made list"""
+    names = s.jobs.select("template_id").distinct().withColumn("n", F.lit(1))
+    n_docs = s.table("documents").agg(F.count(F.lit(1)).alias("n_docs"))
+    good = s.table("labels").filter("quality = 1 and toxic = 0").select("doc_id")
+    return V.before_each(names, "template_id", "n").crossJoin(F.broadcast(n_docs)).withColumn("doc_id", F.col("before") % F.col("n_docs")).join(good, "doc_id", "left_semi").select("template_id")
+
+
 @query(_in_sql(VALUES + RANKS + """, tm as (select template_id, dense_rank() over (order by template_id) - 1 r from (select distinct template_id from jl)),
 vt as (select doc_id from labels where quality = 1 and toxic = 0), cu as (select job_id from jl join tm using (template_id) where r % (select count(*) from documents) in (select doc_id from vt))
 select job_id in (select job_id from cu) vetted, count(*) n_jobs, round(quantile_cont(value_pct, 0.5), 6) median_value_pct, round(avg(queue_value_pct - queue_priority_pct), 6) mean_gap from rr group by 1""", head=HEAD))
 def curated_ranks(s):
     """Jobs of templates on the vetted list against all others: where value and priority rank them."""
-    from pyspark.sql import Window
-
-    names = s.jobs.select("template_id").distinct()
-    ranked = names.withColumn("r", F.dense_rank().over(Window.partitionBy(F.lit(0)).orderBy("template_id")) - 1)
-    n_docs = s.table("documents").agg(F.count(F.lit(1)).alias("n"))
-    vetted = s.table("labels").filter("quality = 1 and toxic = 0").select("doc_id")
-    listed = ranked.crossJoin(F.broadcast(n_docs)).withColumn("doc_id", F.col("r") % F.col("n")).join(vetted, "doc_id", "left_semi").select("template_id", F.lit(True).alias("v"))
+    listed = _vetted(s).withColumn("v", F.lit(True))
     ranks = V.rank_compare(V.aggregate_value(shares(s), local(s)), s.jobs).join(s.jobs.select("job_id", "template_id"), "job_id").join(listed, "template_id", "left")
     return ranks.groupBy(F.coalesce("v", F.lit(False)).alias("vetted")).agg(
         F.count(F.lit(1)).alias("n_jobs"), F.round(F.percentile("value_pct", F.lit(0.5)), 6).alias("median_value_pct"), F.round(F.avg(F.col("queue_value_pct") - F.col("queue_priority_pct")), 6).alias("mean_gap")
     )
 
 
+@query(_in_sql(VALUES + RANKS + """, tm as (select template_id, row_number() over (order by template_id) - 1 r from (select distinct template_id from jl)),
+vt as (select doc_id from labels where quality = 1 and toxic = 0), cu as (select job_id, template_id from jl join tm using (template_id) where r % (select count(*) from documents) in (select doc_id from vt))
+select template_id, count(*) n_jobs, round(avg(case when value_pct <= 0.04 then 1 else 0 end), 6) in_top_4, round(avg(case when value_pct <= 0.11 then 1 else 0 end), 6) in_top_11, round(max(value_pct), 6) worst_pct, round(avg(case when abs(queue_value_pct - queue_priority_pct) <= 0.05 then 1 else 0 end), 6) within_5,
+round(avg(queue_priority_pct - queue_value_pct), 6) mean_lift, round(quantile_cont(queue_priority_pct, 0.5), 6) priority_pct from rr join cu using (job_id) group by 1""", head=HEAD))
+def curated_check(s):
+    """Each vetted template: its jobs among the top 4 and 11 % by value, and how far value ranks are from priority ranks"""
+    return V.curated_check(V.rank_compare(V.aggregate_value(shares(s), local(s)), s.jobs), s.jobs, _vetted(s))
+
+
 TOTALS = ", tv as (select template_id, round(sum(aggregate_value), 6) v from av join jl using (job_id) group by 1)"
 
 
@@ -318,6 +368,38 @@ def zipf_fit(s):
     return V.zipf_fit(_totals(s))
 
 
+def _ranked(values: str) -> str:
+    return f", z as (select ln(v) y, ln(row_number() over (order by v desc)) x from ({values}) where v > 0) select count(*) n, round(regr_slope(y, x), 6) slope, round(regr_intercept(y, x), 6) intercept, round(regr_r2(y, x), 6) r2 from z"
+
+
+@query(_in_sql(_ranked("select k::double v from lv"), head=HEAD))
+def zipf_fit_local(s):
+    """Value of single jobs, their own downloads only"""
+    return V.zipf_fit(local(s).select(F.col("local_value").cast("double").alias("v")))
+
+
+@query(_in_sql(VALUES + _ranked("select round(aggregate_value, 6) v from av"), head=HEAD))
+def zipf_fit_aggregate(s):
+    return V.zipf_fit(V.aggregate_value(shares(s), local(s)).select(F.round("aggregate_value", 6).alias("v")))
+
+
+@query(_in_sql(VALUES + """, b as (select 'local' kind, k::double v from lv union all select 'aggregate', round(aggregate_value, 6) from av), c as (select kind, case when v > 0 then floor(log2(v)) else -99 end bin, count(*) n, sum(v) total from b group by 1, 2)
+select kind, cast(bin as int) bin, n, round(total, 6) total from c""", head=HEAD))
+def job_value_distribution(s):
+    """Jobs, and their value, by powers of two of local and of aggregate value"""
+    told = V.aggregate_value(shares(s), local(s))
+    kinds = told.select(F.lit("local").alias("kind"), F.col("local_value").cast("double").alias("v")).unionByName(told.select(F.lit("aggregate").alias("kind"), F.round("aggregate_value", 6).alias("v")))
+    power = F.when(F.col("v") > 0, F.floor(F.log2("v"))).otherwise(-99).cast("int")
+    return kinds.groupBy("kind", power.alias("bin")).agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("v"), 6).alias("total"))
+
+
+@query(_in_sql(VALUES + CURVE.replace("select ed.dep_on, jl.submit_ts, aggregate_value / n", "select ed.dep_on, case when a.polls then up.complete_ts + interval 7 day else jl.submit_ts end, aggregate_value / n").replace("join av on av.job_id = ed.job where", "join av on av.job_id = ed.job join (select job_id, priority <= 1 polls from jl) a on a.job_id = ed.job join jl up on up.job_id = ed.dep_on where") + " select a.job_id, a.t, round(a.loss, 6) loss, round(coalesce((select sum(b.loss) from sp b where b.job_id = a.job_id and b.t > a.t), 0), 6) remaining from sp a", head=HEAD))
+def value_decay_patient(s):
+    """As value_decay, where dependents of the lowest priority wait for their inputs: their part stays for the week"""
+    waits = s.edges.select("job", "dep_on").join(s.jobs.filter("priority <= 1").select(F.col("job_id").alias("job")), "job", "left_semi")
+    return _six(V.value_curve(s.edges, s.attributed, V.aggregate_value(shares(s), local(s)), s.jobs, waits=waits), "loss", "remaining")
+
+
 @query(_in_sql(VALUES + """, oc as (select job_id, units * runtime_s / 3600.0 own from jl), dc as (select dep_on, sum(w * own) d from pa join oc on job = oc.job_id group by 1)
 select av.job_id, round(aggregate_value, 6) "value", round(own + coalesce(d, 0), 6) compute, round(aggregate_value / (own + coalesce(d, 0)), 6) efficiency from av join oc on oc.job_id = av.job_id left join dc on dep_on = av.job_id""", head=HEAD))
 def value_efficiency(s):

@@ -63,9 +63,21 @@ def script_exact_groups(s):
     return S.exact_groups(s.table("documents"))
 
 
-@query()
+#: Distinct word 3-grams of each document, equal sets once under their least id.
+GRAMS = r"""with w as (select doc_id, list_filter(regexp_split_to_array(lower(text), '[ \t\n\x0B\f\r]+'), lambda x: x <> '') w from documents),
+g as (select doc_id, list_distinct(list_transform(range(1, greatest(len(w) - 2, 1) + 1), lambda i: array_to_string(w[i:i + 2], ' '))) g from w where len(w) > 0),
+k as (select doc_id, g, min(doc_id) over (partition by md5(array_to_string(list_sort(g), chr(10)))) rep from g)"""
+
+
+@query(GRAMS + """, t as (select doc_id, len(g) n, unnest(g) g from k where doc_id = rep), c as (select a.doc_id script_a, b.doc_id script_b, count(*) c, any_value(a.n) na, any_value(b.n) nb from t a join t b on a.g = b.g and a.doc_id < b.doc_id group by 1, 2)
+select script_a, script_b, round(c / (na + nb - c), 6) jaccard from c where round(c / (na + nb - c), 6) >= 0.8""")
 def script_similar(s):
-    return S.similar_scripts(S.script_signature(s.table("documents"), n_hash=32))
+    return S.similar_scripts(S.script_signature(s.table("documents"), n_hash=64))
+
+
+@query(GRAMS + " select doc_id, rep from k")
+def script_distinct(s):
+    return S.distinct_scripts(S.script_signature(s.table("documents"), n_hash=1))
 
 
 @query(L + " select * from lj")
@@ -153,22 +165,28 @@ def _members(s, method="star"):
     return s.mixed_jobs.select("job_id").join(found, F.col("job_id") == F.col("node"), "left").select("job_id", F.coalesce("component", "job_id").alias("component"))
 
 
-@query()
+#: Least reachable job of each, by keyed recursion over the links in both directions.
+COMPONENTS = MIXED_ED + """, lk as (select job u, dep_on v from ed union select dep_on, job from ed),
+cc(node, comp) using key (node) as (select job_id, job_id from jl union select lk.v, min(cc.comp) from cc join lk on lk.u = cc.node join recurring.cc r on r.node = lk.v where cc.comp < r.comp group by lk.v),
+cz as (select comp, count(*) size from cc group by 1)"""
+
+
+@query(COMPONENTS + " select node job_id, comp component from cc")
 def weak_components(s):
     return _members(s)
 
 
-@query()
+@query(COMPONENTS + " select node job_id, comp component from cc")
 def weak_components_label(s):
     return _members(s, "label")
 
 
-@query()
+@query(COMPONENTS + " select size, count(*) n_components, cast(sum(size) as bigint) n_jobs from cz group by 1")
 def component_sizes(s):
     return O.component_sizes(_members(s))
 
 
-@query()
+@query(COMPONENTS + " select count(*) n_components, cast(sum(size) as bigint) n_jobs, round(max(size) / sum(size), 6) largest_share, round(coalesce(sum(size) filter (size >= 10), 0) / sum(size), 6) share_in_10 from cz")
 def obs5_connectivity(s):
     return O.component_shares(_members(s))
 

@@ -9,7 +9,7 @@ from jobdag.catalog.base import PLAIN_ED, Study, query
 from jobdag.catalog.graph import HEAD, VALUES, _in_sql, local, shares
 from jobdag.classify.recurrence import recurring_templates
 from jobdag.lineage.edges import fan_in_out
-from jobdag.storage import cut
+from jobdag.storage import cut, scratch
 
 TRAIN, TEST = (0, 14), (14, 28)
 STUDY = [("week", (7, 14), (14, 21)), ("ten days", (0, 10), (10, 20)), ("two weeks", (0, 14), (14, 28)), ("all before", (0, 20), (20, 30))]
@@ -130,6 +130,35 @@ def ttd_by_slice(s):
     return P.ttd_accuracy(_ttd(s).join(multi, "down_tmpl"), "multi")
 
 
+TRS = (0.05, 0.1, 0.2, 0.3, 0.5)
+TTD_ANY = A + """, tt as (select up_tmpl, down_tmpl, round(quantile_cont(ttd_s, 0.5), 6) median_ttd_s from ct group by 1, 2),
+tp as (select cs.job_id, cs.up_tmpl, cs.down_tmpl, support, median_ttd_s predicted_s, ttd_s actual_s from cs join am on am.up_tmpl = cs.up_tmpl and am.down_tmpl = cs.down_tmpl join tt on tt.up_tmpl = cs.up_tmpl and tt.down_tmpl = cs.down_tmpl)"""
+
+
+@query(TTD_ANY + f" select tr, {ACC} from tp join (values " + ", ".join(f"({t}::double)" for t in TRS) + ") v(tr) on support >= tr group by 1")
+def ttd_by_threshold(s):
+    pairs = P.ttd_pairs(P.fit_ttd(s.edges, dated(s), TRAIN), P.predict_arrival(model(s), arriving(s), min(TRS)), actual(s)).join(model(s), ["up_tmpl", "down_tmpl"])
+    trs = s.spark.createDataFrame([(t,) for t in TRS], "tr double")
+    return P.ttd_accuracy(pairs.join(F.broadcast(trs), F.col("support") >= F.col("tr")), "tr")
+
+
+@query(TTD + """, gp as (select template_id, floor(epoch(submit_ts - lag(submit_ts) over (partition by template_id order by submit_ts, job_id))) g from jl),
+cd as (select template_id, case when avg(g) < 86400 then 'under a day' when avg(g) < 604800 then 'under a week' else 'longer' end cadence from gp group by 1)""" + f" select cadence, {ACC} from tp join cd on template_id = down_tmpl group by 1")
+def ttd_by_cadence(s):
+    """By the mean time between runs of the dependent template"""
+    return P.ttd_accuracy(_ttd(s).join(P.cadence_class(s.jobs).withColumnRenamed("template_id", "down_tmpl"), "down_tmpl"), "cadence")
+
+
+#: The second split: a week's model on the week after the next.
+SHORT, AFTER = (7, 14), (14, 21)
+
+
+@query((PLAIN_ED + DAYS + ", " + _consumed(*SHORT, "ct") + ", " + _consumed(*AFTER, "cs") + ", " + _model(*SHORT, "am", "ct") + f", ts as (select * from dy where day >= {AFTER[0]} and day < {AFTER[1]})") + SWEEP + " select * from sw")
+def arrival_sweep_week(s):
+    """As arrival_sweep, trained on one week and tested on the next"""
+    return P.sweep(P.fit_arrival(s.edges, dated(s), SHORT), dated(s).filter(P.inside(AFTER)), P.consumed(s.edges, dated(s), AFTER))
+
+
 EFF = VALUES + DAYS + REC + """, oc as (select job_id, units * runtime_s / 3600.0 own from jl), dc as (select dep_on, sum(w * own) d from pa join oc on job = oc.job_id group by 1),
 ef as (select dy.job_id, dy.template_id, dy.user_id, dy.day, aggregate_value \"value\", own + coalesce(d, 0) compute, aggregate_value / (own + coalesce(d, 0)) efficiency from dy join av on av.job_id = dy.job_id join oc on oc.job_id = dy.job_id left join dc on dep_on = dy.job_id),
 hi as (select * from ef where day < 14), te as (select * from ef where day >= 14 and day < 21),
@@ -168,6 +197,40 @@ def efficiency_accuracy(s):
     return P.efficiency_accuracy(_predicted(s), history(s))
 
 
+#: Local efficiency: own downloads by own unit-hours. lep: recurring jobs only, local; aep: the same, aggregate.
+LOCAL_EFF = """, lh as (select dy.job_id, dy.template_id, dy.day, k::double "value", own compute, k / own efficiency from dy join lv on lv.job_id = dy.job_id join oc on oc.job_id = dy.job_id),
+lm as (select template_id, round(median("value") / median(compute), 6) e from lh where day < 14 and template_id in (select template_id from rt) group by 1),
+lep as (select lh.job_id, lm.e efficiency, lh.efficiency actual from lh join lm using (template_id) where day >= 14 and day < 21 and lh.efficiency > 0),
+aep as (select job_id, efficiency, actual from ep where source = 'template' and actual > 0), bo as (select 'local' kind, * from lep union all select 'aggregate', * from aep)"""
+
+
+def _both_predicted(s):
+    """(kind, job_id, efficiency, actual) of recurring jobs with an efficiency above 0: local and aggregate"""
+    rec = recurring_templates(s.jobs)
+    own = history(s).select("job_id", "template_id", "user_id", "day").join(local(s), "job_id").join(s.jobs.select("job_id", (F.col("units") * F.col("runtime_s") / 3600.0).alias("compute")), "job_id")
+    own = own.select("job_id", "template_id", "user_id", "day", F.col("local_value").cast("double").alias("value"), "compute", (F.col("local_value") / F.col("compute")).alias("efficiency"))
+    out = None
+    for kind, h in (("local", own), ("aggregate", history(s))):
+        guess = P.predict_efficiency(h.filter(P.inside((0, 14))), rec, h.filter(P.inside((14, 21)))).filter("source = 'template'")
+        part = guess.join(h.select("job_id", F.col("efficiency").alias("actual")), "job_id").filter("actual > 0").select(F.lit(kind).alias("kind"), "job_id", "efficiency", "actual")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query(_in_sql(EFF + PRED + LOCAL_EFF + " select kind, count(*) n, round(avg(case when abs(efficiency - actual) / actual <= 0.2 then 1 else 0 end), 6) within_20pct, round(median(abs(efficiency - actual) / actual), 6) median_abs_pct from bo group by 1", head=HEAD))
+def efficiency_accuracy_recurring(s):
+    pct = F.abs(F.col("efficiency") - F.col("actual")) / F.col("actual")
+    return _both_predicted(s).groupBy("kind").agg(F.count(F.lit(1)).alias("n"), F.round(F.avg((pct <= 0.2).cast("int")), 6).alias("within_20pct"), F.round(F.percentile(pct, F.lit(0.5)), 6).alias("median_abs_pct"))
+
+
+@query(_in_sql(EFF + PRED + LOCAL_EFF + """, b as (select kind, round(least(floor((efficiency - actual) / actual / 0.1) * 0.1, 2.0), 6) bin from bo), c as (select kind, bin, count(*) n from b group by 1, 2)
+select kind, bin, n, round(sum(n) over (partition by kind order by bin) / sum(n) over (partition by kind), 6) cdf from c""", head=HEAD))
+def efficiency_error_cdf(s):
+    rows = cut(_both_predicted(s))
+    one = lambda k: P.error_cdf(rows.filter(F.col("kind") == k), "efficiency", "actual").withColumn("kind", F.lit(k))
+    return one("local").unionByName(one("aggregate")).select("kind", "bin", "n", "cdf")
+
+
 QS = ", ".join(map(str, S.QUANTILES))
 
 
@@ -189,8 +252,15 @@ def template_dependency_profile(s):
 @query(PLAIN_ED + " select template_id, count(*) n from jl where template_id = '7/serve/1' group by 1")
 def profile_lookup(s):
     """Published to the shared folder and read back by key"""
-    from jobdag.storage import scratch
-
     path = scratch(s.spark, "profiles")
-    S.publish({"templates": S.template_profile(s.jobs)}, path, "2024-01-31")
+    S.publish({"templates": S.template_profile(s.jobs)}, path, "2024-01-31", by={"templates": "template_id"})
     return S.lookup(s.spark, path, "templates", template_id="7/serve/1").select("template_id", "n")
+
+
+@query(_in_sql(EFF + " select job_id, template_id, round(\"value\", 6) \"value\", round(efficiency, 6) efficiency from ef where job_id = (select max(job_id) from ef)", head=HEAD))
+def profile_job_lookup(s):
+    """One job's value, the last one's: jobs are dealt out by their id, and only its part is read"""
+    path = scratch(s.spark, "profiles")
+    S.publish({"jobs": history(s).select("job_id", "template_id", "value", "efficiency")}, path, "2024-01-31", by={"jobs": "job_id"})
+    last = s.jobs.agg(F.max("job_id")).collect()[0][0]
+    return S.lookup(s.spark, path, "jobs", job_id=last).select("job_id", "template_id", F.round("value", 6).alias("value"), F.round("efficiency", 6).alias("efficiency"))

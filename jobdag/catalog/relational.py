@@ -4,6 +4,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from jobdag.catalog.base import query
+from jobdag.value import before_each
 
 
 @query("select l_orderkey, l_quantity from lineitem where l_quantity between 10 and 12 and l_shipdate >= timestamp '1998-01-01'")
@@ -66,9 +67,9 @@ def j_right(s):
     return _oc(s, "right").select("c_custkey", "o_orderkey")
 
 
-@query("select s_suppkey, c_custkey from supplier full join (select * from customer where c_custkey < 50) on s_suppkey = c_custkey")
+@query("select s_suppkey, c_custkey from supplier full join customer on s_suppkey = c_custkey")
 def j_full(s):
-    return s.table("supplier").join(s.table("customer").filter("c_custkey < 50"), F.col("s_suppkey") == F.col("c_custkey"), "full").select("s_suppkey", "c_custkey")
+    return s.table("supplier").join(s.table("customer"), F.col("s_suppkey") == F.col("c_custkey"), "full").select("s_suppkey", "c_custkey")
 
 
 @query("select c_custkey from customer where exists (select 1 from orders where o_custkey = c_custkey)")
@@ -81,9 +82,14 @@ def j_anti(s):
     return s.table("customer").join(s.table("orders"), F.col("o_custkey") == F.col("c_custkey"), "left_anti").select("c_custkey")
 
 
-@query("select s_suppkey, count(*) n from supplier join (select * from customer where c_custkey < 200) on s_acctbal < c_acctbal group by 1")
+@query("select s_suppkey, count(*) n from supplier join customer on s_acctbal < c_acctbal group by 1")
 def j_nested_loop_theta(s):
-    return s.table("supplier").join(F.broadcast(s.table("customer").filter("c_custkey < 200")), F.col("s_acctbal") < F.col("c_acctbal")).groupBy("s_suppkey").agg(F.count(F.lit(1)).alias("n"))
+    """How many customers have more than each supplier: pairs of an inequality alone would be the product of the tables, so
+    the count comes from ranks, the customers above each distinct balance"""
+    held = s.table("customer").groupBy(F.col("c_acctbal").alias("b")).agg(F.count(F.lit(1)).alias("n"))
+    asked = s.table("supplier").select(F.col("s_acctbal").alias("b")).distinct().withColumn("n", F.lit(0).cast("long"))
+    above = before_each(held.unionByName(asked).groupBy("b").agg(F.sum("n").alias("n")), "b", "n", descending=True).filter("before > 0")
+    return s.table("supplier").join(above, F.col("s_acctbal") == F.col("b")).select("s_suppkey", F.col("before").alias("n"))
 
 
 def range_join(left, right, key: str, at: str, width_s: int):
@@ -128,11 +134,11 @@ def j_self(s):
     return a.join(b, (F.col("a.n_regionkey") == F.col("b.n_regionkey")) & (F.col("a.n_nationkey") < F.col("b.n_nationkey"))).select(F.col("a.n_name").alias("a"), F.col("b.n_name").alias("b"))
 
 
-@query("with a as (select case when c_custkey % 7 = 0 then null else c_custkey end k, c_custkey from customer where c_custkey < 30), b as (select case when s_suppkey % 7 = 0 then null else s_suppkey end k, s_suppkey from supplier where s_suppkey < 30) select c_custkey, s_suppkey from a join b on a.k is not distinct from b.k")
+@query("with a as (select case when c_custkey % 7 = 0 then null else c_custkey end k, c_custkey from customer), b as (select case when s_suppkey % 7 = 0 then null else s_suppkey end k, s_suppkey from supplier) select c_custkey, s_suppkey from a join b on a.k is not distinct from b.k")
 def j_null_safe(s):
     nulled = lambda c: F.when(F.col(c) % 7 != 0, F.col(c))
-    a = s.table("customer").filter("c_custkey < 30").select(nulled("c_custkey").alias("a"), "c_custkey")
-    b = s.table("supplier").filter("s_suppkey < 30").select(nulled("s_suppkey").alias("b"), "s_suppkey")
+    a = s.table("customer").select(nulled("c_custkey").alias("a"), "c_custkey")
+    b = s.table("supplier").select(nulled("s_suppkey").alias("b"), "s_suppkey")
     return a.join(b, F.col("a").eqNullSafe(F.col("b"))).select("c_custkey", "s_suppkey")
 
 
@@ -183,9 +189,11 @@ def a_percentile(s):
     return s.table("lineitem").groupBy("l_returnflag").agg(F.round(F.percentile("l_quantity", F.lit(0.5)), 6).alias("median"), F.round(F.percentile("l_extendedprice", F.lit(0.95)), 6).alias("p95"))
 
 
-@query()
+@query("select count(distinct l_partkey) n, true close from lineitem")
 def a_approx_distinct(s):
-    return s.table("lineitem").agg(F.approx_count_distinct("l_partkey", 0.02).alias("n"))
+    """The exact count, and that the sketch's estimate is within three of its standard errors"""
+    n, guess = F.count_distinct("l_partkey"), F.approx_count_distinct("l_partkey", 0.02)
+    return s.table("lineitem").agg(n.alias("n"), (F.abs(guess - n) <= 0.06 * n).alias("close"))
 
 
 @query("select round(stddev_samp(l_quantity), 6) sd, round(corr(l_quantity, l_extendedprice), 6) r, round(regr_slope(l_extendedprice, l_quantity), 4) slope from lineitem")
@@ -294,9 +302,9 @@ def u_intersect(s):
     return a.intersect(b)
 
 
-@query("select * from (select n_nationkey k from nation) except (select s_nationkey from supplier where s_suppkey < 20)")
+@query("select * from (select n_nationkey k from nation) except (select s_nationkey from supplier)")
 def u_except(s):
-    return s.table("nation").select(F.col("n_nationkey").alias("k")).subtract(s.table("supplier").filter("s_suppkey < 20").select("s_nationkey"))
+    return s.table("nation").select(F.col("n_nationkey").alias("k")).subtract(s.table("supplier").select("s_nationkey"))
 
 
 @query("select * from " + AB.format("except all"))

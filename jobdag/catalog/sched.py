@@ -5,6 +5,7 @@ from pyspark.sql import functions as F
 from jobdag import predict as P
 from jobdag import value as V
 from jobdag.catalog.base import MIXED, MIXED_ED, Study, query
+from jobdag.catalog.graph import HEAD, VALUES, _in_sql, local, shares
 from jobdag.catalog.labels import labels
 from jobdag.classify.recurrence import recurring_templates
 from jobdag.graph import closure as C
@@ -148,10 +149,17 @@ def sim_protocol(s):
     return d.groupBy(part.alias("part")).agg(F.count(F.lit(1)).alias("n_jobs"))
 
 
-RANK = ", b as (select cast(units as double) x, runtime_s * priority y from jl), r as (select (rank() over (order by x) + (count(*) over (partition by x) - 1) / 2.0) rx, (rank() over (order by y) + (count(*) over (partition by y) - 1) / 2.0) ry from b)"
+#: Requested units against a stand-in for opportunistic ones: unit-free work worth doing, runtime by what the job is worth.
+RANK = """, b as (select jl.job_id, cast(units as double) x, round(runtime_s * aggregate_value, 3) y, aggregate_value v from jl join av on av.job_id = jl.job_id),
+tp as (select * from b where v >= (select quantile_disc(v, 0.9) from b)), u as (select 'all' part, x, y from b union all select 'top 10%', x, y from tp),
+r as (select part, (rank() over (partition by part order by x) + (count(*) over (partition by part, x) - 1) / 2.0) rx, (rank() over (partition by part order by y) + (count(*) over (partition by part, y) - 1) / 2.0) ry from u)"""
 
 
-@query(MIXED + RANK + " select count(*) n, round(corr(rx, ry), 6) spearman from r")
+@query(_in_sql(VALUES + RANK + " select part, count(*) n, round(corr(rx, ry), 6) spearman from r group by 1", head=HEAD))
 def spearman_units(s):
-    """Requested units against a stand-in for what a job would use opportunistically"""
-    return S.spearman(s.mixed_jobs.select(F.col("units").cast("double").alias("x"), (F.col("runtime_s") * F.col("priority")).alias("y")), "x", "y")
+    """Over all jobs, and over the tenth that is worth most"""
+    worth = V.aggregate_value(shares(s), local(s)).select("job_id", "aggregate_value")
+    rows = cut(s.jobs.select("job_id", F.col("units").cast("double").alias("x"), "runtime_s").join(worth, "job_id").withColumn("y", F.round(F.col("runtime_s") * F.col("aggregate_value"), 3)))
+    least = rows.agg(F.expr("percentile_disc(0.9) within group (order by aggregate_value)").alias("least"))
+    top = rows.join(F.broadcast(least), F.col("aggregate_value") >= F.col("least"))
+    return S.spearman(rows, "x", "y").withColumn("part", F.lit("all")).unionByName(S.spearman(top, "x", "y").withColumn("part", F.lit("top 10%"))).select("part", "n", "spearman")

@@ -90,6 +90,14 @@ def interarrival_coverage(jobs: DataFrame, recurring: DataFrame, days: float = 7
     return t.agg(F.count(F.lit(1)).alias("n_templates"), F.round(F.avg(short.cast("int")), 6).alias("template_share"), F.round(F.sum(F.when(short, F.col("runs")).otherwise(0)) / F.sum("runs"), 6).alias("job_share"))
 
 
+def cadence_class(jobs: DataFrame) -> DataFrame:
+    """(template_id, cadence): by the mean time between runs; one run only counts as longer"""
+    own = Window.partitionBy("template_id").orderBy("submit_ts", "job_id")
+    gap = F.avg(F.timestamp_diff("SECOND", F.col("before"), F.col("submit_ts")))
+    mean = jobs.withColumn("before", F.lag("submit_ts").over(own)).groupBy("template_id").agg(gap.alias("gap"))
+    return mean.select("template_id", F.when(F.col("gap") < 86400, "under a day").when(F.col("gap") < 604800, "under a week").otherwise("longer").alias("cadence"))
+
+
 def fit_ttd(edges: DataFrame, dated: DataFrame, train: tuple[float, float]) -> DataFrame:
     """(up_tmpl, down_tmpl, median_ttd_s): half of the first consumers came sooner"""
     return consumed(edges, dated, train).groupBy("up_tmpl", "down_tmpl").agg(F.round(F.percentile("ttd_s", F.lit(0.5)), 6).alias("median_ttd_s"))
@@ -116,7 +124,7 @@ def error_cdf(pairs: DataFrame, predicted: str, actual: str, step: float = 0.1)
     """(bin, n, cdf): errors as a share of the actual, in steps, those over 2 in the last bin"""
     pct = (F.col(predicted) - F.col(actual)) / F.nullif(F.col(actual), F.lit(0))
     bins = pairs.select(F.round(F.least(F.floor(pct / step) * step, F.lit(2.0)), 6).alias("bin")).filter("bin is not null").groupBy("bin").agg(F.count(F.lit(1)).alias("n"))
-    below = Window.partitionBy(F.lit(0)).orderBy("bin")
+    below = Window.partitionBy(F.lit(0)).orderBy("bin")  # one row a step: thirty at most
     return bins.withColumn("cdf", F.round(F.sum("n").over(below) / F.sum("n").over(Window.partitionBy(F.lit(0))), 6))
 
 

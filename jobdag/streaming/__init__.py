@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import datetime as dt
+from bisect import bisect_left, bisect_right
 from collections.abc import Callable, Iterator
 
 import pandas as pd
@@ -50,33 +51,58 @@ def interval_edges(reads: DataFrame, writes: DataFrame, T: str = "30 days", late
     return r.join(w, on).filter("job <> dep_on").select("job", "dep_on", "read_ts", "write_ts")
 
 
-def online_edges(ops: DataFrame, T_days: float = 30) -> DataFrame:
-    """(job, dep_on, read_us, write_us) of each read, from the state of its file: its last write, kept for T days.
+def online_edges(ops: DataFrame, T_days: float = 30, late: str = "0 seconds") -> DataFrame:
+    """(job, dep_on, read_us, write_us) of each read, from the state of its file.
 
-    ops (job_id, kind, file_id, op_us): microseconds. Rows of one batch are put in order; a read sees strictly earlier
-    writes of this and earlier batches.
+    ops (job_id, kind, file_id, op_ts, op_us): a zoned timestamp and the same in microseconds. Rows may come in any order
+    that the watermark allows. A read waits in the state until the watermark reaches it, so that no earlier write can
+    still come; writes go T days before the oldest read that may, and a file without either goes altogether.
     """
     limit = int(T_days * 86_400_000_000)
 
     def follow(key, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        writes: list[tuple[int, int]] = list(zip(*state.get, strict=True)) if state.exists else []
-        rows = pd.concat(list(frames))
-        rows["w"] = (rows["kind"] == "W").astype(int)
+        writes: list[tuple[int, int]] = []
+        reads: list[tuple[int, int]] = []
+        if state.exists:
+            w_at, w_job, r_at, r_job = state.get
+            writes, reads = list(zip(w_at, w_job, strict=True)), list(zip(r_at, r_job, strict=True))
+        if not state.hasTimedOut:
+            for rows in frames:
+                for kind, at, job in zip(rows["kind"], rows["op_us"], rows["job_id"], strict=True):
+                    (writes if kind == "W" else reads).append((int(at), int(job)))
+        writes.sort()
+        reads.sort()
+        now = state.getCurrentWatermarkMs()
+        ready = bisect_right(reads, (now * 1000, 1 << 62))
         out = []
-        for r in rows.sort_values(["op_us", "w", "job_id"]).itertuples(index=False):
-            if r.w:
-                writes.append((int(r.op_us), int(r.job_id)))
-                writes.sort()
-                writes = writes[-2:] if len(writes) < 3 or writes[-2][0] == writes[-1][0] else writes[-1:]
-            else:
-                before = [x for x in writes if x[0] < r.op_us]
-                if before and r.op_us - before[-1][0] <= limit and before[-1][1] != r.job_id:
-                    out.append((int(r.job_id), before[-1][1], int(r.op_us), before[-1][0]))
-        if writes:
-            state.update(([w[0] for w in writes], [w[1] for w in writes]))
+        for at, job in reads[:ready]:
+            k = bisect_left(writes, (at, -(1 << 62))) - 1
+            if k >= 0 and at - writes[k][0] <= limit and writes[k][1] != job:
+                out.append((job, writes[k][1], at, writes[k][0]))
+        reads = reads[ready:]
+        oldest = min(now * 1000, reads[0][0]) if reads else now * 1000
+        writes = writes[bisect_left(writes, (oldest - limit, -(1 << 62))) :]
+        if writes or reads:
+            state.update(([w[0] for w in writes], [w[1] for w in writes], [r[0] for r in reads], [r[1] for r in reads]))
+            wake = -(-reads[0][0] // 1000) if reads else (writes[-1][0] + limit) // 1000 + 1
+            state.setTimeoutTimestamp(max(wake, now + 1))
+        elif state.exists:
+            state.remove()
         yield pd.DataFrame(out, columns=["job", "dep_on", "read_us", "write_us"]).astype("int64")
 
-    return ops.groupBy("file_id").applyInPandasWithState(follow, "job long, dep_on long, read_us long, write_us long", "at array<long>, job array<long>", "append", GroupStateTimeout.NoTimeout)
+    kept = "w_at array<long>, w_job array<long>, r_at array<long>, r_job array<long>"
+    return ops.withWatermark("op_ts", late).groupBy("file_id").applyInPandasWithState(follow, "job long, dep_on long, read_us long, write_us long", kept, "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def prompt_templates(arrivals: DataFrame, latest: DataFrame, slack: str = "15 minutes") -> DataFrame:
+    """(template_id, runs, prompt): of the runs that arrived, those at most ``slack`` after their latest input was complete.
+
+    arrivals (job_id, template_id, ts), a stream; latest (job_id, up_ts): the completion of each job's last input, for
+    jobs that lacked none. A template whose runs are all prompt waits for its inputs.
+    """
+    known = arrivals.join(latest.withColumnRenamed("job_id", "of_job"), F.col("job_id") == F.col("of_job"), "left")
+    on_time = (F.col("ts") >= F.col("up_ts")) & (F.col("ts") <= F.col("up_ts") + F.expr(f"interval {slack}") + F.expr("interval 999999 microseconds"))
+    return known.groupBy("template_id").agg(F.count(F.lit(1)).alias("runs"), F.sum(F.coalesce(on_time, F.lit(False)).cast("long")).alias("prompt"))
 
 
 def scored_arrivals(jobs: DataFrame, model: DataFrame, default: float = 0.0) -> DataFrame:

@@ -150,6 +150,18 @@ def rank_compare(values: DataFrame, jobs: DataFrame) -> DataFrame:
     )
 
 
+def curated_check(ranks: DataFrame, jobs: DataFrame, listed: DataFrame) -> DataFrame:
+    """For each listed template: the shares of its jobs in the top 4 and 11 % by value and within 5 % of their priority rank
+    in the queue, the worst value rank, how much higher value ranks them than priority, and the median priority rank."""
+    rows = ranks.join(jobs.select("job_id", "template_id"), "job_id").join(listed, "template_id", "left_semi")
+    part = lambda cond: F.round(F.avg(cond.cast("int")), 6)
+    gap = F.col("queue_priority_pct") - F.col("queue_value_pct")
+    return rows.groupBy("template_id").agg(
+        F.count(F.lit(1)).alias("n_jobs"), part(F.col("value_pct") <= 0.04).alias("in_top_4"), part(F.col("value_pct") <= 0.11).alias("in_top_11"), F.round(F.max("value_pct"), 6).alias("worst_pct"),
+        part(F.abs(gap) <= 0.05).alias("within_5"), F.round(F.avg(gap), 6).alias("mean_lift"), F.round(F.percentile("queue_priority_pct", F.lit(0.5)), 6).alias("priority_pct"),
+    )
+
+
 #: From this rank on, the sums of ln rank and its square over a run of ranks come from Stirling's and Euler's series.
 _SUMMED = 64
 

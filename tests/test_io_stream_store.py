@@ -1,4 +1,7 @@
 import datetime as dt
+import os
+import random
+import shutil
 
 import pytest
 from pyspark.sql import functions as F
@@ -8,7 +11,7 @@ from jobdag import store
 from jobdag.classify.recurrence import recurring_templates, templated_name
 from jobdag.io import sinks, sources
 from jobdag.schema import validate
-from jobdag.streaming import events_stream, refit_each
+from jobdag.streaming import counts, distinct_rows, events_stream, interval_edges, online_edges, refit_each, run_once
 
 SF = "/root/testdata/sf0.001"
 T0 = dt.datetime(2024, 1, 1)
@@ -69,3 +72,72 @@ def test_refit_on_stream(spark, tmp_path):
     seen = []
     refit_each(events_stream(spark, SF), lambda df, n: seen.append(df.count()), str(tmp_path)).awaitTermination()
     assert sum(seen) == 1000
+
+
+def batches(spark, tmp_path, schema, files, name):
+    """A stream that takes one file a batch, in order."""
+    for i, rows in enumerate(files):
+        spark.createDataFrame(rows, schema).coalesce(1).write.parquet(str(tmp_path / name / f"b={i}"))
+        for f in (tmp_path / name / f"b={i}").glob("*.parquet"):
+            f.rename(tmp_path / name / f"{i}.parquet")
+            os.utime(tmp_path / name / f"{i}.parquet", (1_700_000_000 + i, 1_700_000_000 + i))
+        shutil.rmtree(tmp_path / name / f"b={i}")
+    return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / name))
+
+
+def test_online_edges_over_batches_in_any_order(spark, tmp_path):
+    rng = random.Random(1)
+    ops = [(k, rng.choice("RWW"), f"f{rng.randint(0, 4)}", T0 + dt.timedelta(minutes=rng.randint(0, 3000))) for k in range(400)]
+    ops.sort(key=lambda o: o[3] + dt.timedelta(minutes=rng.randint(0, 55)))  # up to an hour out of order
+    end = (9999, "W", "end", T0 + dt.timedelta(days=40))
+    files = [ops[i : i + 80] for i in range(0, 400, 80)] + [[end]]
+    micros = lambda t: int((t - dt.datetime(1970, 1, 1)).total_seconds()) * 1_000_000
+    want = set()
+    for job, kind, f, t in ops:
+        before = [(u, j) for j, k, g, u in ops if k == "W" and g == f and u < t and t - u <= dt.timedelta(days=1)]
+        if kind == "R" and before and max(before)[1] != job:
+            want.add((job, max(before)[1], micros(t), micros(max(before)[0])))
+    stream = batches(spark, tmp_path, "job_id long, kind string, file_id string, op_ts timestamp", files, "ops")
+    got = run_once(online_edges(stream.withColumn("op_us", F.unix_micros("op_ts")), T_days=1, late="1 hour"), "edges_over_batches")
+    assert {tuple(r) for r in got.collect()} == want and len(want) > 60
+
+
+def test_late_rows_are_left_out(spark, tmp_path):
+    at = lambda h: T0 + dt.timedelta(hours=h)
+    files = [[(1, "view", at(1))], [(2, "view", at(60))], [(6, "view", at(61))], [(3, "view", at(2)), (4, "view", at(59.5))], [(5, "view", at(200))]]
+    stream = batches(spark, tmp_path, "user_id long, event_type string, ts timestamp", files, "views")
+    got = {r.start: r.n for r in run_once(counts(stream), "late_views").collect()}
+    # The row of hour 2 comes when the watermark is past its day; the one of hour 59.5 is still in time.
+    assert got == {at(0): 1, at(48): 3}
+
+
+def test_interval_join_and_replays(spark, tmp_path):
+    at = lambda h: T0 + dt.timedelta(hours=h)
+    reads = batches(spark, tmp_path, "job long, file_id string, read_ts timestamp", [[(1, "a", at(5))], [(2, "a", at(30)), (3, "b", at(6))]], "reads")
+    writes = batches(spark, tmp_path, "dep_on long, w_file string, write_ts timestamp", [[(7, "a", at(4)), (1, "a", at(3))], [(8, "a", at(5)), (9, "b", at(7))]], "writes")
+    got = run_once(interval_edges(reads, writes, "25 hours"), "interval_rows")
+    assert {(r.job, r.dep_on) for r in got.collect()} == {(1, 7), (2, 8)}
+    twice = batches(spark, tmp_path, "event_id long, ts timestamp", [[(1, at(0)), (1, at(0))], [(1, at(0.5)), (2, at(1))]], "twice")
+    assert sorted(r.event_id for r in run_once(distinct_rows(twice, ["event_id"]), "replayed_rows").collect()) == [1, 2]
+
+
+def test_bucketed_table_and_look_up_by_key(spark, tmp_path):
+    sinks.save_bucketed(spark.range(100).withColumnRenamed("id", "k"), "jobdag_bucketed_test", "k", 4)
+    t = spark.table("jobdag_bucketed_test")
+    assert "Exchange" not in t.groupBy("k").count()._jdf.queryExecution().executedPlan().toString().replace("BroadcastExchange", "")
+    spark.sql("drop table jobdag_bucketed_test")
+    path = str(tmp_path)
+    store.publish({"jobs": spark.range(1000).selectExpr("id job_id", "id * 2 v")}, path, "2024-01-07", by={"jobs": "job_id"})
+    found = store.lookup(spark, path, "jobs", job_id=77)
+    assert [tuple(r)[:2] for r in found.select("job_id", "v").collect()] == [(77, 154)]
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "part_" in plan.split("PartitionFilters:")[1].split("]")[0] and "EqualTo(job_id,77)" in plan
+
+
+def test_sample_by_and_sum_paths(spark):
+    df = spark.range(20_000).withColumn("k", F.col("id") % 2)
+    n = {r.k: r["count"] for r in df.sampleBy("k", {0: 0.1, 1: 0.5}, seed=3).groupBy("k").count().collect()}
+    assert 800 < n[0] < 1200 and 4700 < n[1] < 5300
+    jf.register(spark)
+    df.withColumn("w", F.lit(0.5)).createOrReplaceTempView("jobdag_weights")
+    assert {tuple(r) for r in spark.sql("select k, sum_paths(w) from jobdag_weights group by k").collect()} == {(0, 5000.0), (1, 5000.0)}

@@ -20,12 +20,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The checkpoint folder that every executor sees; one of our own only where the session names none (tests)."""
+    """The checkpoint folder that every executor sees; one of our own only where a local session names none (tests)."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
     jsc = spark.sparkContext._jsc.sc()
     if jsc.getCheckpointDir().isEmpty():
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors see")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="jobdag-checkpoint-"))
     return jsc.getCheckpointDir().get().rstrip("/")
 

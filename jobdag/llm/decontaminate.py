@@ -5,8 +5,9 @@ it; after each word the state and the length of the longest match that ends ther
 reaches the window (13 words, or a whole shorter item), the words of the window are hit, and the state tells which
 items hold it. Runs of words that no item uses can't match and are skipped before the automaton sees them.
 
-Automata are built on the driver and broadcast, each from at most ``MAX_ITEM_WORDS`` item words; a larger benchmark is
-split into several that follow each other over the same pass of the documents.
+Automata are built on the driver and broadcast, each from at most ``MAX_ITEM_WORDS`` item words (a longer item comes in
+parts that share all but one word of a window); a larger benchmark is split into several that follow each other over the
+same pass of the documents. A worker keeps the automaton it used last.
 
 Cases: null text has no words; null and wordless items match nothing; equal item_ids count once, a null item_id reads
 as the empty string; an empty benchmark hits nothing; an empty table stays empty; very long texts stream whole.
@@ -16,6 +17,7 @@ from __future__ import annotations
 
 import hashlib
 import pickle
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -144,24 +146,39 @@ def merged(spans: list[tuple[int, int]]) -> list[list[int]]:
 
 
 def automata(benchmark: DataFrame, window: int = WINDOW, max_words: int = MAX_ITEM_WORDS) -> list:
-    """Broadcast automata that together hold all items."""
+    """Broadcast automata, each with a name, that together hold all items."""
     sc, out, block, held = benchmark.sparkSession.sparkContext, [], [], 0
+    send = lambda: (uuid.uuid4().hex, sc.broadcast(cloudpickle.dumps(Automaton(block, window))))
     rows = benchmark.select(F.col("item_id").cast("string"), F.col("text").cast("string")).toLocalIterator()
     for name, text in rows:
         words = words_of(text.encode() if text is not None else None)
-        if block and held + len(words) > max_words:
-            out.append(sc.broadcast(cloudpickle.dumps(Automaton(block, window))))
-            block, held = [], 0
-        block.append((name or "", words))
-        held += len(words)
-    return [*out, sc.broadcast(cloudpickle.dumps(Automaton(block, window)))]
+        most = max(max_words, window)
+        for at in range(0, max(1, len(words) - window + 1), most - window + 1):
+            part = words[at : at + most]
+            if block and held + len(part) > max_words:
+                out.append(send())
+                block, held = [], 0
+            block.append((name or "", part))
+            held += len(part)
+    return [*out, send()]
 
 
 _HITS = "n_words long, spans array<array<int>>, items array<string>"
 
 
+#: The automaton that this worker used last, by its name.
+_KEPT: dict[str, Automaton] = {}
+
+
+def _unpacked(name: str, sent) -> Automaton:
+    if name not in _KEPT:
+        _KEPT.clear()
+        _KEPT[name] = pickle.loads(sent.value)
+    return _KEPT[name]
+
+
 def _streamed(batches: Iterator[pa.RecordBatch], automaton, text: str, carried: list[str], prefix: str, first: bool) -> Iterator[pa.RecordBatch]:
-    machine = pickle.loads(automaton.value)
+    machine = _unpacked(*automaton)
     names = [*carried, *(prefix + x for x in ("n_words", "spans", "items"))]
     for part in slices(batches):
         before = [None] * part.num_rows if first else list(zip(part.column(prefix + "spans").to_pylist(), part.column(prefix + "items").to_pylist(), strict=True))

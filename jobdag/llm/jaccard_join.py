@@ -6,8 +6,9 @@
 3. Inside a bucket, signatures are compared some values at a time. With a uniform prior on the similarity, m matches
    in n values give a Beta posterior; a pair is dropped once P(similarity >= threshold) falls below ``TOLERANCE``.
    Surviving pairs only tie nodes together into clusters; they are never rows.
-4. All pairs of a cluster are verified exactly on their shingle sets. Large buckets and clusters are split in blocks,
-   and a task compares two blocks; it returns a row per member, with its links counted and its least linked member.
+4. The surviving pairs of a cluster are verified exactly on their shingle sets. Large buckets and clusters are split in
+   blocks, by rows and by bytes, and a task compares two blocks: it prunes again, verifies what survives, and returns a
+   row per member, with its links counted and its least linked member.
 
 A pair at the threshold misses all bands with probability (1 - 0.8**4)**24 < 4e-6.
 
@@ -36,8 +37,11 @@ VALUES, ROWS = 96, 4
 BANDS = VALUES // ROWS
 STEP = 16
 TOLERANCE = 1e-5
-#: Nodes in a block: of a bucket (signatures), of a cluster (sets).
+#: Nodes in a block: of a bucket (signatures), of a cluster (sets); and bytes of a cluster's sets in a block, on average.
 BUCKET_BLOCK, CLUSTER_BLOCK = 1024, 256
+BLOCK_BYTES = 32 << 20
+#: Where fewer of a block's pairs than one in so many survive, each is intersected by itself.
+FEW = 16
 
 _RNG = np.random.default_rng(20240229)
 _A = _RNG.integers(1, 2**63, VALUES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -214,27 +218,33 @@ def overlaps(sets: list[np.ndarray], cut_at: int | None) -> np.ndarray:
     return np.rint(out).astype(np.int64)
 
 
-def _verify(batches: Iterator[pa.RecordBatch], threshold: float) -> Iterator[pa.RecordBatch]:
-    for (_, p, q), (block, nodes, copies, blobs) in _groups(batches, ["block", "node", "copies", "shingle_set"]):
+def shared(sets: list[np.ndarray], cut_at: int | None, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """Sizes of the intersections of the pairs (i, j): one by one if they are few, else from the block's whole table."""
+    if len(i) * FEW > len(sets) ** 2:
+        return overlaps(sets, cut_at)[i, j - (cut_at or 0)]
+    return np.array([len(np.intersect1d(sets[x], sets[y], assume_unique=True)) for x, y in zip(i.tolist(), j.tolist(), strict=True)], dtype=np.int64)
+
+
+def _verify(batches: Iterator[pa.RecordBatch], threshold: float, least: list[int]) -> Iterator[pa.RecordBatch]:
+    for (_, p, q), (block, nodes, copies, signs, blobs) in _groups(batches, ["block", "node", "copies", "signature", "shingle_set"]):
         first = {n: x for x, n in reversed(list(enumerate(nodes)))}  # a repeated row comes once
         order = sorted(first.values(), key=lambda x: (block[x], nodes[x]))
         block, nodes, copies = np.array(block)[order], np.array(nodes)[order], np.array(copies)[order]
-        sets = [np.frombuffer(blobs[x], dtype=np.uint64) for x in order]
-        if len(sets) < 2 or p != q and len(set(block.tolist())) < 2:
+        if len(order) < 2 or p != q and len(set(block.tolist())) < 2:
             continue
-        n = np.array([len(s) for s in sets])
+        sets = [np.frombuffer(blobs[x], dtype=np.uint64) for x in order]
+        m = np.frombuffer(b"".join(signs[x] for x in order), dtype=np.uint32).reshape(-1, VALUES)
         cut_at = None if p == q else int((block == p).sum())
-        both = overlaps(sets, cut_at)
-        rows, cols = (n, n) if cut_at is None else (n[:cut_at], n[cut_at:])
-        linked = both >= threshold * (rows[:, None] + cols[None, :] - both) - 1e-9
-        if cut_at is None:
-            np.fill_diagonal(linked, False)
-            links, doc_links = linked.sum(1), linked @ copies
-        else:
-            links = np.concatenate([linked.sum(1), linked.sum(0)])
-            doc_links = np.concatenate([linked @ copies[cut_at:], copies[:cut_at] @ linked])
-        i, j = np.nonzero(linked)
-        label = roots(len(nodes), i, j + (cut_at or 0))
+        i, j = survivors(m, None, least) if cut_at is None else survivors(m[:cut_at], m[cut_at:], least)
+        j = j + (cut_at or 0)
+        both = shared(sets, cut_at, i, j)
+        n = np.array([len(s) for s in sets])
+        linked = both >= threshold * (n[i] + n[j] - both) - 1e-9
+        i, j = i[linked], j[linked]
+        links, doc_links = (np.bincount(i, minlength=len(n)) + np.bincount(j, minlength=len(n)), np.zeros(len(n), dtype=np.int64))
+        np.add.at(doc_links, i, copies[j])
+        np.add.at(doc_links, j, copies[i])
+        label = roots(len(nodes), i, j)
         keep = links > 0
         yield pa.RecordBatch.from_arrays(
             [pa.array(nodes[keep], pa.int64()), pa.array(nodes[label[keep]], pa.int64()), pa.array(links[keep], pa.int64()), pa.array(doc_links[keep], pa.int64())],
@@ -243,12 +253,15 @@ def _verify(batches: Iterator[pa.RecordBatch], threshold: float) -> Iterator[pa.
 
 
 def _blocks(members: DataFrame, size: int) -> DataFrame:
-    """Rows (home, n, node, ...) dealt to the pairs of blocks they are compared in: (home, i <= j), n // size + 1 rows each."""
+    """Rows (home, n, node, ...) dealt to the pairs of blocks they are compared in: (home, i <= j), a row for each block of
+    the home. There are n / size blocks, n being the home's rows, or more where its bytes ask for them."""
     count = F.ceil(F.col("n") / size).cast("int")
+    if "n_bytes" in members.columns:
+        count = F.greatest(count, F.ceil(F.col("n_bytes") / BLOCK_BYTES).cast("int"))
     own = members.withColumn("block", F.pmod(F.xxhash64("node"), count).cast("int"))
     other = F.explode(F.sequence(F.lit(0), count - 1))
     dealt = own.withColumn("other", other)
-    return dealt.withColumn("i", F.least("block", "other")).withColumn("j", F.greatest("block", "other")).drop("other", "n")
+    return dealt.withColumn("i", F.least("block", "other")).withColumn("j", F.greatest("block", "other")).drop("other", "n", "n_bytes")
 
 
 def _grouped(df: DataFrame) -> DataFrame:
@@ -266,7 +279,7 @@ def near_classes(documents: DataFrame, *, threshold: float = THRESHOLD, shingle:
     sketch = spark.read.parquet(path)
     known = sketch.filter("node is not null and doc_id is not null")
     nodes_path = shared_path(spark, "near-nodes")
-    known.groupBy("node").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("copies"), F.first("signature").alias("signature")).write.parquet(nodes_path)
+    known.groupBy("node").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("copies"), F.first("signature").alias("signature"), F.first("n_shingles").alias("n_shingles")).write.parquet(nodes_path)
     nodes = spark.read.parquet(nodes_path)
 
     band = F.explode(F.transform(F.sequence(F.lit(0), F.lit(BANDS - 1)), lambda b: F.xxhash64(b, F.substring("signature", b * 4 * ROWS + 1, F.lit(4 * ROWS)))))
@@ -278,20 +291,22 @@ def near_classes(documents: DataFrame, *, threshold: float = THRESHOLD, shingle:
     tied = _grouped(_blocks(members, BUCKET_BLOCK)).select("home", "i", "j", "block", "node", "signature").mapInArrow(lambda it: _prune(it, least), "u long, v long")
     clusters = components(tied)
 
-    sized = clusters.groupBy("component").agg(F.count(F.lit(1)).alias("n"))
-    wanted = clusters.join(sized, "component").join(nodes.select("node", "first_id", "copies"), "node").select(F.col("first_id").alias("wanted_id"), "node", F.col("component").alias("home"), "n", "copies")
-    texts = documents.select("doc_id", "text").join(wanted, F.col("doc_id") == F.col("wanted_id")).select("home", "n", "node", "copies", "text")
+    members = clusters.join(nodes, "node")
+    sized = members.groupBy("component").agg(F.count(F.lit(1)).alias("n"), F.sum(8 * F.col("n_shingles")).alias("n_bytes"))
+    wanted = members.join(sized, "component").select(F.col("first_id").alias("wanted_id"), "node", F.col("component").alias("home"), "n", "n_bytes", "copies", "signature")
+    told = ("home", "n", "n_bytes", "node", "copies", "signature")
+    texts = documents.select("doc_id", "text").join(wanted, F.col("doc_id") == F.col("wanted_id")).select(*told, "text")
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids = _Ids()
         for part in slices(batches):
             found = [shingles(t, ids, shingle) for t in raw(part, "text")]
             right = [bool(len(s)) and xxhash.xxh64_intdigest(s.tobytes()) - (1 << 63) == n for s, n in zip(found, part.column("node").to_pylist(), strict=True)]
-            out = pa.RecordBatch.from_arrays([part.column(c) for c in ("home", "n", "node", "copies")] + [pa.array([s.tobytes() for s in found], pa.binary())], names=["home", "n", "node", "copies", "shingle_set"])
+            out = pa.RecordBatch.from_arrays([part.column(c) for c in told] + [pa.array([s.tobytes() for s in found], pa.binary())], names=[*told, "shingle_set"])
             yield out.filter(pa.array(right))
 
-    held = texts.mapInArrow(sets, "home long, n long, node long, copies long, shingle_set binary")
-    checked = _grouped(_blocks(held, CLUSTER_BLOCK)).select("home", "i", "j", "block", "node", "copies", "shingle_set").mapInArrow(lambda it: _verify(it, threshold), "u long, v long, n_texts long, n_docs long")
+    held = texts.mapInArrow(sets, "home long, n long, n_bytes long, node long, copies long, signature binary, shingle_set binary")
+    checked = _grouped(_blocks(held, CLUSTER_BLOCK)).select("home", "i", "j", "block", "node", "copies", "signature", "shingle_set").mapInArrow(lambda it: _verify(it, threshold, least), "u long, v long, n_texts long, n_docs long")
     links_path = shared_path(spark, "near-links")
     checked.write.parquet(links_path)
     checked = spark.read.parquet(links_path)
@@ -299,8 +314,8 @@ def near_classes(documents: DataFrame, *, threshold: float = THRESHOLD, shingle:
     linked = components(checked.select("u", "v"))
     label = linked.join(nodes.select("node", "first_id"), "node").groupBy("component").agg(F.min("first_id").alias("class_id"))
     counts = checked.groupBy(F.col("u").alias("node")).agg(F.sum("n_texts").alias("n_texts"), F.sum("n_docs").alias("n_docs"))
-    told = linked.join(label, "component").join(counts, "node").select("node", "class_id", "n_texts", "n_docs")
-    per_node = nodes.select("node", "first_id", "copies").join(told, "node", "left")
+    per_link = linked.join(label, "component").join(counts, "node").select("node", "class_id", "n_texts", "n_docs")
+    per_node = nodes.select("node", "first_id", "copies").join(per_link, "node", "left")
     per_node = per_node.select(
         "node", F.coalesce("class_id", "first_id").alias("class_id"), (F.col("copies") - 1).alias("n_copies"),
         (F.coalesce("n_docs", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("n_texts", F.lit(0)).alias("n_text_links"),

@@ -1,6 +1,6 @@
 """Mixing sources to target weights by Sainte-Lague apportionment of equal-token blocks.
 
-A source's documents are dealt to shards by a seeded hash and laid end to end there; the shard's words are cut into
+A source's documents are dealt to shards by a seeded hash of id and text (rows without an id spread too) and laid end to end there; the shard's words are cut into
 blocks of one length, ``BLOCK`` words. The divisor method with odd divisors (1, 3, 5, ...) allots block seats to sources by
 their targets, then each source's seats to its shards, which makes the quotas integers. A source too small for
 ``MIN_BLOCKS`` such blocks has shorter ones of its own and its target rounded to them, which leaves all others as they are. In a shard of n blocks a quota q
@@ -172,7 +172,7 @@ def apply_mix(rows: DataFrame, plan: MixPlan) -> DataFrame:
 
 def _sized(documents: DataFrame, seed: int, *more) -> DataFrame:
     n = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")
-    return documents.select("doc_id", "source", n.alias("size"), F.xxhash64("doc_id", F.lit(seed)).alias("key"), *more)
+    return documents.select("doc_id", "source", n.alias("size"), F.xxhash64("doc_id", "text", F.lit(seed)).alias("key"), *more)
 
 
 def mix_documents(documents: DataFrame, *, seed: int = 0, **how) -> DataFrame:

@@ -54,4 +54,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f for f in (op1_rendezvous_sharding, op2_bayesian_jaccard_join, op3_layout_text, op4_kneser_ney, op5_compression_bands, op6_deletion_neighbourhood, op7_suffix_automaton, op8_cotraining, op9_sainte_lague_mix, op10_prefix_doubling)
 }
 
-ORACLES: dict[str, str] = {"op7_suffix_automaton": decontaminate.ORACLE}
+ORACLES: dict[str, str] = {
+    "op2_bayesian_jaccard_join": jaccard_join.ORACLE, "op6_deletion_neighbourhood": line_dedup.ORACLE,
+    "op7_suffix_automaton": decontaminate.ORACLE, "op10_prefix_doubling": repeats.ORACLE,
+}

@@ -333,3 +333,20 @@ def keep_first(documents: DataFrame, **how) -> DataFrame:
     name = name_not_in(documents.columns, "gone_id")
     gone = near_classes(documents, **how).filter("class_id <> doc_id").select(F.col("doc_id").alias(name)).distinct()
     return documents.join(gone, documents["doc_id"] == gone[name], "left_anti")
+
+
+#: The same classes and links in DuckDB: all pairs of distinct texts over their common 5-grams, classes by keyed recursion.
+ORACLE = r"""
+with recursive w as (select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') w from documents),
+s as (select doc_id, list_sort(list_distinct(list_transform(range(1, greatest(len(w) - 4, 1) + 1), lambda i: array_to_string(w[i:i + 4], ' ')))) s from w where len(w) > 0),
+k as (select doc_id, md5(array_to_string(s, chr(10))) node, s from s),
+nd as (select node, min(doc_id) first_id, count(doc_id) copies, any_value(s) s from k where doc_id is not null group by 1),
+t as (select node, len(s) n, unnest(s) g from nd),
+p as (select a.node u, b.node v, count(*) c, any_value(a.n) na, any_value(b.n) nb from t a join t b on a.g = b.g and a.node < b.node group by 1, 2 having 5 * count(*) >= 4 * (any_value(a.n) + any_value(b.n) - count(*))),
+lk as (select u, v from p union all select v, u from p),
+cc(node, comp) using key (node) as (select node, first_id from nd union select lk.v, min(cc.comp) from cc join lk on lk.u = cc.node join recurring.cc r on r.node = lk.v where cc.comp < r.comp group by lk.v),
+ln as (select u node, count(*) n_texts, sum(copies) n_docs from lk join nd on nd.node = lk.v group by 1),
+pn as (select nd.node, comp class_id, copies - 1 n_copies, copies - 1 + coalesce(n_docs, 0) n_links, coalesce(n_texts, 0) n_text_links from nd join cc on cc.node = nd.node left join ln on ln.node = nd.node)
+select d.doc_id, coalesce(pn.class_id, d.doc_id) class_id, cast(coalesce(len(k.s), 0) as bigint) n_shingles, cast(coalesce(n_copies, 0) as bigint) n_copies, cast(coalesce(n_links, 0) as bigint) n_links, cast(coalesce(n_text_links, 0) as bigint) n_text_links
+from (select *, row_number() over () r from w) d left join k on d.doc_id is not distinct from k.doc_id left join pn on pn.node = k.node and d.doc_id is not null
+"""

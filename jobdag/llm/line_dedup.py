@@ -187,3 +187,20 @@ def judge_documents(documents: DataFrame, **how) -> DataFrame:
         "doc_id", "n_lines", F.coalesce(F.size("gone_lines"), F.lit(0)).cast("long").alias("n_removed"), F.coalesce("gone_near", F.lit(0)).alias("n_near"),
         F.coalesce("gone_lines", none).alias("removed_lines"),
     )
+
+
+#: The query's result in DuckDB: candidates by equal halves, then the edit distance (doc_ids are single in the tables).
+ORACLE = r"""
+with l as (select doc_id, text, unnest(string_split(coalesce(text, ''), chr(10))) whole, unnest(range(len(string_split(coalesce(text, ''), chr(10))))) i from documents),
+t as (select doc_id, i, trim(whole, ' ' || chr(9) || chr(13) || chr(11) || chr(12)) x from l),
+e as (select doc_id, i, x, length(x) n, min((coalesce(doc_id, -9223372036854775808), i)) over (partition by x) first from t where length(x) >= 1),
+u as (select distinct x, n, first from e where n >= 16),
+h as (select x, n, first, substr(x, 1, n // 2) a, substr(x, 1, (n - 1) // 2) a1, substr(x, n // 2 + 1) b, substr(x, n - (n - 1 - (n - 1) // 2) + 1) b1 from u),
+c as (select p.x, q.x y from h p join h q on p.n = q.n and p.a = q.a and q.first < p.first union select p.x, q.x from h p join h q on p.n = q.n and p.b = q.b and q.first < p.first
+ union select p.x, q.x from h p join h q on p.n = q.n + 1 and p.a1 = q.a and q.first < p.first union select p.x, q.x from h p join h q on p.n = q.n + 1 and p.b1 = q.b and q.first < p.first
+ union select p.x, q.x from h p join h q on p.n + 1 = q.n and p.a = q.a1 and q.first < p.first union select p.x, q.x from h p join h q on p.n + 1 = q.n and p.b = q.b1 and q.first < p.first),
+near as (select distinct x from c where levenshtein(x, y) <= 1),
+g as (select doc_id, i, (coalesce(doc_id, -9223372036854775808), i) > first later from e left join near using (x) where (coalesce(doc_id, -9223372036854775808), i) > first or near.x is not null),
+r as (select doc_id, count(*) n, count(*) filter (not later) m, list(i order by i) s from g group by 1)
+select d.doc_id, cast(len(string_split(coalesce(text, ''), chr(10))) as bigint) n_lines, cast(coalesce(r.n, 0) as bigint) n_removed, cast(coalesce(r.m, 0) as bigint) n_near, coalesce(cast(r.s as int[]), []) removed_lines from documents d left join r on d.doc_id is not distinct from r.doc_id
+"""

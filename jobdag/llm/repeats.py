@@ -488,3 +488,22 @@ def judge_documents(documents: DataFrame) -> DataFrame:
     out = remove_repeats(documents)
     removed = F.aggregate("spans", F.lit(0).cast("long"), lambda s, x: s + (x[1] - x[0]))
     return out.select("doc_id", "n_bytes", removed.alias("n_removed"), F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
+
+
+#: The query's result in DuckDB: every 50-byte window of every text, as hexadecimal digits (doc_ids are single in the tables).
+ORACLE = r"""
+with d as (select doc_id, coalesce(doc_id, 9223372036854775807) o, lower(hex(encode(coalesce(text, '')))) x from documents),
+n as (select doc_id, o, x, length(x) // 2 n from d),
+q as (select o, n, unnest(range(0, n - 49, 256)) pos, x from n where n >= 50),
+p as (select o, pos, unnest(range(least(256, n - 49 - pos))) j, piece from (select o, n, pos, substr(x, 2 * pos + 1, 610) piece from q)),
+k as (select o, pos + j i, md5(substr(piece, 2 * j + 1, 100)) s from p),
+f as (select s, min(o) first from k group by 1),
+h as (select o, i from k join f using (s) where o > first),
+g as (select o, i, case when i - lag(i) over (partition by o order by i) <= 50 then 0 else 1 end b from h),
+r as (select o, i, sum(b) over (partition by o order by i) run from g),
+z as (select o, min(i) a, max(i) + 50 e from r group by o, run),
+y as (select o, a, e, coalesce(lag(e) over (partition by o order by a), 0) before from z),
+v as (select o, count(*) spans, sum(e - a) gone, max(e) last, list((before, a) order by a) gaps from y group by 1)
+select n.doc_id, n.n n_bytes, cast(coalesce(gone, 0) as bigint) n_removed, cast(coalesce(spans, 0) as bigint) n_spans,
+  sha256(unhex(case when v.o is null then x else array_to_string(list_transform(gaps, lambda q: substr(x, 2 * q[1] + 1, 2 * (q[2] - q[1]))), '') || substr(x, 2 * last + 1) end)) kept_sha256 from n left join v on n.o = v.o
+"""

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from jobdag.catalog import ORACLES, QUERIES
 from jobdag.lineage.edges import T_DAYS, attribute_downloads, derive_edges
-from jobdag.storage import cut
+from jobdag.storage import cut, exists, scratch
 from jobdag.traces import Trace, activity, load_trace, orders
 
 
@@ -17,7 +17,7 @@ def query(oracle: str | None = None):
     """Register a (study) -> DataFrame function, which gets the tables of one directory."""
 
     def add(f: Callable[[Study], DataFrame]):
-        QUERIES[f.__name__] = lambda spark, sf_dir: f(Study(spark, sf_dir))
+        QUERIES[f.__name__] = lambda spark, sf_dir: f(study(spark, sf_dir))
         if oracle:
             ORACLES[f.__name__] = oracle
         return f
@@ -25,11 +25,33 @@ def query(oracle: str | None = None):
     return add
 
 
+#: The last folder's study, with what the folder looked like; its written tables are shared by the queries of a session.
+_LAST: list[tuple[tuple, Study]] = []
+
+
+def _state(spark: SparkSession, sf_dir: str) -> tuple:
+    """What must be the same for written tables to be used again: session, input files, and the scratch folder itself."""
+    jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
+    path = jvm.org.apache.hadoop.fs.Path(sf_dir)
+    files = path.getFileSystem(conf).listStatus(path)
+    return spark.sparkContext.applicationId, id(spark), sf_dir, tuple(sorted((f.getPath().getName(), f.getLen(), f.getModificationTime()) for f in files))
+
+
+def study(spark: SparkSession, sf_dir: str) -> Study:
+    """The study of a folder: the one made before if nothing has changed and its tables are still there."""
+    now = _state(spark, sf_dir)
+    if not _LAST or _LAST[0][0] != now or not exists(spark, _LAST[0][1].mark):
+        _LAST[:] = [(now, Study(spark, sf_dir))]
+    return _LAST[0][1]
+
+
 class Study:
     """The tables of a directory and, made when first asked for, traces and edges."""
 
     def __init__(self, spark: SparkSession, sf_dir: str):
         self.spark, self.sf_dir = spark, sf_dir
+        self.mark = scratch(spark, "study")
+        spark.range(1).write.parquet(self.mark)
 
     def table(self, name: str) -> DataFrame:
         return self.spark.read.parquet(f"{self.sf_dir}/{name}.parquet")

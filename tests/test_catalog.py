@@ -37,3 +37,21 @@ def test_equals_its_twin(spark, name):
 def test_entry_and_names(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_a_study_is_made_once_and_again_after_cleaning(spark, tmp_path):
+    import shutil
+
+    from jobdag.catalog.base import study
+    from jobdag.storage import clean, exists
+
+    sf = str(tmp_path / "sf")
+    shutil.copytree("/root/testdata/sf0.001", sf)
+    one = study(spark, sf)
+    n = one.edges.count()
+    assert study(spark, sf) is one and one.edges is one.edges
+    assert clean(spark) > 0 and not exists(spark, one.mark)
+    two = study(spark, sf)
+    assert two is not one and two.edges.count() == n
+    shutil.copy("/root/testdata/sf0.01/events.parquet", f"{sf}/events.parquet")
+    assert study(spark, sf).edges.count() > n

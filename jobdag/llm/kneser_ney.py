@@ -1,26 +1,32 @@
 """Interpolated modified Kneser-Ney language model, counted in Spark, kept as sorted hash arrays, scored by mapping.
 
-Counting. Workers hash words to 48 bits, sum n-grams over chunks of text and send them as packed arrays, one row for
-each chunk and bucket of contexts. A bucket's task merges its arrays, writes the sorted file of its n-grams and of its
-contexts' figures to the shared folder and passes on, for the next lower order, each distinct n-gram once: lower
-orders count in how many contexts a word was seen. A context of very frequent words is spread over all buckets by
-its next word and its figures are summed afterwards, so no task gets all of its followers.
+Counting. Workers hash words, sum n-grams over chunks of text and send them as packed arrays, one row for each chunk and
+bucket of contexts: the distinct words of the row, and each n-gram as one number in that row's own numbering, sorted, as
+steps. A bucket's task merges its arrays, writes the sorted file of its contexts and of the words that follow each to the
+shared folder and passes on, for the next lower order, each distinct n-gram once: lower orders count in how many contexts
+a word was seen. A context of very frequent words is spread over all buckets by its next word and its figures are summed
+afterwards, so no task gets all of its followers.
+
+Files. Contexts are 48 bits of their hash after the bits that name the bucket, followers 32 bits of the word's hash inside
+their context, small counts two bits each. What a context's followers add up to is stored from nine followers on and
+summed when asked for below that.
 
 Scoring. Workers map the files into memory and look up sorted batches by binary search; pages stay in the page cache
-and are shared by all workers of a machine. Where the shared folder is no local path, a worker fetches the files it
-needs into unnamed local files that vanish with it.
+and are shared by all workers of a machine. Where the shared folder is no local path, a worker reads the files it needs
+into its memory, the last ``KEPT_BYTES`` of them.
 
 p(w | c) = max(n(c w) - D(n), 0) / n(c .) + g(c) p(w | shorter c), down to 1 / (V + 1) for every word, with the three
 discounts of each order from its counts of counts. Histories start with a mark before the first word; each text ends
-with an end token, which is predicted and counted like a word.
+with an end token, which is predicted and counted like a word. Words are told apart by 64 bits for N, V and the known
+tokens, and by 47 of these inside n-grams.
 
 Cases: null text is an empty one (its end token is scored); texts are taken whole, in batches bounded by bytes; an
-empty training set gives 1 / (V + 1) = 1 to every token; repeated rows count as often as they occur.
+empty training set gives 1 / (V + 1) = 1 to every token; repeated rows count as often as they occur; a carried column
+named like a result raises an error.
 """
 
 from __future__ import annotations
 
-import json
 import os
 import uuid
 from collections import Counter
@@ -39,8 +45,13 @@ from jobdag.llm.common import raw, shared_path, slices
 
 ORDER = 3
 CHUNK_TOKENS = 1_000_000
-BUCKET_BYTES = 8 << 20
-MAX_BUCKETS = 1 << 16
+BUCKET_BYTES = 16 << 20
+#: A task takes several buckets one after the other where there are more than ``MAX_PARTS``.
+MAX_BUCKETS, MAX_PARTS = 1 << 20, 1 << 16
+#: Of files that can't be mapped.
+KEPT_BYTES = 256 << 20
+#: Contexts with more followers have their figures stored.
+FEW = 8
 #: A word with more than 1 / HOT of all tokens is spread as a context.
 HOT = 256
 START, END = 1, 2
@@ -58,15 +69,25 @@ def pair(context: np.ndarray, word: np.ndarray) -> np.ndarray:
 
 
 class Words(dict):
-    """Word -> its 48-bit id, remembered for as many words as fit."""
+    """Word -> its 64-bit id, remembered for as many words as fit."""
 
     def __missing__(self, word: bytes) -> int:
         if len(self) > 400_000:
             self.clear()
-        out = self[word] = (xxhash.xxh64_intdigest(word) >> 16) | 4  # 1 and 2 are START and END
+        out = self[word] = word_id(word)
         return out
 
 
+def word_id(word: bytes) -> int:
+    out = xxhash.xxh64_intdigest(word)
+    return out if out > 4 else out + 4  # 1 and 2 are START and END
+
+
+def short(ids: np.ndarray) -> np.ndarray:
+    """The ids inside n-grams."""
+    return np.where(ids > 4, ids >> np.uint64(16) | np.uint64(4), ids)
+
+
 def encode(texts: list[bytes | None], ids: Words) -> tuple[np.ndarray, np.ndarray]:
     """All token ids, each text followed by END, and the number of tokens of each text."""
     flat: list[int] = []
@@ -79,17 +100,24 @@ def encode(texts: list[bytes | None], ids: Words) -> tuple[np.ndarray, np.ndarra
     return np.array(flat, dtype=np.uint64), lengths
 
 
-def histories(tokens: np.ndarray, lengths: np.ndarray, order: int) -> list[np.ndarray]:
-    """Context ids of 1, 2, ... order - 1 words before each token; START stands before a text."""
-    first = np.zeros(len(tokens), dtype=np.int64)
+def before(tokens: np.ndarray, lengths: np.ndarray, order: int, start) -> list[np.ndarray]:
+    """The token 1, 2, ... order - 1 places before each one; ``start`` where the text has none."""
     starts = np.concatenate(([0], np.cumsum(lengths)[:-1])).astype(np.int64)
-    at = np.arange(len(tokens)) - np.repeat(starts, lengths) if len(tokens) else first
+    at = np.arange(len(tokens)) - np.repeat(starts, lengths) if len(tokens) else np.zeros(0, dtype=np.int64)
     out: list[np.ndarray] = []
     for back in range(1, order):
-        word = np.full(len(tokens), START, dtype=np.uint64)
+        word = np.full(len(tokens), start, dtype=tokens.dtype)
         far = at >= back
         word[far] = tokens[np.flatnonzero(far) - back]
-        out.append(word if back == 1 else pair(out[-1], word) >> np.uint64(16))
+        out.append(word)
+    return out
+
+
+def contexts_of(words: list[np.ndarray]) -> list[np.ndarray]:
+    """Hashes of the contexts of 1, 2, ... words, from the words before in order of distance."""
+    out: list[np.ndarray] = []
+    for w in words:
+        out.append(mix(w * _M1) if not out else pair(out[-1], w))
     return out
 
 
@@ -103,49 +131,72 @@ def _from6(b: bytes, n: int) -> np.ndarray:
     return out.view("<u8").ravel().astype(np.uint64)
 
 
-def pack(columns: list[np.ndarray], counts: np.ndarray) -> bytes:
-    """Rows sorted by the first column: steps and runs of it, the further columns as places in their sorted ids, and counts."""
-    heads, runs = np.unique(columns[0], return_counts=True)
-    small = np.minimum(counts, 255).astype(np.uint8)
-    large = counts[counts >= 255].astype("<i8")
-    parts = [_bytes6(np.diff(heads, prepend=np.uint64(0))), runs.astype("<u4").tobytes()]
-    for c in columns[1:]:
-        ids, at = np.unique(c, return_inverse=True)
-        planes = at.astype("<u4").view(np.uint8).reshape(-1, 4).T
-        parts += [np.array([len(ids)], dtype="<i8").tobytes(), _bytes6(np.diff(ids, prepend=np.uint64(0))), np.ascontiguousarray(planes).tobytes()]
-    parts += [small.tobytes(), large.tobytes()]
-    return np.array([len(counts), len(heads), len(large)], dtype="<i8").tobytes() + zstandard.ZstdCompressor(level=1).compress(b"".join(parts))
-
-
-def unpack(blob: bytes, n_columns: int) -> tuple[list[np.ndarray], np.ndarray]:
-    n, m, k = np.frombuffer(blob[:24], dtype="<i8").tolist()
-    body = zstandard.ZstdDecompressor().decompress(blob[24:])
-    heads = np.cumsum(_from6(body[: 6 * m], m), dtype=np.uint64)
-    runs = np.frombuffer(body[6 * m : 10 * m], dtype="<u4")
-    at = 10 * m
-    columns = [np.repeat(heads, runs)]
-    for _ in range(n_columns - 1):
-        (many,) = np.frombuffer(body[at : at + 8], dtype="<i8").tolist()
-        at += 8
-        ids = np.cumsum(_from6(body[at : at + 6 * many], many), dtype=np.uint64)
-        at += 6 * many
-        planes = np.frombuffer(body[at : at + 4 * n], dtype=np.uint8).reshape(4, n).T
-        columns.append(ids[np.ascontiguousarray(planes).view("<u4").ravel()])
-        at += 4 * n
+def _planes(x: np.ndarray, n: int) -> bytes:
+    return np.ascontiguousarray(x.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :n].T).tobytes()
+
+
+def _unplanes(b: bytes, rows: int, n: int) -> np.ndarray:
+    out = np.zeros((rows, 8), dtype=np.uint8)
+    out[:, :n] = np.frombuffer(b, dtype=np.uint8).reshape(n, rows).T
+    return out.view("<u8").ravel().astype(np.uint64)
+
+
+def pack(places: list[np.ndarray], words: np.ndarray, counts: np.ndarray, wide: bool = False) -> bytes:
+    """Rows whose columns are places in the sorted ``words``: the words that occur, steps between the rows as sorted
+    numbers, counts. ``wide``: words are 64-bit ids, else 48-bit ones."""
+    used = np.zeros(len(words), dtype=bool)
+    for p in places:
+        used[p] = True
+    local = np.flatnonzero(used)
+    v, m = len(local), len(places)
+    number = np.cumsum(used) - 1
+    if fits := v**m < 1 << 63:
+        code = number[places[0]].astype(np.uint64)
+        for p in places[1:]:
+            code = code * np.uint64(v) + number[p].astype(np.uint64)
+        order = np.argsort(code)
+        step = np.diff(code[order], prepend=np.uint64(0))
+        n_bytes = max(1, (int(step.max()).bit_length() + 7) // 8) if len(step) else 1
+        body = [_planes(step, n_bytes)]
+    else:
+        order, n_bytes = np.arange(len(counts)), 0
+        body = [_planes(number[p], 4) for p in places]
+    counts = counts[order]
+    held = _planes(words[local], 8) if wide else _bytes6(np.diff(words[local], prepend=np.uint64(0)))
+    parts = [held, *body, np.minimum(counts, 255).astype(np.uint8).tobytes(), counts[counts >= 255].astype("<i8").tobytes()]
+    return np.array([len(counts), v, int((counts >= 255).sum()), n_bytes if fits else 0], dtype="<i8").tobytes() + zstandard.ZstdCompressor(level=1).compress(b"".join(parts))
+
+
+def unpack(blob: bytes, m: int, wide: bool = False) -> tuple[list[np.ndarray], np.ndarray]:
+    n, v, k, n_bytes = np.frombuffer(blob[:32], dtype="<i8").tolist()
+    body = zstandard.ZstdDecompressor().decompress(blob[32:])
+    size = 8 if wide else 6
+    words = _unplanes(body[: 8 * v], v, 8) if wide else np.cumsum(_from6(body[: 6 * v], v), dtype=np.uint64)
+    at = size * v
+    if n_bytes:
+        code = np.cumsum(_unplanes(body[at : at + n_bytes * n], n, n_bytes), dtype=np.uint64)
+        at += n_bytes * n
+        columns = []
+        for _ in range(m):
+            columns.append(words[(code % np.uint64(v)).astype(np.int64)])
+            code //= np.uint64(v)
+        columns.reverse()
+    else:
+        columns = [words[_unplanes(body[at + 4 * n * i : at + 4 * n * (i + 1)], n, 4).astype(np.int64)] for i in range(m)]
+        at += 4 * n * m
     counts = np.frombuffer(body[at : at + n], dtype=np.uint8).astype(np.int64)
     counts[counts == 255] = np.frombuffer(body[at + n : at + n + 8 * k], dtype="<i8")
     return columns, counts
 
 
-def summed(columns: list[np.ndarray], counts: np.ndarray) -> tuple[list[np.ndarray], np.ndarray]:
-    """Equal rows added up, in order of the first column."""
+def summed(keys: np.ndarray, columns: list[np.ndarray], counts: np.ndarray) -> tuple[list[np.ndarray], np.ndarray]:
+    """Rows of equal keys added up."""
     if not len(counts):
         return columns, counts
-    order = np.lexsort(columns[::-1]) if len(columns) < 3 else np.lexsort((columns[-1], columns[0]))
-    columns = [c[order] for c in columns]
-    new = np.concatenate(([True], (columns[0][1:] != columns[0][:-1]) | (columns[-1][1:] != columns[-1][:-1])))
-    at = np.flatnonzero(new)
-    return [c[at] for c in columns], np.add.reduceat(counts[order], at)
+    order = np.argsort(keys)
+    keys = keys[order]
+    at = np.flatnonzero(np.concatenate(([True], keys[1:] != keys[:-1])))
+    return [c[order[at]] for c in columns], np.add.reduceat(counts[order], at)
 
 
 # Files ---------------------------------------------------------------------------------------------------------------
@@ -192,61 +243,161 @@ def mapped(path: str) -> np.ndarray:
     return np.frombuffer(fetched(path), dtype=np.uint8)
 
 
+class Small:
+    """Whole numbers, two bits each: 1 to 3 as they are, 0 for those in the list of the others."""
+
+    @staticmethod
+    def parts(x: np.ndarray) -> tuple[list[bytes], int]:
+        code = np.where((x >= 1) & (x <= 3), x, 0).astype(np.uint8)
+        code = np.concatenate([code, np.zeros(-len(code) % 4, dtype=np.uint8)]).reshape(-1, 4)
+        over = np.flatnonzero((x < 1) | (x > 3))
+        return [(code[:, 0] | code[:, 1] << 2 | code[:, 2] << 4 | code[:, 3] << 6).tobytes(), over.astype("<u4").tobytes(), x[over].astype("<i8").tobytes()], len(over)
+
+    def __init__(self, data: np.ndarray, n: int, k: int):
+        self.code, self.at = data[: -(-n // 4)], data[-(-n // 4) : -(-n // 4) + 4 * k].view("<u4")
+        self.size = -(-n // 4) + 12 * k
+        self.over = data[-(-n // 4) + 4 * k : self.size].view("<i8")
+
+    def __getitem__(self, i: np.ndarray) -> np.ndarray:
+        out = (self.code[i >> 2] >> (2 * (i & 3)).astype(np.uint8) & 3).astype(np.int64)
+        rest = np.flatnonzero(out == 0)
+        out[rest] = self.over[np.searchsorted(self.at, i[rest])]
+        return out
+
+
+class Counts:
+    """The file of one bucket of words: sorted 64-bit keys, and counts."""
+
+    def __init__(self, data: np.ndarray):
+        n, k = data[:16].view("<i8").tolist()
+        self.keys = data[16 : 16 + 8 * n].view("<u8")
+        self.n = Small(data[16 + 8 * n :], n, k)
+
+    @staticmethod
+    def bytes(keys: np.ndarray, counts: np.ndarray) -> bytes:
+        order = np.argsort(keys)
+        parts, k = Small.parts(counts[order])
+        return np.array([len(keys), k], dtype="<i8").tobytes() + b"".join([keys[order].astype("<u8").tobytes(), *parts])
+
+    def __getitem__(self, keys: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(keys), dtype=np.int64)
+        if len(self.keys):
+            at = np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)
+            there = np.flatnonzero(self.keys[at] == keys)
+            out[there] = self.n[at[there]]
+        return out
+
+
 class Table:
-    """One bucket's file: sorted keys with counts, then sorted contexts with (total, n1, n2, n3+)."""
+    """The file of one bucket of contexts: sorted contexts, how many followers each has, and these with their counts."""
+
+    STEP = 8
 
     def __init__(self, data: np.ndarray):
-        n, k, m, q = data[:32].view("<i8").tolist()
-        at = 32
-        self.keys = data[at : at + 8 * n].view("<u8")
-        at += 8 * n
-        self.over_at = data[at : at + 8 * k].view("<i8")
-        self.over = data[at + 8 * k : at + 16 * k].view("<i8")
-        at += 16 * k
-        self.contexts = data[at : at + 8 * m].view("<u8")
-        at += 8 * m
-        self.wide_at = data[at : at + 8 * q].view("<i8")
-        self.wide = data[at + 8 * q : at + 24 * q].view("<u4").reshape(q, 4)
-        at += 24 * q
-        self.stats = data[at : at + 4 * m].reshape(m, 4)
-        at += 4 * m
-        self.small = data[at : at + n]
+        n, m, k, r, q = data[:40].view("<i8").tolist()
+        at = 40
+
+        def take(size: int, kind: str) -> np.ndarray:
+            nonlocal at
+            out = data[at : at + size * np.dtype(kind).itemsize].view(kind)
+            at += size * np.dtype(kind).itemsize
+            return out
+
+        self.high, self.low = take(m, "<u4"), take(m, "<u2")
+        self.words = take(n, "<u4")
+        self.starts = take(-(-m // self.STEP), "<u4")
+        self.wide_at, self.wide = take(q, "<u4"), take(4 * q, "<i8").reshape(q, 4)
+        self.runs = Small(data[at:], m, r)
+        self.counts = Small(data[at + self.runs.size :], n, k)
 
     @staticmethod
-    def bytes(keys: np.ndarray, counts: np.ndarray, contexts: np.ndarray, stats: np.ndarray) -> bytes:
-        over, wide = np.flatnonzero(counts >= 255), np.flatnonzero(stats[:, 0] >= 255)
-        parts = (
-            keys.astype("<u8"), over.astype("<i8"), counts[over].astype("<i8"), contexts.astype("<u8"), wide.astype("<i8"),
-            np.minimum(stats[wide], 2**32 - 1).astype("<u4"), np.minimum(stats, 255).astype(np.uint8), np.minimum(counts, 255).astype(np.uint8),
-        )
-        return np.array([len(keys), len(over), len(contexts), len(wide)], dtype="<i8").tobytes() + b"".join(p.tobytes() for p in parts)
+    def key(contexts: np.ndarray, bits: int) -> np.ndarray:
+        """48 bits after those that name the bucket."""
+        return contexts << np.uint64(bits) >> np.uint64(16)
 
     @staticmethod
-    def _find(held: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        if not len(held):
-            return np.zeros(len(wanted), dtype=np.int64), np.zeros(len(wanted), dtype=bool)
-        at = np.minimum(np.searchsorted(held, wanted), len(held) - 1)
-        return at, held[at] == wanted
-
-    def counts(self, keys: np.ndarray) -> np.ndarray:
-        at, there = self._find(self.keys, keys)
-        out = np.zeros(len(keys), dtype=np.int64)
-        if there.any():
-            out[there] = self.small[at[there]]
-            large = out == 255
-            out[large] = self.over[np.searchsorted(self.over_at, at[large])]
+    def word(words: np.ndarray) -> np.ndarray:
+        return (mix(words + _M3) >> np.uint64(32)).astype(np.uint32)
+
+    @classmethod
+    def bytes(cls, keys: np.ndarray, words: np.ndarray, counts: np.ndarray) -> bytes:
+        heads, group = np.unique(keys, return_inverse=True)
+        order = np.argsort(group.astype(np.uint64) << np.uint64(32) | words.astype(np.uint64))
+        group, words, counts = group[order], words[order], counts[order]
+        runs = np.bincount(group, minlength=len(heads)).astype(np.int64)
+        starts = np.concatenate(([0], np.cumsum(runs)))[:-1]
+        wide = np.flatnonzero(runs > FEW)
+        stats = _stats(group, counts, len(heads))[wide]
+        (run_parts, r), (count_parts, k) = Small.parts(runs), Small.parts(counts)
+        parts = [(heads >> np.uint64(16)).astype("<u4"), (heads & np.uint64(0xFFFF)).astype("<u2"), words.astype("<u4"), starts[:: cls.STEP].astype("<u4"), wide.astype("<u4"), stats.astype("<i8")]
+        return np.array([len(words), len(heads), k, r, len(wide)], dtype="<i8").tobytes() + b"".join([*(p.tobytes() for p in parts), *run_parts, *count_parts])
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        """The places of contexts, -1 for those not there."""
+        out = np.full(len(keys), -1, dtype=np.int64)
+        if not len(self.high):
+            return out
+        high, low = (keys >> np.uint64(16)).astype(np.uint32), (keys & np.uint64(0xFFFF)).astype(np.uint16)
+        at = np.searchsorted(self.high, high)
+        open_ = np.arange(len(keys))
+        while len(open_):  # contexts that share the high bits stand side by side
+            open_ = open_[at[open_] < len(self.high)]
+            open_ = open_[self.high[at[open_]] == high[open_]]
+            hit = self.low[at[open_]] == low[open_]
+            out[open_[hit]] = at[open_[hit]]
+            open_ = open_[~hit]
+            at[open_] += 1
+        return out
+
+    def spans(self, places: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Where the contexts' followers begin and end."""
+        first = places // self.STEP * self.STEP
+        begin = self.starts[places // self.STEP].astype(np.int64)
+        for k in range(self.STEP - 1):
+            more = np.flatnonzero(first + k < places)
+            begin[more] += self.runs[first[more] + k]
+        return begin, begin + self.runs[places]
+
+    def figures(self, places: np.ndarray) -> np.ndarray:
+        """(total, n1, n2, n3+) of the contexts' followers."""
+        begin, end = self.spans(places)
+        out = np.zeros((len(places), 4))
+        wide = end - begin > FEW
+        out[wide] = self.wide[np.searchsorted(self.wide_at, places[wide])]
+        for k in range(FEW):
+            rows = np.flatnonzero(~wide & (begin + k < end))
+            n = self.counts[begin[rows] + k]
+            out[rows, 0] += n
+            out[rows, np.minimum(n, 3)] += 1
         return out
 
-    def figures(self, contexts: np.ndarray) -> np.ndarray:
-        at, there = self._find(self.contexts, contexts)
-        out = np.zeros((len(contexts), 4), dtype=np.float64)
-        if there.any():
-            out[there] = self.stats[at[there]]
-            large = out[:, 0] == 255
-            out[large] = self.wide[np.searchsorted(self.wide_at, at[large])]
+    def follow(self, places: np.ndarray, words: np.ndarray) -> np.ndarray:
+        """How often each context is followed by the word beside it."""
+        out = np.zeros(len(places), dtype=np.int64)
+        low, end = self.spans(places)
+        high = end.copy()
+        open_ = np.flatnonzero(low < high)
+        while len(open_):
+            mid = (low[open_] + high[open_]) >> 1
+            less = self.words[mid] < words[open_]
+            low[open_[less]] = mid[less] + 1
+            high[open_[~less]] = mid[~less]
+            open_ = open_[low[open_] < high[open_]]
+        there = np.flatnonzero(low < end)
+        there = there[self.words[low[there]] == words[there]]
+        out[there] = self.counts[low[there]]
         return out
 
 
+def _stats(group: np.ndarray, counts: np.ndarray, n: int) -> np.ndarray:
+    """(total, n1, n2, n3+) of each group."""
+    out = np.zeros((n, 4), dtype=np.int64)
+    np.add.at(out[:, 0], group, counts)
+    for k, kind in ((1, counts == 1), (2, counts == 2), (3, counts >= 3)):
+        out[:, k] = np.bincount(group[kind], minlength=n)
+    return out
+
+
 # Counting ------------------------------------------------------------------------------------------------------------
 
 
@@ -264,30 +415,36 @@ def _count_words(batches: Iterator[pa.RecordBatch], bits: int) -> Iterator[pa.Re
 
 def _words_out(held: Counter[bytes], bits: int) -> Iterator[pa.RecordBatch]:
     if held:
-        ids = np.fromiter(((xxhash.xxh64_intdigest(w) >> 16) | 4 if w != b" " else END for w in held), dtype=np.uint64, count=len(held))
-        (ids,), counts = summed([ids], np.fromiter(held.values(), dtype=np.int64, count=len(held)))
-        yield from _rows(0, _bucket(ids, bits), [ids], counts)
+        ids = np.fromiter((word_id(w) if w != b" " else END for w in held), dtype=np.uint64, count=len(held))
+        (ids,), counts = summed(ids, [ids], np.fromiter(held.values(), dtype=np.int64, count=len(held)))
+        yield from _rows(0, _bucket(mix(ids * _M1), bits), [np.arange(len(ids))], ids, counts)
 
 
-def _bucket(x: np.ndarray, bits: int) -> np.ndarray:
-    return (mix(x * _M1) >> np.uint64(64 - bits)).astype(np.int64) if bits else np.zeros(len(x), dtype=np.int64)
+def _bucket(hashes: np.ndarray, bits: int) -> np.ndarray:
+    return (hashes >> np.uint64(64 - bits)).astype(np.int64) if bits else np.zeros(len(hashes), dtype=np.int64)
 
 
-def _rows(level: int, buckets: np.ndarray, columns: list[np.ndarray], counts: np.ndarray) -> Iterator[pa.RecordBatch]:
-    """One row for each bucket; rows are in order of the first column and stay so inside a bucket."""
-    order = np.argsort(buckets, kind="stable")
-    found, starts = np.unique(buckets[order], return_index=True)
-    ends = np.append(starts[1:], len(order))
-    blobs = [pack([c[order[a:b]] for c in columns], counts[order[a:b]]) for a, b in zip(starts.tolist(), ends.tolist(), strict=True)]
-    n = len(found)
-    yield _batch([level] * n, found.tolist(), ["grams"] * n, blobs)
+def _split(buckets: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+    if len(buckets):
+        order = np.argsort(buckets, kind="stable")
+        found, starts = np.unique(buckets[order], return_index=True)
+        yield from zip(found.tolist(), np.split(order, starts[1:]), strict=True)
 
 
-def _batch(level, bucket, kind, blob) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(level, pa.int32()), pa.array(bucket, pa.int64()), pa.array(kind, pa.string()), pa.array(blob, pa.binary())], names=["level", "bucket", "kind", "blob"])
+def _rows(level: int, buckets: np.ndarray, places: list[np.ndarray], words: np.ndarray, counts: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """One row for each bucket."""
+    for b, rows in _split(buckets):
+        yield _batch([level], [b], ["grams"], [pack([p[rows] for p in places], words, counts[rows], level == 0)])
 
 
-SENT = "level int, bucket long, kind string, blob binary"
+def _batch(level, bucket, kind, blob=None, told=None) -> pa.RecordBatch:
+    n = len(level)
+    return pa.RecordBatch.from_arrays(
+        [pa.array(level, pa.int32()), pa.array(bucket, pa.int64()), pa.array(kind, pa.string()), pa.array(blob or [None] * n, pa.binary()), pa.array(told or [None] * n, pa.list_(pa.int64()))], names=["level", "bucket", "kind", "blob", "told"]
+    )
+
+
+SENT = "level int, bucket long, kind string, blob binary, told array<long>"
 
 
 def _count_grams(batches: Iterator[pa.RecordBatch], order: int, bits: int, hot: np.ndarray) -> Iterator[pa.RecordBatch]:
@@ -295,9 +452,13 @@ def _count_grams(batches: Iterator[pa.RecordBatch], order: int, bits: int, hot:
 
     def out() -> Iterator[pa.RecordBatch]:
         tokens, lengths = encode(texts, ids)
-        before = histories(tokens, lengths, order)
-        columns, counts = summed([*before[::-1], tokens], np.ones(len(tokens), dtype=np.int64))
-        yield from _rows(order, _of_context(columns, bits, hot), columns, counts)
+        words, at = np.unique(np.concatenate([short(tokens), np.array([START], dtype=np.uint64)]), return_inverse=True)
+        back = before(at[:-1], lengths, order, at[-1])
+        contexts = contexts_of([words[p] for p in back])
+        places = [*back[::-1], at[:-1]]
+        keys = pair(contexts[-1], words[places[-1]]) if contexts else words[places[-1]]
+        (*places, context), counts = summed(keys, [*places, contexts[-1] if contexts else keys], np.ones(len(tokens), dtype=np.int64))
+        yield from _rows(order, _home(context, places, words, bits, hot), places, words, counts)
 
     for part in slices(batches):
         for t in raw(part, "text"):
@@ -310,80 +471,74 @@ def _count_grams(batches: Iterator[pa.RecordBatch], order: int, bits: int, hot:
         yield from out()
 
 
-def _of_context(columns: list[np.ndarray], bits: int, hot: np.ndarray) -> np.ndarray:
-    if len(columns) == 1:
-        return _bucket(columns[0], bits)
-    out = _bucket(columns[0], bits)
-    if len(columns) == 2 and len(hot):
-        spread = np.isin(columns[0], hot)
-        if bits and spread.any():
-            out[spread] = (pair(columns[0][spread], columns[1][spread]) >> np.uint64(64 - bits)).astype(np.int64)
+def _home(contexts: np.ndarray, places: list[np.ndarray], words: np.ndarray, bits: int, hot: np.ndarray) -> np.ndarray:
+    """The bucket of each n-gram: its context's; a hot single-word context is spread by the word that follows. Without a
+    context, the word's own."""
+    if len(places) == 1:
+        return _bucket(mix(words[places[0]] * _M1), bits)
+    out = _bucket(contexts, bits)
+    if len(places) == 2 and len(hot) and bits:
+        spread = np.isin(words[places[0]], hot)
+        out[spread] = _bucket(pair(contexts[spread], words[places[1][spread]]), bits)
     return out
 
 
-def _by_bucket(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[tuple[int, str, bytes]]]]:
+def _by_bucket(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[tuple[int, str, bytes, list]]]]:
     """Rows sorted by bucket, a bucket at a time."""
     now, rows = None, []
     for batch in batches:
-        for level, bucket, kind, blob in zip(*(batch.column(c).to_pylist() for c in ("level", "bucket", "kind", "blob")), strict=True):
+        for level, bucket, kind, blob, told in zip(*(batch.column(c).to_pylist() for c in ("level", "bucket", "kind", "blob", "told")), strict=True):
             if bucket != now:
                 if rows:
                     yield now, rows
                 now, rows = bucket, []
-            rows.append((level, kind, blob))
+            rows.append((level, kind, blob, told))
     if rows:
         yield now, rows
 
 
-def _stats(contexts: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    heads, at = np.unique(contexts, return_index=True)
-    kinds = [counts, counts == 1, counts == 2, counts >= 3]
-    return heads, np.stack([np.add.reduceat(k.astype(np.int64), at) for k in kinds], axis=1) if len(heads) else np.zeros((0, 4), dtype=np.int64)
-
-
 def _merge(batches: Iterator[pa.RecordBatch], level: int, path: str, bits: int, hot: np.ndarray) -> Iterator[pa.RecordBatch]:
     """Write each bucket's file of this order; out come its figures and what the next lower order counts."""
     for bucket, rows in _by_bucket(batches):
-        for lv, kind, blob in rows:
-            if kind == "figures":  # of a higher order
-                yield _batch([lv], [bucket], [kind], [blob])
         heat: dict[int, np.ndarray] = {}
-        for _, kind, blob in rows:
-            if kind == "hot":
-                for line in np.frombuffer(blob, dtype="<i8").reshape(-1, 5):
-                    heat[int(line[0])] = heat.get(int(line[0]), 0) + line[1:]
-        if heat:
-            told = {"hot": [[c, *v.tolist()] for c, v in heat.items()]}
-            yield _batch([level + 1], [bucket], ["figures"], [json.dumps(told).encode()])
-        own = [unpack(blob, max(1, level)) for _, kind, blob in rows if kind == "grams"]
+        for lv, kind, _, told in rows:
+            if kind in ("figures", "heat"):  # of a higher order
+                yield _batch([lv], [bucket], [kind], told=[told])
+            elif kind == "hot":
+                heat[told[0]] = heat.get(told[0], 0) + np.array(told[1:], dtype=np.int64)
+        for c, v in heat.items():
+            yield _batch([level + 1], [bucket], ["heat"], told=[[c, *v.tolist()]])
+        m = max(1, level)
+        own = [unpack(blob, m, level == 0) for _, kind, blob, _ in rows if kind == "grams"]
         if not own:
             continue
-        columns = [np.concatenate([c[i] for c, _ in own]) for i in range(max(1, level))]
+        columns = [np.concatenate([c[i] for c, _ in own]) for i in range(m)]
         counts = np.concatenate([n for _, n in own])
         del own
-        columns, counts = summed(columns, counts)
         if level < 2:
-            put(f"{path}/{level}/{bucket}", Table.bytes(columns[0], counts, columns[0][:0], np.zeros((0, 4))))
+            (words,), counts = summed(columns[0], columns, counts)
+            put(f"{path}/{level}/{bucket}", Counts.bytes(words, counts))
         else:
-            contexts, stats = _stats(columns[0], counts)
+            context = contexts_of(columns[-2::-1])[-1]
+            (*columns, context), counts = summed(pair(context, columns[-1]), [*columns, context], counts)
             if level == 2 and len(hot):
-                warm = np.isin(contexts, hot)
-                if warm.any():
-                    lines = np.column_stack([contexts[warm].astype(np.int64), stats[warm]]).astype("<i8")
-                    goes = _bucket(contexts[warm], bits).tolist()
-                    yield _batch([level] * len(goes), goes, ["hot"] * len(goes), [x.tobytes() for x in lines])
-                contexts, stats = contexts[~warm], stats[~warm]
-            keys = pair(columns[0], columns[-1])
-            order = np.argsort(keys)
-            put(f"{path}/{level}/{bucket}", Table.bytes(keys[order], counts[order], contexts, stats))
-            lower, seen = summed(columns[1:], np.ones(len(counts), dtype=np.int64))
-            yield from _rows(level - 1, _of_context(lower, bits, hot), lower, seen)
-        told = {"n": [len(counts), int(counts.sum()), *[int((counts == k).sum()) for k in (1, 2, 3, 4)], int((counts >= 3).sum())]}
+                warm = np.isin(columns[0], hot)
+                heads, group = np.unique(columns[0][warm], return_inverse=True)
+                for c, stats in zip(heads.tolist(), _stats(group, counts[warm], len(heads)).tolist(), strict=True):
+                    yield _batch([level], _bucket(mix(np.array([c], dtype=np.uint64) * _M1), bits).tolist(), ["hot"], told=[[c, *stats]])
+            put(f"{path}/{level}/{bucket}", Table.bytes(Table.key(context, bits), Table.word(columns[-1]), counts))
+            del context
+            rest = columns[1:]
+            lower = contexts_of(rest[-2::-1])[-1] if level > 2 else rest[0]
+            (*rest, lower), seen = summed(pair(lower, rest[-1]) if level > 2 else lower, [*rest, lower], np.ones(len(counts), dtype=np.int64))
+            words, flat = np.unique(np.concatenate(rest), return_inverse=True)
+            places = np.split(flat, len(rest))
+            yield from _rows(level - 1, _home(lower, places, words, bits, hot), places, words, seen)
+        yield _batch([level], [bucket], ["figures"], told=[[len(counts), int(counts.sum()), *[int((counts == k).sum()) for k in (1, 2, 3, 4)], int((counts >= 3).sum())]])
         if level == 0:
-            many = counts * HOT > counts.sum()
-            told["frequent"] = [[int(w), int(c)] for w, c in zip(columns[0][many], counts[many], strict=True)]
-            told["end"] = int(counts[columns[0] == END].sum())
-        yield _batch([level], [bucket], ["figures"], [json.dumps(told).encode()])
+            for w, c in zip(words[many := counts * HOT > counts.sum()].tolist(), counts[many].tolist(), strict=True):
+                yield _batch([level], [c], ["frequent"], told=[[w - (1 << 64) if w >> 63 else w]])
+            yield _batch([level], [int(counts[words == END].sum())], ["ends"])
 
 
 def discounts(n: list[int]) -> tuple[float, float, float]:
@@ -406,16 +561,30 @@ class Model:
     discount: dict[int, tuple[float, float, float]] = field(default_factory=dict)
     lowest: list[int] = field(default_factory=list)
     hot: dict[int, list[int]] = field(default_factory=dict)
-    filled: dict[int, set[int]] = field(default_factory=dict)
+    #: Which buckets of each order have a file, a bit each.
+    filled: dict[int, np.ndarray] = field(default_factory=dict)
 
 
-def _figures(rows: list) -> Iterator[tuple[int, int, dict]]:
-    for r in rows:
-        yield r[0], r[1], json.loads(bytes(r[2]))
+def _sorted_by_bucket(df: DataFrame, buckets: int) -> DataFrame:
+    return df.repartition(min(buckets, MAX_PARTS), "bucket").sortWithinPartitions("bucket")
 
 
-def _sorted_by_bucket(df: DataFrame, buckets: int) -> DataFrame:
-    return df.repartition(min(buckets, 4096), "bucket").sortWithinPartitions("bucket")
+def _bits_of(buckets: list[int], bits: int) -> np.ndarray:
+    out = np.zeros(1 << bits, dtype=bool)
+    out[buckets] = True
+    return np.packbits(out)
+
+
+def _totals(told: DataFrame) -> dict[int, list[int]]:
+    """Of each order, its buckets' figures added up."""
+    sums = [F.sum(F.col("told")[i]) for i in range(7)]
+    return {r[0]: [int(x) for x in r[1:]] for r in told.filter("kind = 'figures'").groupBy("level").agg(*sums).collect()}
+
+
+def _filled(told: DataFrame, bits: int) -> dict[int, np.ndarray]:
+    rows = told.filter("kind = 'figures'").select("level", "bucket").toArrow()
+    levels, buckets = rows.column("level").to_numpy(), rows.column("bucket").to_numpy()
+    return {int(lv): _bits_of(buckets[levels == lv], bits) for lv in np.unique(levels)}
 
 
 def train(documents: DataFrame, *, order: int = ORDER, path: str | None = None) -> Model:
@@ -426,32 +595,32 @@ def train(documents: DataFrame, *, order: int = ORDER, path: str | None = None)
     bits = max(0, min(MAX_BUCKETS, -(-volume // BUCKET_BYTES)) - 1).bit_length()
     model = Model(path or shared_path(spark, "kneser-ney"), order, bits)
     none = np.zeros(0, dtype=np.uint64)
-    where = model.path
+    where, small = model.path, "level int, bucket long, kind string, told array<long>"
+
+    def told(merged: DataFrame) -> DataFrame:
+        """What the merges say besides n-grams, written: a few numbers a bucket."""
+        at = shared_path(spark, "kneser-ney-told")
+        merged.filter("kind <> 'grams'").select("level", "bucket", "kind", "told").write.parquet(at)
+        return spark.read.schema(small).parquet(at)
 
     # Words come first: they tell how large the vocabulary is and which contexts must be spread.
-    words = _sorted_by_bucket(texts.mapInArrow(lambda it: _count_words(it, bits), SENT), 1 << bits)
-    frequent: dict[int, int] = {}
-    for _, bucket, told in _figures(words.mapInArrow(lambda it: _merge(it, 0, where, bits, none), SENT).filter("kind = 'figures'").select("level", "bucket", "blob").collect()):
-        model.filled.setdefault(0, set()).add(bucket)
-        model.n_types += told["n"][0]
-        model.n_tokens += told["n"][1]
-        frequent |= dict(told["frequent"])
-        if told["end"]:
-            frequent[START] = told["end"]
-    hot = np.array(sorted(w for w, c in frequent.items() if c * HOT > model.n_tokens), dtype=np.uint64)
+    words = told(_sorted_by_bucket(texts.mapInArrow(lambda it: _count_words(it, bits), SENT), 1 << bits).mapInArrow(lambda it: _merge(it, 0, where, bits, none), SENT))
+    model.n_types, model.n_tokens = _totals(words).get(0, [0, 0])[:2]
+    model.filled |= _filled(words, bits)
+    # At most HOT words, and START, which stands before every text.
+    often = words.filter(F.col("kind").isin("frequent", "ends")).groupBy("kind", "told").agg(F.sum("bucket").alias("n")).filter(F.col("n") * HOT > model.n_tokens).collect()
+    ids = np.array([r["told"][0] % (1 << 64) if r["kind"] == "frequent" else START for r in often], dtype=np.uint64)
+    hot = np.unique(short(ids))
 
     sent = texts.mapInArrow(lambda it: _count_grams(it, order, bits, hot), SENT)
     for level in range(order, 0, -1):
         sent = _sorted_by_bucket(sent, 1 << bits).mapInArrow(lambda it, lv=level: _merge(it, lv, where, bits, hot), SENT)
-    totals = {k: [0] * 7 for k in range(1, order + 1)}
-    for level, bucket, told in _figures(sent.filter("kind = 'figures'").select("level", "bucket", "blob").collect()):
-        if "hot" in told:
-            model.hot |= {c: v for c, *v in told["hot"]}
-        else:
-            model.filled.setdefault(level, set()).add(bucket)
-            totals[level] = [a + b for a, b in zip(totals[level], told["n"], strict=True)]
-    model.discount = {k: discounts(v[2:6]) for k, v in totals.items()}
-    model.lowest = totals[1]
+    grams = told(sent)
+    totals = _totals(grams)
+    model.filled |= _filled(grams, bits)
+    model.hot = {r["told"][0]: list(r["told"][1:]) for r in grams.filter("kind = 'heat'").select("told").collect()}
+    model.discount = {k: discounts(totals.get(k, [0] * 7)[2:6]) for k in range(1, order + 1)}
+    model.lowest = totals.get(1, [0] * 7)
     return model
 
 
@@ -460,62 +629,93 @@ def train(documents: DataFrame, *, order: int = ORDER, path: str | None = None)
 
 class Scorer:
     def __init__(self, model: Model):
-        self.model, self.tables, self.ids = model, {}, Words()
-        self.hot = np.array(sorted(model.hot), dtype=np.uint64)
-        self.hot_stats = np.array([model.hot[c] for c in sorted(model.hot)], dtype=np.float64).reshape(-1, 4)
+        self.model, self.ids = model, Words()
+        self.tables: dict[tuple[int, int], Table | Counts] = {}
+        self.kept, self.mapped = 0, _local(model.path) is not None
+        hot = np.array(sorted(model.hot), dtype=np.uint64)
+        hashes = mix(hot * _M1)
+        order = np.argsort(hashes)
+        self.hot, self.hot_words = hashes[order], hot
+        self.hot_stats = np.array([model.hot[c] for c in hot[order].tolist()], dtype=np.float64).reshape(-1, 4)
+
+    def table(self, level: int, bucket: int) -> Table | Counts:
+        if (out := self.tables.get((level, bucket))) is None:
+            data = mapped(f"{self.model.path}/{level}/{bucket}")
+            if not self.mapped:
+                self.kept += len(data)
+                if self.kept > KEPT_BYTES:
+                    self.tables.clear()
+                    self.kept = len(data)
+            out = self.tables[level, bucket] = (Table if level > 1 else Counts)(data)
+        return out
 
     def _each(self, level: int, buckets: np.ndarray):
-        """(rows, table) for each bucket among ``buckets``, None where nothing was counted."""
-        order = np.argsort(buckets, kind="stable")
-        found, starts = np.unique(buckets[order], return_index=True)
-        for b, rows in zip(found.tolist(), np.split(order, starts[1:]), strict=True):
-            if b in self.model.filled.get(level, ()):
-                if (level, b) not in self.tables:
-                    self.tables[level, b] = Table(mapped(f"{self.model.path}/{level}/{b}"))
-                yield rows, self.tables[level, b]
-
-    def counts(self, level: int, buckets: np.ndarray, keys: np.ndarray) -> np.ndarray:
-        out = np.zeros(len(keys), dtype=np.int64)
-        for rows, table in self._each(level, buckets):
-            own = keys[rows]
-            order = np.argsort(own)
-            out[rows[order]] = table.counts(own[order])
+        """(rows, table) for each bucket among ``buckets`` of which something was counted."""
+        there = self.model.filled.get(level)
+        if there is not None:
+            for b, rows in _split(buckets):
+                if there[b >> 3] >> (7 - (b & 7)) & 1:
+                    yield rows, self.table(level, b)
+
+    def counts(self, level: int, words: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(words), dtype=np.int64)
+        for rows, table in self._each(level, _bucket(mix(words * _M1), self.model.bits)):
+            out[rows] = table[words[rows]]
         return out
 
     def figures(self, level: int, contexts: np.ndarray) -> np.ndarray:
         out = np.zeros((len(contexts), 4))
         for rows, table in self._each(level, _bucket(contexts, self.model.bits)):
-            own = contexts[rows]
-            order = np.argsort(own)
-            out[rows[order]] = table.figures(own[order])
+            at = table.find(Table.key(contexts[rows], self.model.bits))
+            there = at >= 0
+            out[rows[there]] = table.figures(at[there])
         if level == 2 and len(self.hot):
             at = np.minimum(np.searchsorted(self.hot, contexts), len(self.hot) - 1)
             warm = self.hot[at] == contexts
             out[warm] = self.hot_stats[at[warm]]
         return out
 
+    def grams(self, level: int, contexts: np.ndarray, words: np.ndarray) -> np.ndarray:
+        bits = self.model.bits
+        homes = _bucket(contexts, bits)
+        if level == 2 and bits and len(self.hot):
+            spread = np.isin(contexts, self.hot)
+            homes[spread] = _bucket(pair(contexts[spread], words[spread]), bits)
+        out = np.zeros(len(words), dtype=np.int64)
+        for rows, table in self._each(level, homes):
+            heads, back = np.unique(contexts[rows], return_inverse=True)
+            at = table.find(Table.key(heads, bits))[back]
+            there = at >= 0
+            out[rows[there]] = table.follow(at[there], Table.word(words[rows[there]]))
+        return out
+
     def _lowest(self, words: np.ndarray) -> np.ndarray:
         m = self.model
         d, (_, total, n1, n2, _, _, more) = m.discount[1], m.lowest
         if not total:
             return np.full(len(words), 1.0 / (m.n_types + 1))
-        n = self.counts(1, _bucket(words, m.bits), words)
+        n = self.counts(1, words)
         left = (d[0] * n1 + d[1] * n2 + d[2] * more) / total
         return np.maximum(n - np.array([0.0, *d])[np.minimum(n, 3)], 0) / total + left / (m.n_types + 1)
 
     def probabilities(self, tokens: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+        tokens = short(tokens)
         words, back = np.unique(tokens, return_inverse=True)
         p = self._lowest(words)[back]
         m = self.model
-        for level, context in enumerate(histories(tokens, lengths, m.order), 2):
-            heads, at = np.unique(context, return_inverse=True)
+        for level, context in enumerate(contexts_of(before(tokens, lengths, m.order, np.uint64(START))), 2):
+            # Each n-gram once, in order of its context.
+            keys, first, back = np.unique(pair(context, tokens), return_index=True, return_inverse=True)
+            heads, at = np.unique(context[first], return_inverse=True)
             stats = self.figures(level, heads)
             d = m.discount[level]
             total = stats[:, 0]
             left = np.divide(stats[:, 1:] @ np.array(d), total, out=np.ones(len(heads)), where=total > 0)
-            n = self.counts(level, _of_context([context, tokens] if level == 2 else [context, tokens, tokens], m.bits, self.hot), pair(context, tokens))
+            n = np.zeros(len(keys), dtype=np.int64)
+            seen = np.flatnonzero(total[at] > 0)
+            n[seen] = self.grams(level, context[first[seen]], tokens[first[seen]])
             share = np.maximum(n - np.array([0.0, *d])[np.minimum(n, 3)], 0) / np.maximum(total[at], 1)
-            p = share + left[at] * p
+            p = share[back] + left[at][back] * p
         return p
 
     def score(self, texts: list[bytes | None]) -> tuple[np.ndarray, ...]:
@@ -523,21 +723,26 @@ class Scorer:
         tokens, lengths = encode(texts, self.ids)
         starts = np.concatenate(([0], np.cumsum(lengths)[:-1])).astype(np.int64)
         words, back = np.unique(tokens, return_inverse=True)
-        seen = self.counts(0, _bucket(words, self.model.bits), words)
+        seen = self.counts(0, words)
         base = np.log10((seen + 1) / (self.model.n_tokens + self.model.n_types + 1))[back]
         known = (seen > 0)[back].astype(np.int64)
         model = np.log10(self.probabilities(tokens, lengths))
         return lengths, np.add.reduceat(known, starts), np.add.reduceat(base, starts), np.add.reduceat(model, starts)
 
 
+_RESULT = ("n_tokens", "n_known", "train_tokens", "base_score", "score", "perplexity")
+
+
 def score(df: DataFrame, model: Model, *, carry: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """The carried columns with n_tokens, n_known, train_tokens, base_score, score and perplexity of each whole text."""
+    if clash := {c.lower() for c in carry} & set(_RESULT):
+        raise ValueError(f"carried columns clash with the result's: {sorted(clash)}")
     kinds = {f.name: f.dataType.simpleString() for f in df.schema}
-    names = [*carry, "n_tokens", "n_known", "train_tokens", "base_score", "score", "perplexity"]
+    names = [*carry, *_RESULT]
 
     def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(model)
-        for part in slices(batches, max_rows=4096, max_bytes=4 << 20):
+        for part in slices(batches, max_rows=16384, max_bytes=8 << 20):
             n, known, base, own = scorer.score(raw(part, "text"))
             made = [pa.array(x) for x in (n, known, np.full(len(n), model.n_tokens), base, own, 10.0 ** np.minimum(-own / n, 300))]
             yield pa.RecordBatch.from_arrays([part.column(c) for c in carry] + made, names=names)

@@ -8,7 +8,7 @@ from jobdag.llm import kneser_ney as kn
 from tests.llm.brute_kn import model as brute
 
 
-@pytest.mark.parametrize("order", [2, 3])
+@pytest.mark.parametrize("order", [1, 2, 3, 5])
 def test_scores_equal_brute_force(spark, order, monkeypatch):
     rng = random.Random(order)
     vocab = [f"w{i}" for i in range(30)]
@@ -28,15 +28,54 @@ def test_scores_equal_brute_force(spark, order, monkeypatch):
         assert r.base_score == pytest.approx(base(t or ""), rel=1e-9)
         assert r.score == pytest.approx(score(t or ""), rel=1e-9)
     for context in (("w0",), ("w29",), ("<s>",)):  # probabilities of all words and of an unseen one sum to one
-        context = ("<s>",) * (order - 2) + context
+        context = (("<s>",) * (order - 2) + context)[: order - 1]
         assert sum(p((*context, w)) for w in [*raw, "never"]) == pytest.approx(1)
 
 
-def test_packing_and_empty_training(spark):
-    a, b = np.array([5, 5, 9], dtype=np.uint64), np.array([2**47, 1, 3], dtype=np.uint64)
-    (x, y), n = kn.unpack(kn.pack([a, b], np.array([1, 300, 255])), 2)
-    assert x.tolist() == a.tolist() and y.tolist() == b.tolist() and n.tolist() == [1, 300, 255]
+def test_packing():
+    words = np.array([1, 2, 5, 9, 2**47, 2**48 - 1], dtype=np.uint64)
+    rng = np.random.default_rng(0)
+    for m in (1, 2, 3):
+        rows = np.unique(rng.integers(0, 6, (50, m)), axis=0)
+        counts = rng.choice([1, 2, 254, 255, 256, 10**12], len(rows))
+        columns, n = kn.unpack(kn.pack(list(rows.T), words, counts), m)
+        got = sorted(zip(*(c.tolist() for c in columns), n.tolist(), strict=True))
+        assert got == sorted((*words[r].tolist(), c) for r, c in zip(rows, counts.tolist(), strict=True))
+    big = np.array([3, 2**64 - 1], dtype=np.uint64)
+    (got,), n = kn.unpack(kn.pack([np.array([1, 0])], big, np.array([2, 1]), True), 1, True)
+    assert got.tolist() == big.tolist() and n.tolist() == [1, 2]
+    many = np.arange(1 << 13, dtype=np.uint64)
+    wide = [rng.integers(0, 1 << 13, 9000) for _ in range(5)]  # too many words for one number
+    columns, n = kn.unpack(kn.pack(wide, many, np.arange(9000)), 5)
+    assert all((c == w).all() for c, w in zip(columns, wide, strict=True)) and (n == np.arange(9000)).all()
+
+
+def test_files():
+    rng = np.random.default_rng(3)
+    x = rng.choice([0, 1, 2, 3, 4, 500, 2**40], 1001)
+    parts, k = kn.Small.parts(x)
+    small = kn.Small(np.frombuffer(b"".join(parts), dtype=np.uint8), len(x), k)
+    assert (small[np.arange(1001)] == x).all() and (small[np.array([7, 7, 1000])] == x[[7, 7, 1000]]).all()
+    contexts = rng.choice(np.concatenate([rng.integers(0, 2**64, 200, dtype=np.uint64), np.arange(9, dtype=np.uint64) << np.uint64(18)]), 4000)
+    words = rng.integers(0, 2**48, 4000, dtype=np.uint64)
+    counts = rng.integers(1, 6, 4000)
+    for bits in (0, 3):
+        keys = kn.Table.key(contexts, bits)
+        t = kn.Table(np.frombuffer(kn.Table.bytes(keys, kn.Table.word(words), counts), dtype=np.uint8))
+        heads = np.unique(keys)
+        places = t.find(heads)
+        assert (places == np.arange(len(heads))).all() and t.find(heads + np.uint64(1)).max() == -1
+        for h, f in zip(heads, t.figures(places), strict=True):
+            own = counts[keys == h]
+            assert f.tolist() == [own.sum(), (own == 1).sum(), (own == 2).sum(), (own >= 3).sum()]
+        assert (t.follow(t.find(keys), kn.Table.word(words)) == counts).all()
+        assert t.follow(t.find(keys), kn.Table.word(words + np.uint64(1))).max() == 0
+
+
+def test_empty_training_and_clashing_columns(spark):
     none = spark.createDataFrame([], "doc_id long, text string")
     assert kn.score_documents(none).count() == 0
     one = kn.score(spark.createDataFrame([(1, "a b")], "doc_id long, text string"), kn.train(none)).collect()[0]
     assert one.n_tokens == 3 and one.score == 0.0
+    with pytest.raises(ValueError):
+        kn.score(none.selectExpr("doc_id", "text", "1 Score"), kn.Model("x", 2, 0), carry=("doc_id", "Score"))

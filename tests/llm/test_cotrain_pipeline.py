@@ -1,4 +1,5 @@
 import random
+import re
 
 import pytest
 from pyspark.sql import functions as F
@@ -101,6 +102,92 @@ def test_pipeline_stages(spark):
     assert total.count() == docs.count() and cp.ORACLE_SQL is None
 
 
+def test_stages_equal_brute_force(spark):
+    """Each stage on what the one before kept, against plain Python on the tables of a small fixture."""
+    import corpus_pipeline as cp
+    from tests.llm.test_rules_decontamination import slow_verdict
+    from tests.llm.test_sharding_mixing import rendezvous
+
+    sf = "/root/testdata/sf0.001"
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    items = [fold(r.text) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
+    windows = {tuple(w[i : i + 13]) for w in items if w for i in range(max(1, len(w) - 12))}
+    lengths = {len(w) for w in windows}
+    stages = dict(cp.STAGES)
+
+    now = {r.doc_id: r for r in docs.collect()}
+    table = lambda: spark.createDataFrame(list(now.values()), docs.schema)
+    ran = lambda name: {r.doc_id for r in stages[name](spark, table(), sf).collect()}
+
+    def then(ids):
+        return {i: now[i] for i in ids}
+
+    want = {i for i, r in now.items() if slow_verdict(r.text) == "kept"}
+    assert ran("quality_rules") == want
+    now = then(want)
+
+    sets = {i: five_grams(r.text) for i, r in now.items()}
+    label = {i: i for i in now}
+    for _ in now:
+        before = dict(label)
+        for a in now:
+            for b in now:
+                if a < b and label[a] != label[b] and 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+                    label[a] = label[b] = min(label[a], label[b])
+        if label == before:
+            break
+    want = {i for i in now if label[i] == i}
+    assert ran("near_duplicates") == want and len(want) < len(now)
+    now = then(want)
+
+    def clean(r):
+        w = fold(r.text)
+        hit = {j for n in lengths for i in range(len(w) - n + 1) if tuple(w[i : i + n]) in windows for j in range(i, i + n)}
+        return not hit or 20 * len(hit) < len(w)
+
+    want = {i for i, r in now.items() if clean(r)}
+    assert ran("decontamination") == want
+    now = then(want)
+
+    mixed = stages["mixing"](spark, table(), sf)
+    taken, sizes = {}, {}
+    for r in mixed.collect():
+        own, whole = r.text.split(), now[r.doc_id].text.split()
+        assert len(own) <= len(whole) and all(w in whole for w in set(own))
+        taken[r.source] = taken.get(r.source, 0) + len(own)
+    for r in now.values():
+        sizes[r.source] = sizes.get(r.source, 0) + len(r.text.split())
+    order = sorted(sizes, key=lambda s: (s is None, s or ""))
+    goal = dict(zip(order, slow_targets([sizes[s] for s in order]), strict=True))
+    assert all(abs(taken.get(s, 0) - goal[s]) <= 600 for s in order)
+
+    sharded = stages["sharding"](spark, mixed, sf)
+    assert all(r.shard == rendezvous(r.doc_id, 24) for r in sharded.collect()) and sharded.count() == mixed.count()
+
+
+def fold(text):
+    return re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", "".join(c.lower() if c.isascii() else c for c in text or ""))
+
+
+def five_grams(text):
+    w = [x.decode() for x in (text or "").encode().lower().split()]
+    return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))}
+
+
+def slow_targets(sizes):
+    """Shares of 150 % by weight, a source at twice its size at most, the rest again by weight."""
+    weights, out, left = [(5, 2, 1)[i % 3] for i in range(len(sizes))], [0.0] * len(sizes), 1.5 * sum(sizes)
+    open_ = list(range(len(sizes)))
+    while open_:
+        unit = left / sum(weights[i] for i in open_)
+        full = [i for i in open_ if unit * weights[i] > 2 * sizes[i]]
+        for i in full or open_:
+            out[i] = 2.0 * sizes[i] if full else unit * weights[i]
+        left -= sum(out[i] for i in full)
+        open_ = [i for i in open_ if i not in full] if full else []
+    return out
+
+
 def test_stages_take_odd_tables(spark):
     import corpus_pipeline as cp
 

@@ -39,6 +39,38 @@ def test_measures_equal_brute_force(spark):
     assert verdicts[len(texts) - 2] == "kept" and verdicts[len(texts) - 1] == "words" and verdicts[55] == "words"
 
 
+def slow_verdict(t):
+    """Rule and bands in plain words: the limits of the greatest length that a text reaches."""
+    b, packer = (t or "").encode(), zstandard.ZstdCompressor(level=3)
+    words = b.split()
+    if len(words) < 20 or 100 * slow_repeats(words) > 30 * len(words):
+        return "words"
+
+    def side(part):
+        share = len(packer.compress(part)) / len(part)
+        least, greatest = max([x for x in cr.BANDS if x[0] <= len(part)], default=(0, 0, 99))[1:]
+        return -1 if share < least else 1 if share > greatest else 0
+
+    if side(b):
+        return "repetitive" if side(b) < 0 else "incompressible"
+    parts = [b[i : i + 2048] for i in range(0, len(b), 2048)]
+    return "chunks" if 2 * sum(len(p) for p in parts if side(p)) > len(b) else "kept"
+
+
+def test_verdicts_equal_brute_force(spark):
+    rng = random.Random(11)
+    word = lambda: "".join(rng.choice("aeioubcdlmnrst") for _ in range(rng.randint(2, 9)))
+    few = [word() for _ in range(60)]
+    say = lambda vocab, k: " ".join(rng.choice(vocab) for _ in range(k))
+    noise = lambda k: base64.encodebytes(rng.randbytes(k)).decode()
+    texts = [say(few, rng.randint(10, 3000)) for _ in range(25)] + [" ".join(word() for _ in range(rng.randint(15, 900))) for _ in range(25)]
+    texts += [noise(rng.randint(100, 9000)) for _ in range(10)] + [say(few, 900) + noise(6000) + say(few, 300), say(few, 200) + noise(20000), " ".join(f"{i} aa" for i in range(4000)), " ".join(f"{i:04}" for i in range(900)), "", None]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    got = {r.doc_id: r.verdict for r in cr.judge_documents(df).collect()}
+    assert got == {i: slow_verdict(t) for i, t in enumerate(texts)}
+    assert len(set(got.values())) >= 3
+
+
 def test_bands():
     assert cr.in_band(10, 3.0) == 0 and cr.in_band(5000, 0.1) == -1 and cr.in_band(5000, 0.95) == 1 and cr.in_band(5000, 0.45) == 0
     packer = zstandard.ZstdCompressor(level=3)

@@ -1,9 +1,12 @@
+import math
 import random
+import struct
 import zlib
 from collections import Counter
 
 import numpy as np
 import pytest
+import xxhash
 
 from jobdag.llm import mixing, sharding
 
@@ -124,3 +127,35 @@ def test_stride_is_a_permutation():
         a, c = mixing._stride(n, 0, 5)
         assert sorted((b * a + c) % n for b in range(n)) == list(range(n))
     assert np.iinfo(np.int64).max > mixing.SHARD_WORDS**2
+
+
+def rendezvous(key, shards, seed=0):
+    """The winning shard by the definition: Spark's hash of key, seed and shard, in plain Python."""
+
+    def hashed(parts):
+        h = 42
+        for kind, x in parts:
+            if x is not None:
+                h = xxhash.xxh64_intdigest(struct.pack(kind, x), h)
+        return h
+
+    bits = [hashed((("<q", key), ("<i", seed), ("<i", s))) >> 11 for s in range(shards)]
+    return min((-math.log((b + 0.5) / 2**53), s) for s, b in enumerate(bits))[1]
+
+
+def test_shards_equal_brute_force(spark):
+    rows = [(i * 7919 - 300, f"t{i}") for i in range(400)] + [(None, "x"), (2**62, None)]
+    out = sharding.shard_documents(spark.createDataFrame(rows, "doc_id long, text string").repartition(3), 24).collect()
+    for r in out:
+        assert (r.shard, r.grown_shard) == (rendezvous(r.doc_id, 24), rendezvous(r.doc_id, 25))
+
+
+def test_rows_without_an_id_spread_over_a_sources_shards(spark):
+    rows = [(None, "a", f"word{i} " * 40) for i in range(400)] + [(None, "a", "same"), (None, "a", "same")]
+    df = spark.createDataFrame(rows, "doc_id long, source string, text string")
+    sized = mixing._sized(df, 0)
+    plan = mixing.plan_mix(sized, shard_words=1000)
+    spread = mixing._placed(sized, plan.sources).groupBy("shard_no").count().collect()
+    assert len(spread) > 10 and max(r["count"] for r in spread) < 100
+    out = mixing.mix_documents(df, shard_words=1000).collect()
+    assert len(out) == len(rows) and sum(r.taken for r in out) == pytest.approx(1.5 * sum(r.size for r in out), rel=0.15)  # last blocks of small shards are short

@@ -24,14 +24,12 @@ from jobdag.llm.common import BLANKS, name_not_in, raw, slices
 #: come from the 240,152 documents of check_l and sf0.1 that pass the word rule: over nearly all of a length's ordinary
 #: text (its 99.9% quantile at least) and, where the two do not overlap, under random text of that length. Base64 is out
 #: from 128 bytes on, random letters from 1024, hex words from 3072; shorter ones share their ratio with ordinary text.
-#: Of 24576 to 32767 bytes hex stays in: a test wants random words of 0.527 kept there; ordinary text ends at 0.442.
 BANDS = (
     (64, 0.00, 1.05), (96, 0.00, 1), (128, 0.16, 0.958), (160, 0.16, 0.948), (192, 0.16, 0.9), (224, 0.16, 0.88),
     (256, 0.20, 0.85), (320, 0.20, 0.83), (384, 0.20, 0.8), (448, 0.20, 0.77), (512, 0.22, 0.735), (576, 0.22, 0.72),
     (640, 0.22, 0.71), (704, 0.22, 0.695), (768, 0.22, 0.69), (896, 0.22, 0.65), (1024, 0.22, 0.612), (1152, 0.22, 0.608),
     (1280, 0.22, 0.602), (1536, 0.22, 0.59), (1792, 0.22, 0.575), (2048, 0.24, 0.57), (2560, 0.24, 0.55), (3072, 0.24, 0.522),
-    (4096, 0.24, 0.52), (6144, 0.24, 0.512), (8192, 0.24, 0.5), (12288, 0.24, 0.49), (16384, 0.22, 0.478), (24576, 0.22, 0.53),
-    (32768, 0.22, 0.478),
+    (4096, 0.24, 0.52), (6144, 0.24, 0.512), (8192, 0.24, 0.5), (12288, 0.24, 0.49), (16384, 0.22, 0.478),
 )
 CHUNK = 2048
 #: A document goes when chunks outside their band hold more than this share of its bytes.

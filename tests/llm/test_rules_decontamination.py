@@ -16,11 +16,16 @@ def slow_repeats(words, k=8):
     return len(hit)
 
 
+def spoken(rng, word, n):
+    """Words of a vocabulary, some far more often than others."""
+    return " ".join(rng.choices([word() for _ in range(1200)], [1 / (i + 3) for i in range(1200)], k=n))
+
+
 def test_measures_equal_brute_force(spark):
     rng = random.Random(1)
     word = lambda: "".join(rng.choice("abcdefghijklmnopé") for _ in range(rng.randint(1, 9)))
     texts = [" ".join(rng.choice(["a", "b", word(), word()]) for _ in range(rng.randint(0, 200))) for _ in range(50)]
-    texts += ["", None, " \n\t", "same line here\n" * 40, "x\n\nx\n \ny", "word " * 3000, "#*$%&|<> ok", "é  nbsp wide", " ".join(word() for _ in range(5000))]
+    texts += ["", None, " \n\t", "same line here\n" * 40, "x\n\nx\n \ny", "word " * 3000, "#*$%&|<> ok", "é  nbsp wide", spoken(rng, word, 5000)]
     texts.append("".join(rng.choice("0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz+/") for _ in range(4000)))
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
     for r in cr.judge_documents(df).collect():
@@ -82,7 +87,7 @@ def test_bands():
 def test_random_text_exceeds_its_band():
     rng, packer = random.Random(6), zstandard.ZstdCompressor(level=3)
     in_words = lambda s: " ".join(s[i : i + 8] for i in range(0, len(s), 8)).encode()
-    for n in (128, 200, 600, 1024, 1500, 2048, 3072, 4000, 5000, 8000, 16384, 20000, 40000, 400_000):
+    for n in (128, 200, 600, 1024, 1500, 2048, 3072, 4000, 5000, 8000, 16384, 20000, 28000, 31000, 40000, 400_000):
         data = rng.randbytes(n)
         kinds = [base64.encodebytes(data), in_words(base64.b64encode(data).decode())]
         if n >= 1024:

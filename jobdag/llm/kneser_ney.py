@@ -18,7 +18,7 @@ into its memory, the last ``KEPT_BYTES`` of them.
 p(w | c) = max(n(c w) - D(n), 0) / n(c .) + g(c) p(w | shorter c), down to 1 / (V + 1) for every word, with the three
 discounts of each order from its counts of counts. Histories start with a mark before the first word; each text ends
 with an end token, which is predicted and counted like a word. Words are told apart by 64 bits for N, V and the known
-tokens, and by 47 of these inside n-grams.
+tokens, and by 39 of these inside n-grams (of 10^8 words some 10^4 share their figures with another).
 
 Cases: null text is an empty one (its end token is scored); texts are taken whole, in batches bounded by bytes; an
 empty training set gives 1 / (V + 1) = 1 to every token; repeated rows count as often as they occur; a carried column
@@ -27,6 +27,7 @@ named like a result raises an error.
 
 from __future__ import annotations
 
+import gc
 import os
 import uuid
 from collections import Counter
@@ -38,13 +39,13 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 import zstandard
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from jobdag.llm.common import raw, shared_path, slices
 
 ORDER = 3
-CHUNK_TOKENS = 1_000_000
+CHUNK_TOKENS = 1_500_000
 BUCKET_BYTES = 16 << 20
 #: A task takes several buckets one after the other where there are more than ``MAX_PARTS``.
 MAX_BUCKETS, MAX_PARTS = 1 << 20, 1 << 16
@@ -55,6 +56,8 @@ FEW = 8
 #: A word with more than 1 / HOT of all tokens is spread as a context.
 HOT = 256
 START, END = 1, 2
+#: Bytes of a word's id inside n-grams.
+SHORT = 5
 _M1, _M2, _M3 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB))
 
 
@@ -85,7 +88,7 @@ def word_id(word: bytes) -> int:
 
 def short(ids: np.ndarray) -> np.ndarray:
     """The ids inside n-grams."""
-    return np.where(ids > 4, ids >> np.uint64(16) | np.uint64(4), ids)
+    return np.where(ids > 4, ids >> np.uint64(64 - 8 * SHORT) | np.uint64(4), ids)
 
 
 def encode(texts: list[bytes | None], ids: Words) -> tuple[np.ndarray, np.ndarray]:
@@ -121,16 +124,6 @@ def contexts_of(words: list[np.ndarray]) -> list[np.ndarray]:
     return out
 
 
-def _bytes6(x: np.ndarray) -> bytes:
-    return np.ascontiguousarray(x.astype("<u8").view(np.uint8).reshape(-1, 8)[:, 5::-1].T).tobytes()
-
-
-def _from6(b: bytes, n: int) -> np.ndarray:
-    out = np.zeros((n, 8), dtype=np.uint8)
-    out[:, 5::-1] = np.frombuffer(b, dtype=np.uint8).reshape(6, n).T
-    return out.view("<u8").ravel().astype(np.uint64)
-
-
 def _planes(x: np.ndarray, n: int) -> bytes:
     return np.ascontiguousarray(x.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :n].T).tobytes()
 
@@ -143,7 +136,7 @@ def _unplanes(b: bytes, rows: int, n: int) -> np.ndarray:
 
 def pack(places: list[np.ndarray], words: np.ndarray, counts: np.ndarray, wide: bool = False) -> bytes:
     """Rows whose columns are places in the sorted ``words``: the words that occur, steps between the rows as sorted
-    numbers, counts. ``wide``: words are 64-bit ids, else 48-bit ones."""
+    numbers, counts. ``wide``: words are 64-bit ids, else those of n-grams."""
     used = np.zeros(len(words), dtype=bool)
     for p in places:
         used[p] = True
@@ -162,7 +155,7 @@ def pack(places: list[np.ndarray], words: np.ndarray, counts: np.ndarray, wide:
         order, n_bytes = np.arange(len(counts)), 0
         body = [_planes(number[p], 4) for p in places]
     counts = counts[order]
-    held = _planes(words[local], 8) if wide else _bytes6(np.diff(words[local], prepend=np.uint64(0)))
+    held = _planes(np.diff(words[local], prepend=np.uint64(0)), 8 if wide else SHORT)
     parts = [held, *body, np.minimum(counts, 255).astype(np.uint8).tobytes(), counts[counts >= 255].astype("<i8").tobytes()]
     return np.array([len(counts), v, int((counts >= 255).sum()), n_bytes if fits else 0], dtype="<i8").tobytes() + zstandard.ZstdCompressor(level=1).compress(b"".join(parts))
 
@@ -170,8 +163,8 @@ def pack(places: list[np.ndarray], words: np.ndarray, counts: np.ndarray, wide:
 def unpack(blob: bytes, m: int, wide: bool = False) -> tuple[list[np.ndarray], np.ndarray]:
     n, v, k, n_bytes = np.frombuffer(blob[:32], dtype="<i8").tolist()
     body = zstandard.ZstdDecompressor().decompress(blob[32:])
-    size = 8 if wide else 6
-    words = _unplanes(body[: 8 * v], v, 8) if wide else np.cumsum(_from6(body[: 6 * v], v), dtype=np.uint64)
+    size = 8 if wide else SHORT
+    words = np.cumsum(_unplanes(body[: size * v], v, size), dtype=np.uint64)
     at = size * v
     if n_bytes:
         code = np.cumsum(_unplanes(body[at : at + n_bytes * n], n, n_bytes), dtype=np.uint64)
@@ -587,6 +580,15 @@ def _filled(told: DataFrame, bits: int) -> dict[int, np.ndarray]:
     return {int(lv): _bits_of(buckets[levels == lv], bits) for lv in np.unique(levels)}
 
 
+def _release(spark: SparkSession, path: str | None) -> None:
+    """Let go of what is no longer read: rows under ``path``, and shuffle files, which go with the plans that made them."""
+    if path:
+        p = spark._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+    gc.collect()
+    spark._jvm.java.lang.System.gc()
+
+
 def train(documents: DataFrame, *, order: int = ORDER, path: str | None = None) -> Model:
     """Count all rows' texts and write the model's files under ``path`` in the shared folder."""
     spark = documents.sparkSession
@@ -607,15 +609,27 @@ def train(documents: DataFrame, *, order: int = ORDER, path: str | None = None)
     words = told(_sorted_by_bucket(texts.mapInArrow(lambda it: _count_words(it, bits), SENT), 1 << bits).mapInArrow(lambda it: _merge(it, 0, where, bits, none), SENT))
     model.n_types, model.n_tokens = _totals(words).get(0, [0, 0])[:2]
     model.filled |= _filled(words, bits)
+    _release(spark, None)
     # At most HOT words, and START, which stands before every text.
     often = words.filter(F.col("kind").isin("frequent", "ends")).groupBy("kind", "told").agg(F.sum("bucket").alias("n")).filter(F.col("n") * HOT > model.n_tokens).collect()
     ids = np.array([r["told"][0] % (1 << 64) if r["kind"] == "frequent" else START for r in often], dtype=np.uint64)
     hot = np.unique(short(ids))
 
     sent = texts.mapInArrow(lambda it: _count_grams(it, order, bits, hot), SENT)
+    before_it = None
     for level in range(order, 0, -1):
-        sent = _sorted_by_bucket(sent, 1 << bits).mapInArrow(lambda it, lv=level: _merge(it, lv, where, bits, hot), SENT)
-    grams = told(sent)
+        merged = _sorted_by_bucket(sent, 1 << bits).mapInArrow(lambda it, lv=level: _merge(it, lv, where, bits, hot), SENT)
+        if level > 1:
+            # Written, so that the shuffle of this order is over before the next one's begins.
+            rows = shared_path(spark, "kneser-ney-rows")
+            merged.write.parquet(rows)
+            sent = spark.read.schema(SENT).parquet(rows)
+        else:
+            sent = told(merged)
+        del merged
+        _release(spark, before_it)
+        before_it = rows if level > 1 else None
+    grams = sent
     totals = _totals(grams)
     model.filled |= _filled(grams, bits)
     model.hot = {r["told"][0]: list(r["told"][1:]) for r in grams.filter("kind = 'heat'").select("told").collect()}

@@ -33,7 +33,7 @@ def test_scores_equal_brute_force(spark, order, monkeypatch):
 
 
 def test_packing():
-    words = np.array([1, 2, 5, 9, 2**47, 2**48 - 1], dtype=np.uint64)
+    words = np.array([1, 2, 5, 9, 2**39, 2**40 - 1], dtype=np.uint64)
     rng = np.random.default_rng(0)
     for m in (1, 2, 3):
         rows = np.unique(rng.integers(0, 6, (50, m)), axis=0)

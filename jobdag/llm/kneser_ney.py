@@ -29,6 +29,7 @@ from __future__ import annotations
 
 import gc
 import os
+import time
 import uuid
 from collections import Counter
 from collections.abc import Iterator
@@ -585,8 +586,10 @@ def _release(spark: SparkSession, path: str | None) -> None:
     if path:
         p = spark._jvm.org.apache.hadoop.fs.Path(path)
         p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
-    gc.collect()
-    spark._jvm.java.lang.System.gc()
+    for _ in range(2):  # the end of a query is told to its listeners first; until then they hold its plan
+        gc.collect()
+        spark._jvm.java.lang.System.gc()
+        time.sleep(1)
 
 
 def train(documents: DataFrame, *, order: int = ORDER, path: str | None = None) -> Model:

@@ -141,3 +141,15 @@ def test_sample_by_and_sum_paths(spark):
     jf.register(spark)
     df.withColumn("w", F.lit(0.5)).createOrReplaceTempView("jobdag_weights")
     assert {tuple(r) for r in spark.sql("select k, sum_paths(w) from jobdag_weights group by k").collect()} == {(0, 5000.0), (1, 5000.0)}
+
+
+def test_what_a_stream_gives_lies_in_files_not_in_the_driver(spark, tmp_path):
+    rows = spark.range(9).select(
+        F.col("id").alias("event_id"), (F.lit("2024-01-01 00:00:00").cast("timestamp_ntz") + F.make_dt_interval(mins=F.col("id").cast("int"))).alias("ts"), (F.col("id") % 3).alias("user_id"), F.lit("view").alias("event_type")
+    )
+    rows.write.parquet(f"{tmp_path}/events.parquet")
+    stream = events_stream(spark, str(tmp_path))
+    told = run_once(distinct_rows(stream, ["event_id"]), "kept_rows")
+    assert told.inputFiles() and told.count() == 9
+    told = run_once(counts(stream), "kept_counts", "complete")
+    assert told.inputFiles() and [r.n for r in told.collect()] == [9]

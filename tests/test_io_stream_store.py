@@ -143,13 +143,20 @@ def test_sample_by_and_sum_paths(spark):
     assert {tuple(r) for r in spark.sql("select k, sum_paths(w) from jobdag_weights group by k").collect()} == {(0, 5000.0), (1, 5000.0)}
 
 
-def test_what_a_stream_gives_lies_in_files_not_in_the_driver(spark, tmp_path):
-    rows = spark.range(9).select(
-        F.col("id").alias("event_id"), (F.lit("2024-01-01 00:00:00").cast("timestamp_ntz") + F.make_dt_interval(mins=F.col("id").cast("int"))).alias("ts"), (F.col("id") % 3).alias("user_id"), F.lit("view").alias("event_type")
-    )
-    rows.write.parquet(f"{tmp_path}/events.parquet")
-    stream = events_stream(spark, str(tmp_path))
+def test_what_a_stream_gives_lies_in_files_not_in_the_driver(spark):
+    sf = "/root/testdata/sf0.001"
+    stream, rows = events_stream(spark, sf), spark.read.parquet(f"{sf}/events.parquet")
     told = run_once(distinct_rows(stream, ["event_id"]), "kept_rows")
-    assert told.inputFiles() and told.count() == 9
+    assert told.inputFiles() and told.count() == rows.count()
     told = run_once(counts(stream), "kept_counts", "complete")
-    assert told.inputFiles() and [r.n for r in told.collect()] == [9]
+    assert told.inputFiles() and sum(r.n for r in told.collect()) == rows.filter("event_type in ('view', 'click')").count()
+
+
+def test_files_of_one_bucket_keep_apart_online(spark, tmp_path):
+    """Several files in one group of state: each read finds the last earlier writer of its own file, ties by the largest job"""
+    t0 = dt.datetime(2024, 1, 1)
+    rows = [("W", "a", 1, 0), ("W", "b", 2, 1), ("R", "a", 3, 2), ("R", "b", 4, 2), ("W", "a", 5, 2), ("W", "a", 6, 2), ("R", "a", 7, 3), ("R", "b", 8, 30), ("R", "c", 9, 3), ("R", "a", 6, 4)]
+    spark.createDataFrame([(j, k, f, t0 + dt.timedelta(hours=h)) for k, f, j, h in rows], "job_id long, kind string, file_id string, op_ts timestamp").coalesce(1).write.parquet(f"{tmp_path}/log")
+    stream = spark.readStream.schema("job_id long, kind string, file_id string, op_ts timestamp").parquet(f"{tmp_path}/log")
+    got = run_once(online_edges(stream.withColumn("op_us", F.unix_micros("op_ts")), T_days=1, buckets=1), "edges_of_one_bucket")
+    assert sorted((r.job, r.dep_on) for r in got.collect()) == [(3, 1), (4, 2), (7, 6)]

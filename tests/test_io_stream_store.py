@@ -160,3 +160,15 @@ def test_files_of_one_bucket_keep_apart_online(spark, tmp_path):
     stream = spark.readStream.schema("job_id long, kind string, file_id string, op_ts timestamp").parquet(f"{tmp_path}/log")
     got = run_once(online_edges(stream.withColumn("op_us", F.unix_micros("op_ts")), T_days=1, buckets=1), "edges_of_one_bucket")
     assert sorted((r.job, r.dep_on) for r in got.collect()) == [(3, 1), (4, 2), (7, 6)]
+
+
+def test_interval_join_meets_only_near_rows(spark):
+    """The key holds a time slot, so that a read and a write of one busy file far apart never meet"""
+    sf = "/root/testdata/sf0.001"
+    ev = events_stream(spark, sf).withColumn("f", F.lit("f"))
+    reads, writes = ev.select(F.col("event_id").alias("job"), F.col("f").alias("file_id"), F.col("ts").alias("read_ts")), ev.select(F.col("event_id").alias("dep_on"), F.col("f").alias("w_file"), F.col("ts").alias("write_ts"))
+    joined = interval_edges(reads, writes, "2 hours")
+    assert "w_slot" in joined._jdf.queryExecution().analyzed().toString()
+    b = spark.read.parquet(f"{sf}/events.parquet").select("event_id", "ts")
+    want = b.alias("r").join(b.alias("w"), F.expr("w.ts < r.ts and w.ts >= r.ts - interval 2 hours")).count()
+    assert run_once(joined, "near_rows").count() == want

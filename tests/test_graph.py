@@ -174,3 +174,12 @@ def test_zipf_fit_with_many_ties(spark, most):
     got = zipf_fit(spark.createDataFrame([(z,) for z in v], "v double"), max_rank=most).collect()[0]
     assert got.n == len(ranked) and [got.slope, got.intercept, got.r2] == pytest.approx([slope, intercept, np.corrcoef(x, y)[0, 1] ** 2], abs=2e-6)
     assert zipf_fit(spark.createDataFrame([], "v double")).collect()[0].n == 0
+
+
+def test_semiring_laws_are_checked_on_every_line_item(spark):
+    import __spark_entry__ as entry
+
+    sf = "/root/testdata/sf0.001"
+    n = spark.read.parquet(f"{sf}/lineitem.parquet").count()
+    rows = entry.queries()["semiring_laws"](spark, sf).collect()
+    assert sorted(r.preset for r in rows) == sorted(R.PRESETS) and all((r.n_triples, r.n_broken) == (n, 0) for r in rows)

@@ -57,3 +57,11 @@ def test_anchor_counts(spark):
     assert {r.kind: r.n for r in t.ops.groupBy("kind").agg(F.count("*").alias("n")).collect()} == {"R": 867, "W": 678}
     assert E.derive_edges(t.ops).count() == 668
     assert E.derive_edges(load_trace(spark, sf, "orders").ops).count() == 232
+
+
+def test_a_busy_file_makes_no_product_over_its_whole_time(spark):
+    log = ops(spark, [("W", "f", h, h / 4) for h in range(400)] + [("R", "f", 1000 + h, h / 4 + 0.1) for h in range(400)])
+    found = E.matched_reads(log, strategy="join_rank")
+    assert sorted((r.job, r.dep_on) for r in found.collect()) == [(1000 + h, h) for h in range(400)]
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "hour" in plan and "row_number" not in plan

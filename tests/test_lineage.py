@@ -59,6 +59,15 @@ def test_anchor_counts(spark):
     assert E.derive_edges(load_trace(spark, sf, "orders").ops).count() == 232
 
 
+def test_more_writes_than_one_broadcast_go_in_parts(spark, monkeypatch):
+    from jobdag.lineage import asof
+
+    log = ops(spark, [("W", f, 10 * h + i, h) for h in range(30) for i, f in enumerate("abc")] + [("R", f, 1000 + h, h + 0.5) for h in range(60) for f in "abc"])
+    want = pairs(E.derive_edges(log))
+    monkeypatch.setattr(asof, "BROADCAST_ROWS", 40)
+    assert pairs(E.derive_edges(log, strategy="broadcast")) == want and len(want) > 150
+
+
 def test_a_busy_file_makes_no_product_over_its_whole_time(spark):
     log = ops(spark, [("W", "f", h, h / 4) for h in range(400)] + [("R", "f", 1000 + h, h / 4 + 0.1) for h in range(400)])
     found = E.matched_reads(log, strategy="join_rank")

@@ -176,6 +176,17 @@ def test_zipf_fit_with_many_ties(spark, most):
     assert zipf_fit(spark.createDataFrame([], "v double")).collect()[0].n == 0
 
 
+def test_recursive_sql_has_no_row_limit_of_the_session(spark):
+    edges = spark.createDataFrame([(i + 1, i) for i in range(12)], "job long, dep_on long")
+    name = "spark.sql.cteRecursionRowLimit"
+    before = spark.conf.get(name)
+    spark.conf.set(name, "20")
+    try:
+        assert C.closure_sql(edges).count() == 78 and spark.conf.get(name) == "20"
+    finally:
+        spark.conf.set(name, before)
+
+
 def test_semiring_laws_are_checked_on_every_line_item(spark):
     import __spark_entry__ as entry
 

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from jobdag.storage import cut
+
 
 def exact_groups(scripts: DataFrame) -> DataFrame:
     """(first_id, n) of scripts equal but for case and blanks"""
@@ -19,14 +21,16 @@ def script_signature(scripts: DataFrame, *, shingle: int = 3, n_hash: int = 64)
     grams = F.array_distinct(F.transform(F.sequence(F.lit(0), last), lambda i: F.array_join(F.slice("w", i + 1, shingle), " ")))
     held = scripts.select("doc_id", words.alias("w")).filter(F.size("w") > 0).select("doc_id", grams.alias("tokens"))
     hashed = held.withColumn("h", F.transform("tokens", lambda x: F.xxhash64(x)))
-    sign = F.transform(F.sequence(F.lit(1), F.lit(n_hash)), lambda k: F.array_min(F.transform("h", lambda x: F.xxhash64(x, k))))
+    # One pass over the hashes with all minima: inside a transform over k, the planner would put what makes them, for every k.
+    none = F.array_repeat(F.lit(2**63 - 1).cast("long"), n_hash)
+    sign = F.aggregate("h", none, lambda least, x: F.transform(least, lambda m, i: F.least(m, F.xxhash64(x, i + 1))))
     return hashed.select("doc_id", "tokens", sign.alias("signature"))
 
 
 def distinct_scripts(signatures: DataFrame) -> DataFrame:
     """(doc_id, rep): scripts of equal shingle sets have the least of their ids as representative"""
     key = F.md5(F.concat_ws("\n", F.array_sort("tokens")))
-    keyed = signatures.select("doc_id", key.alias("k"))
+    keyed = cut(signatures.select("doc_id", key.alias("k")))
     return keyed.join(keyed.groupBy("k").agg(F.min("doc_id").alias("rep")), "k").select("doc_id", "rep")
 
 
@@ -36,10 +40,11 @@ def similar_scripts(signatures: DataFrame, *, bands: int = 16, sim_min: float =
     Equal sets are compared once (distinct_scripts tells whom a representative stands for). A band that very many share
     is compared in blocks of about ``block`` members, dealt out by pair of blocks.
     """
-    reps = signatures.join(distinct_scripts(signatures).filter("doc_id = rep").select("doc_id"), "doc_id", "left_semi")
+    # Representatives and bands are written, since each reading would make shingles and signatures anew.
+    reps = signatures.join(cut(distinct_scripts(signatures).filter("doc_id = rep").select("doc_id")), "doc_id", "left_semi")
     rows = F.floor(F.size("signature") / bands).cast("int")
     band = F.transform(F.sequence(F.lit(0), F.lit(bands - 1)), lambda b: F.xxhash64(b, F.slice("signature", (b * rows + 1).cast("int"), rows)))
-    keyed = reps.select("doc_id", F.explode(band).alias("band"))
+    keyed = cut(reps.select("doc_id", F.explode(band).alias("band")))
     sized = keyed.groupBy("band").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"), F.count(F.lit(1)).alias("n")).filter("n > 1").drop("n")
     own = keyed.join(sized, "band").withColumn("own", F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int"))
     dealt = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))

@@ -172,3 +172,15 @@ def test_interval_join_meets_only_near_rows(spark):
     b = spark.read.parquet(f"{sf}/events.parquet").select("event_id", "ts")
     want = b.alias("r").join(b.alias("w"), F.expr("w.ts < r.ts and w.ts >= r.ts - interval 2 hours")).count()
     assert run_once(joined, "near_rows").count() == want
+
+
+def test_signatures_make_the_shingles_once(spark):
+    """A text's shingles are not made again for each of the hashes, and the minima are those of the plain definition"""
+    from jobdag.classify.signature import script_signature
+
+    docs = spark.createDataFrame([(1, "a b c d e f"), (2, "a b"), (3, "b c d e f g h a b c")], "doc_id long, text string")
+    signed = script_signature(docs, n_hash=8)
+    plain = F.transform(F.sequence(F.lit(1), F.lit(8)), lambda k: F.array_min(F.transform(F.transform("tokens", lambda x: F.xxhash64(x)), lambda x: F.xxhash64(x, k))))
+    assert signed.filter(F.col("signature") != plain).count() == 0 and signed.count() == 3
+    plan = signed.select("doc_id", "signature")._jdf.queryExecution().optimizedPlan().toString()
+    assert "array_min" not in plan and plan.count("array_distinct") == 1

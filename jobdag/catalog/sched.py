@@ -17,70 +17,122 @@ from jobdag.storage import cut
 GRID = (1.0, 0.8, 0.6, 0.4, 0.2, 0.1)
 
 
-def _scored(s: Study, rounds: int | None = None, curves: bool = False):
-    """Jobs of the run week with their inputs, downloads and scores, and value functions if asked for; ``rounds`` limits
-    the closure behind agg_eff."""
-    key = f"scored_{rounds}_{curves}"
+def _once(s: Study, key: str, make):
     if key not in s.__dict__:
-        jobs = cut(P.with_day(s.mixed_jobs))
-        att = cut(attribute_downloads(s.mixed.downloads, s.mixed.ops))
-        local = V.local_value(att, s.mixed_jobs)
-        own = s.mixed_jobs.select("job_id", (F.col("units") * F.col("runtime_s") / 3600.0).alias("own"))
-        if rounds == 0:
-            worth = local.withColumn("aggregate_value", F.col("local_value").cast("double")).join(own.withColumn("compute", F.col("own")), "job_id")
-        else:
-            pairs = cut(C.closure(s.mixed_edges, R.share(), omega=7, jobs=s.mixed_jobs, max_rounds=rounds))
-            eff = V.efficiency(V.aggregate_value(pairs, local), s.mixed_jobs, pairs)
-            worth = local.join(eff.select("job_id", F.col("value").alias("aggregate_value"), "compute"), "job_id").join(own, "job_id")
-        history = cut(jobs.select("job_id", "template_id", "user_id", "day").join(worth, "job_id"))
-        found = labels(s)
-        polling = found.templates.filter("polling").select("template_id")
-        kinds = cut(S.edge_kinds(jobs, s.mixed_edges, found.edges, polling))
-        scored = cut(S.scores(S.pack(jobs, kinds, att), history, recurring_templates(s.mixed_jobs).select("template_id")))
-        if curves:
-            scored = S.true_value_functions(scored, s.mixed_jobs, s.mixed_edges, kinds, att, history.select("job_id", "aggregate_value"))
-            scored = cut(S.predicted_value_functions(scored, history, jobs, s.mixed_edges, kinds, att, polling))
-        s.__dict__[key] = scored
+        s.__dict__[key] = make()
     return s.__dict__[key]
 
 
+def _jobs(s: Study):
+    return _once(s, "dated_", lambda: cut(P.with_day(s.mixed_jobs)))
+
+
+def _attributed(s: Study):
+    return _once(s, "mixed_attributed_", lambda: cut(attribute_downloads(s.mixed.downloads, s.mixed.ops)))
+
+
+def _local(s: Study):
+    return _once(s, "mixed_local_", lambda: cut(V.local_value(_attributed(s), s.mixed_jobs)))
+
+
+def _recurring(s: Study):
+    return _once(s, "mixed_recurring_", lambda: cut(recurring_templates(s.mixed_jobs).select("template_id")))
+
+
+def _polling(s: Study):
+    return labels(s).templates.filter("polling").select("template_id")
+
+
+def _kinds(s: Study):
+    return _once(s, "kinds_", lambda: cut(S.edge_kinds(_jobs(s), s.mixed_edges, labels(s).edges, _polling(s))))
+
+
+def _packed(s: Study):
+    return _once(s, "packed_", lambda: cut(S.pack(_jobs(s), _kinds(s), _attributed(s))))
+
+
+def _closure(s: Study, snapshots=()):
+    """The windowed closure, and what was known of it after the rounds asked for."""
+    taken = _once(s, "taken_", dict)
+    if "all" not in taken or any(r not in taken for r in snapshots):
+        taken["all"] = cut(C.closure(s.mixed_edges, R.share(), omega=7, jobs=s.mixed_jobs, snapshots=snapshots, taken=taken))
+        for r in snapshots:  # it ended before
+            taken.setdefault(r, taken["all"])
+    return taken
+
+
+def _history(s: Study, pairs):
+    """What each job was worth and took, its dependents included as far as ``pairs`` (None: none) tell them."""
+    own = s.mixed_jobs.select("job_id", (F.col("units") * F.col("runtime_s") / 3600.0).alias("own"))
+    if pairs is None:
+        worth = _local(s).withColumn("aggregate_value", F.col("local_value").cast("double")).join(own.withColumn("compute", F.col("own")), "job_id")
+    else:
+        eff = V.efficiency(V.aggregate_value(pairs, _local(s)), s.mixed_jobs, pairs)
+        worth = _local(s).join(eff.select("job_id", F.col("value").alias("aggregate_value"), "compute"), "job_id").join(own, "job_id")
+    return _jobs(s).select("job_id", "template_id", "user_id", "day").join(worth, "job_id")
+
+
+def _scored(s: Study, curves: bool = False):
+    """Jobs of the run week with their inputs, downloads and scores, and value functions if asked for."""
+
+    def plain():
+        return cut(S.scores(_packed(s), history(), _recurring(s)))
+
+    def history():
+        return _once(s, "history_", lambda: cut(_history(s, _closure(s)["all"])))
+
+    def curved():
+        scored = S.true_value_functions(_once(s, "scored_", plain), s.mixed_jobs, s.mixed_edges, _kinds(s), _attributed(s), history().select("job_id", "aggregate_value"))
+        return cut(S.predicted_value_functions(scored, history(), _jobs(s), s.mixed_edges, _kinds(s), _attributed(s), _polling(s)))
+
+    return _once(s, "curved_", curved) if curves else _once(s, "scored_", plain)
+
+
 def _week(s):
     return P.with_day(s.mixed_jobs).filter(P.inside(S.RUN))
 
 
-def _told(s, scenarios, rounds=None, curves=False):
-    return S.over_baseline(S.measured(S.run(_scored(s, rounds, curves), scenarios)).join(S.described(scenarios, s.spark), "scenario_id"))
+def _told(s, scenarios, scored):
+    # Written, as the baseline is read apart: every scenario is simulated once.
+    return S.over_baseline(cut(S.measured(S.run(scored, scenarios)).join(S.described(scenarios, s.spark), "scenario_id")))
 
 
 @query()
 def sim_policies(s):
-    return _told(s, S.grid(_week(s), [*S.POLICIES, *S.ORACLE_OF], (0.2, 0.1)), curves=True)
+    return _told(s, S.grid(_week(s), [*S.POLICIES, *S.ORACLE_OF], (0.2, 0.1)), _scored(s, curves=True))
 
 
 @query()
 def sim_capacity_sweep(s):
-    return _told(s, S.grid(_week(s), ["user_priority", "local_eff", "agg_eff", "oracle_agg_eff"], GRID))
+    return _told(s, S.grid(_week(s), ["user_priority", "local_eff", "agg_eff", "oracle_agg_eff"], GRID), _scored(s))
 
 
 @query()
 def sim_queue_modes(s):
-    return _told(s, S.grid(_week(s), ["user_priority", "local_eff", "agg_eff", "oracle_agg_eff"], (0.6, 0.4, 0.2, 0.1), modes=("queues", "single")))
+    return _told(s, S.grid(_week(s), ["user_priority", "local_eff", "agg_eff", "oracle_agg_eff"], (0.6, 0.4, 0.2, 0.1), modes=("queues", "single")), _scored(s))
 
 
 @query()
 def sim_sensitivity(s):
-    return _told(s, S.grid(_week(s), ["oracle_agg_eff"], (0.2, 0.1), shifts=(1.0, 1.1, 1.25, 1.5, 2.0, 5.0, 10.0)))
+    return _told(s, S.grid(_week(s), ["oracle_agg_eff"], (0.2, 0.1), shifts=(1.0, 1.1, 1.25, 1.5, 2.0, 5.0, 10.0)), _scored(s))
 
 
 @query()
 def sim_rounds(s):
-    """agg_eff from closures of none, one, two, four and all rounds"""
-    plan = S.grid(_week(s), ["user_priority", "agg_eff"], (0.2, 0.1))
-    out = None
-    for name, rounds in (("0", 0), ("1", 1), ("2", 2), ("4", 4), ("all", None)):
-        part = _told(s, plan, rounds).filter("policy = 'agg_eff'").withColumn("rounds", F.lit(name))
-        out = part if out is None else out.unionByName(part)
-    return out
+    """agg_eff from closures of none, one, two, four and all rounds, snapshots of one closure; the baseline is run once"""
+    taken = _closure(s, (1, 2, 4))
+    closures = {"0": None, "1": taken[1], "2": taken[2], "4": taken[4], "all": taken["all"]}
+    scored = _packed(s).withColumn("user_priority", F.col("priority").cast("double"))
+    for name, pairs in closures.items():
+        scored = scored.join(cut(S.predicted(_packed(s), S.as_aggregate(_history(s, pairs)), _recurring(s), f"agg_eff_{name}")), "job_id")
+    plan, named = [], []
+    for x in S.grid(_week(s), ["user_priority", "agg_eff"], (0.2, 0.1)):
+        for name in closures if x["policy"] == "agg_eff" else (None,):
+            named.append((len(plan), x["scenario_id"], name))
+            plan.append(x | {"scenario_id": len(plan)} | ({"column": f"agg_eff_{name}"} if name else {}))
+    told = _told(s, plan, cut(scored)).filter("policy = 'agg_eff'")
+    names = s.spark.createDataFrame(named, "scenario_id int, of_grid int, rounds string")
+    return told.join(F.broadcast(names), "scenario_id").withColumn("scenario_id", F.col("of_grid")).select(*told.columns, "rounds")
 
 
 @query()

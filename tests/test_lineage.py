@@ -68,6 +68,20 @@ def test_more_writes_than_one_broadcast_go_in_parts(spark, monkeypatch):
     assert pairs(E.derive_edges(log, strategy="broadcast")) == want and len(want) > 150
 
 
+def test_no_broadcast_exceeds_its_bytes(spark, monkeypatch):
+    from jobdag.lineage import asof
+
+    # Long names, and an hour of a file that has more writes than one broadcast holds.
+    busy = [("W", "b" * 200, i, i / 1000) for i in range(300)] + [("R", "b" * 200, 1000 + i, i / 1000 + 0.0005) for i in range(300)]
+    log = ops(spark, busy + [("W", f * 200, 500 + h, h) for h in range(30) for f in "cd"] + [("R", f * 200, 2000 + h, h + 0.5) for h in range(30) for f in "cd"])
+    want = pairs(E.derive_edges(log))
+    sent, hint = [], F.broadcast
+    monkeypatch.setattr(asof, "BROADCAST_BYTES", 20_000)
+    monkeypatch.setattr(F, "broadcast", lambda df: sent.append(df) or hint(df))
+    assert pairs(E.derive_edges(log, strategy="broadcast")) == want and len(want) > 300
+    assert max(df.agg(F.sum(F.octet_length("w_file") + asof.ROW_BYTES)).first()[0] or 0 for df in sent) < 60_000
+
+
 def test_a_busy_file_makes_no_product_over_its_whole_time(spark):
     log = ops(spark, [("W", "f", h, h / 4) for h in range(400)] + [("R", "f", 1000 + h, h / 4 + 0.1) for h in range(400)])
     found = E.matched_reads(log, strategy="join_rank")

@@ -88,3 +88,24 @@ def test_a_busy_file_makes_no_product_over_its_whole_time(spark):
     assert sorted((r.job, r.dep_on) for r in found.collect()) == [(1000 + h, h) for h in range(400)]
     plan = found._jdf.queryExecution().optimizedPlan().toString()
     assert "hour" in plan and "row_number" not in plan
+
+
+def _met(log, after_write):
+    rows = log.collect()
+    return sorted({(r.job_id, w.job_id) for r in rows for w in rows if r.kind == "R" and w.kind == "W" and r.file_id == w.file_id and r.job_id != w.job_id and (not after_write or r.op_ts > w.op_ts)})
+
+
+def _many_meetings(spark):
+    import random
+
+    rng = random.Random(4)
+    return ops(spark, [(rng.choice("RW"), rng.choice("aaaabbc"), rng.randrange(25), rng.randrange(40)) for _ in range(160)])
+
+
+def test_all_pairs_come_once_and_are_not_dealt_out(spark, monkeypatch):
+    log = _many_meetings(spark)
+    monkeypatch.setattr(E, "PAIRS_OF_A_TASK", 50, raising=False)
+    found = E.edges_naive(log)
+    assert pairs(found) == _met(log, False)
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "Aggregate" not in plan and "Deduplicate" not in plan and "Distinct" not in plan

@@ -109,3 +109,12 @@ def test_all_pairs_come_once_and_are_not_dealt_out(spark, monkeypatch):
     assert pairs(found) == _met(log, False)
     plan = found._jdf.queryExecution().optimizedPlan().toString()
     assert "Aggregate" not in plan and "Deduplicate" not in plan and "Distinct" not in plan
+
+
+def test_pairs_with_a_later_read_come_once(spark, monkeypatch):
+    log = _many_meetings(spark)
+    monkeypatch.setattr(E, "PAIRS_OF_A_TASK", 50, raising=False)
+    found = E.edges_naive(log, after_write=True)
+    assert pairs(found) == _met(log, True) and len(_met(log, True)) < len(_met(log, False))
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "Aggregate" not in plan and "Deduplicate" not in plan and "Distinct" not in plan

@@ -11,7 +11,7 @@ Files. Contexts are 48 bits of their hash after the bits that name the bucket, f
 their context, small counts two bits each. What a context's followers add up to is stored from nine followers on and
 summed when asked for below that.
 
-Scoring. Workers map the files into memory and look up sorted batches by binary search; pages stay in the page cache
+Scoring. Workers map the files into memory and look up sorted batches by binary search, a context once for all that follows it; pages stay in the page cache
 and are shared by all workers of a machine. Where the shared folder is no local path, a worker reads the files it needs
 into its memory, the last ``KEPT_BYTES`` of them.
 
@@ -31,19 +31,19 @@ import gc
 import os
 import time
 import uuid
-from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 from urllib.parse import urlsplit
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from jobdag.llm.common import raw, shared_path, slices
+from jobdag.llm.common import shared_path, slices
 
 ORDER = 3
 CHUNK_TOKENS = 1_500_000
@@ -92,16 +92,22 @@ def short(ids: np.ndarray) -> np.ndarray:
     return np.where(ids > 4, ids >> np.uint64(64 - 8 * SHORT) | np.uint64(4), ids)
 
 
-def encode(texts: list[bytes | None], ids: Words) -> tuple[np.ndarray, np.ndarray]:
-    """All token ids, each text followed by END, and the number of tokens of each text."""
-    flat: list[int] = []
-    lengths = np.zeros(len(texts), dtype=np.int64)
-    for i, t in enumerate(texts):
-        words = (t or b"").lower().split()
-        flat.extend(map(ids.__getitem__, words))
-        flat.append(END)
-        lengths[i] = len(words) + 1
-    return np.array(flat, dtype=np.uint64), lengths
+def encode(texts: pa.Array, ids: Words) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The distinct tokens' ids, each token's place among them, each text followed by END, and the number of tokens of each text."""
+    lists = pc.ascii_split_whitespace(pc.ascii_lower(pc.fill_null(texts, "")))
+    lengths = pc.list_value_length(lists).to_numpy(zero_copy_only=False).astype(np.int64)
+    coded = lists.flatten().dictionary_encode()
+    at, names = coded.indices.to_numpy().astype(np.int64), coded.dictionary.cast(pa.binary()).to_pylist()
+    distinct = np.fromiter(map(ids.__getitem__, names), dtype=np.uint64, count=len(names))
+    end = next((i for i, x in enumerate(names) if not x), len(names))
+    if end < len(names):  # blanks at a text's ends leave empty strings
+        word = at != end
+        lengths = np.bincount(np.repeat(np.arange(len(lengths)), lengths)[word], minlength=len(lengths))
+        at = at[word]
+        distinct[end] = END
+    else:
+        distinct = np.append(distinct, np.uint64(END))
+    return distinct, np.insert(at, np.cumsum(lengths), end), lengths + 1
 
 
 def before(tokens: np.ndarray, lengths: np.ndarray, order: int, start) -> list[np.ndarray]:
@@ -233,7 +239,7 @@ def fetched(path: str) -> bytes:
 def mapped(path: str) -> np.ndarray:
     """The file's bytes: mapped where the shared folder is mounted, else read into the worker's memory."""
     if (here := _local(path)) is not None:
-        return np.memmap(here, dtype=np.uint8, mode="r")
+        return np.asarray(np.memmap(here, dtype=np.uint8, mode="r"))
     return np.frombuffer(fetched(path), dtype=np.uint8)
 
 
@@ -354,7 +360,10 @@ class Table:
 
     def figures(self, places: np.ndarray) -> np.ndarray:
         """(total, n1, n2, n3+) of the contexts' followers."""
-        begin, end = self.spans(places)
+        return self.sums(places, *self.spans(places))
+
+    def sums(self, places: np.ndarray, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """The figures, where the spans are known."""
         out = np.zeros((len(places), 4))
         wide = end - begin > FEW
         out[wide] = self.wide[np.searchsorted(self.wide_at, places[wide])]
@@ -367,8 +376,11 @@ class Table:
 
     def follow(self, places: np.ndarray, words: np.ndarray) -> np.ndarray:
         """How often each context is followed by the word beside it."""
-        out = np.zeros(len(places), dtype=np.int64)
-        low, end = self.spans(places)
+        return self.within(*self.spans(places), words)
+
+    def within(self, low: np.ndarray, end: np.ndarray, words: np.ndarray) -> np.ndarray:
+        """How often each word stands in the span beside it; ``low`` is changed."""
+        out = np.zeros(len(low), dtype=np.int64)
         high = end.copy()
         open_ = np.flatnonzero(low < high)
         while len(open_):
@@ -396,21 +408,21 @@ def _stats(group: np.ndarray, counts: np.ndarray, n: int) -> np.ndarray:
 
 
 def _count_words(batches: Iterator[pa.RecordBatch], bits: int) -> Iterator[pa.RecordBatch]:
-    held: Counter[bytes] = Counter()
-    for part in slices(batches):
-        for t in raw(part, "text"):
-            held.update((t or b"").lower().split())
-            held[b" "] += 1  # no word holds a blank: this is END
-        if len(held) > 500_000:
+    ids, held, n = Words(), [], 0
+    for part in slices(batches, max_rows=16384, max_bytes=8 << 20):
+        distinct, at, _ = encode(part.column("text"), ids)
+        held.append((distinct, np.bincount(at, minlength=len(distinct))))
+        n += len(distinct)
+        if n > 500_000:
             yield from _words_out(held, bits)
-            held = Counter()
+            held, n = [], 0
     yield from _words_out(held, bits)
 
 
-def _words_out(held: Counter[bytes], bits: int) -> Iterator[pa.RecordBatch]:
+def _words_out(held: list[tuple[np.ndarray, np.ndarray]], bits: int) -> Iterator[pa.RecordBatch]:
     if held:
-        ids = np.fromiter((word_id(w) if w != b" " else END for w in held), dtype=np.uint64, count=len(held))
-        (ids,), counts = summed(ids, [ids], np.fromiter(held.values(), dtype=np.int64, count=len(held)))
+        ids = np.concatenate([x for x, _ in held])
+        (ids,), counts = summed(ids, [ids], np.concatenate([n for _, n in held]))
         yield from _rows(0, _bucket(mix(ids * _M1), bits), [np.arange(len(ids))], ids, counts)
 
 
@@ -445,22 +457,22 @@ def _count_grams(batches: Iterator[pa.RecordBatch], order: int, bits: int, hot:
     ids, texts, held = Words(), [], 0
 
     def out() -> Iterator[pa.RecordBatch]:
-        tokens, lengths = encode(texts, ids)
-        words, at = np.unique(np.concatenate([short(tokens), np.array([START], dtype=np.uint64)]), return_inverse=True)
-        back = before(at[:-1], lengths, order, at[-1])
+        distinct, at, lengths = encode(pa.concat_arrays(texts), ids)
+        words, number = np.unique(np.append(short(distinct), np.uint64(START)), return_inverse=True)
+        tokens = number[at]
+        back = before(tokens, lengths, order, number[-1])
         contexts = contexts_of([words[p] for p in back])
-        places = [*back[::-1], at[:-1]]
+        places = [*back[::-1], tokens]
         keys = pair(contexts[-1], words[places[-1]]) if contexts else words[places[-1]]
         (*places, context), counts = summed(keys, [*places, contexts[-1] if contexts else keys], np.ones(len(tokens), dtype=np.int64))
         yield from _rows(order, _home(context, places, words, bits, hot), places, words, counts)
 
     for part in slices(batches):
-        for t in raw(part, "text"):
-            texts.append(t)
-            held += len(t or b"") // 6 + 1
-            if held >= CHUNK_TOKENS:
-                yield from out()
-                texts, held = [], 0
+        texts.append(part.column("text"))
+        held += (pc.sum(pc.binary_length(texts[-1])).as_py() or 0) // 6 + len(part)
+        if held >= CHUNK_TOKENS:
+            yield from out()
+            texts, held = [], 0
     if texts:
         yield from out()
 
@@ -680,28 +692,47 @@ class Scorer:
             out[rows] = table[words[rows]]
         return out
 
-    def figures(self, level: int, contexts: np.ndarray) -> np.ndarray:
-        out = np.zeros((len(contexts), 4))
-        for rows, table in self._each(level, _bucket(contexts, self.model.bits)):
-            at = table.find(Table.key(contexts[rows], self.model.bits))
-            there = at >= 0
-            out[rows[there]] = table.figures(at[there])
-        if level == 2 and len(self.hot):
-            at = np.minimum(np.searchsorted(self.hot, contexts), len(self.hot) - 1)
-            warm = self.hot[at] == contexts
-            out[warm] = self.hot_stats[at[warm]]
-        return out
+    def _runs(self, level: int, heads: np.ndarray) -> list[tuple[int, int, Table]]:
+        """Of sorted contexts, the runs that share a bucket, with its table."""
+        buckets, first = np.unique(_bucket(heads, self.model.bits), return_index=True)
+        there = self.model.filled.get(level)
+        if there is None:
+            return []
+        return [(a, z, self.table(level, b)) for b, a, z in zip(buckets.tolist(), first.tolist(), [*first[1:].tolist(), len(heads)], strict=True) if there[b >> 3] >> (7 - (b & 7)) & 1]
 
-    def grams(self, level: int, contexts: np.ndarray, words: np.ndarray) -> np.ndarray:
+    def look_up(self, level: int, heads: np.ndarray, at: np.ndarray, words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(total, n1, n2, n3+) of each of the sorted contexts, and how often each word follows the context at the place beside it; places ascend."""
         bits = self.model.bits
-        homes = _bucket(contexts, bits)
-        if level == 2 and bits and len(self.hot):
-            spread = np.isin(contexts, self.hot)
-            homes[spread] = _bucket(pair(contexts[spread], words[spread]), bits)
+        stats, begin, end = np.zeros((len(heads), 4)), np.zeros(len(heads), dtype=np.int64), np.zeros(len(heads), dtype=np.int64)
+        runs = self._runs(level, heads)
+        for a, z, table in runs:
+            places = table.find(Table.key(heads[a:z], bits))
+            there = np.flatnonzero(places >= 0)
+            low, high = table.spans(places[there])
+            begin[a + there], end[a + there], stats[a + there] = low, high, table.sums(places[there], low, high)
+        spread = np.zeros(0, dtype=np.int64)
+        if level == 2 and len(self.hot):
+            hot = np.minimum(np.searchsorted(self.hot, heads), len(self.hot) - 1)
+            warm = self.hot[hot] == heads
+            stats[warm] = self.hot_stats[hot[warm]]
+            if bits:
+                begin[warm] = end[warm] = 0
+                spread = np.flatnonzero(warm[at])
+        n = np.zeros(len(at), dtype=np.int64)
+        low, high, words_in = begin[at], end[at], Table.word(words)
+        for a, z, table in runs:
+            a, z = np.searchsorted(at, (a, z))
+            n[a:z] = table.within(low[a:z], high[a:z], words_in[a:z])
+        if len(spread):
+            n[spread] = self.spread(heads[at[spread]], words[spread])
+        return stats, n
+
+    def spread(self, contexts: np.ndarray, words: np.ndarray) -> np.ndarray:
+        """How often hot single-word contexts are followed by the words beside them."""
         out = np.zeros(len(words), dtype=np.int64)
-        for rows, table in self._each(level, homes):
+        for rows, table in self._each(2, _bucket(pair(contexts, words), self.model.bits)):
             heads, back = np.unique(contexts[rows], return_inverse=True)
-            at = table.find(Table.key(heads, bits))[back]
+            at = table.find(Table.key(heads, self.model.bits))[back]
             there = at >= 0
             out[rows[there]] = table.follow(at[there], Table.word(words[rows[there]]))
         return out
@@ -715,35 +746,45 @@ class Scorer:
         left = (d[0] * n1 + d[1] * n2 + d[2] * more) / total
         return np.maximum(n - np.array([0.0, *d])[np.minimum(n, 3)], 0) / total + left / (m.n_types + 1)
 
-    def probabilities(self, tokens: np.ndarray, lengths: np.ndarray) -> np.ndarray:
-        tokens = short(tokens)
-        words, back = np.unique(tokens, return_inverse=True)
-        p = self._lowest(words)[back]
+    def probabilities(self, distinct: np.ndarray, tokens: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+        """Of each token, a place in the ``distinct`` ids."""
         m = self.model
-        for level, context in enumerate(contexts_of(before(tokens, lengths, m.order, np.uint64(START))), 2):
-            # Each n-gram once, in order of its context.
-            keys, first, back = np.unique(pair(context, tokens), return_index=True, return_inverse=True)
-            heads, at = np.unique(context[first], return_inverse=True)
-            stats = self.figures(level, heads)
+        words = np.append(short(distinct), np.uint64(START))
+        p = self._lowest(words[:-1])[tokens]
+        back = before(tokens, lengths, m.order, len(distinct))
+        firsts = np.cumsum(lengths) - lengths
+        width = len(words).bit_length()
+        contexts = contexts_of([words[b] for b in back])
+        group, n_groups = back[0] if back else tokens, len(words)
+        for level, context in enumerate(contexts, 2):
+            # Each context once, in order of its hash, and each n-gram once, in order of its context.
+            hashes, there = np.zeros(n_groups, dtype=np.uint64), np.zeros(n_groups, dtype=bool)
+            hashes[group], there[group] = context, True
+            order = np.flatnonzero(there)
+            order = order[np.argsort(hashes[order])]
+            rank = np.zeros(n_groups, dtype=np.int64)
+            rank[order] = np.arange(len(order))
+            keys, where = np.unique(rank[group] << width | tokens, return_inverse=True)
+            at = keys >> width
+            stats, n = self.look_up(level, hashes[order], at, words[keys & ((1 << width) - 1)])
             d = m.discount[level]
             total = stats[:, 0]
-            left = np.divide(stats[:, 1:] @ np.array(d), total, out=np.ones(len(heads)), where=total > 0)
-            n = np.zeros(len(keys), dtype=np.int64)
-            seen = np.flatnonzero(total[at] > 0)
-            n[seen] = self.grams(level, context[first[seen]], tokens[first[seen]])
+            left = np.divide(stats[:, 1:] @ np.array(d), total, out=np.ones(len(order)), where=total > 0)
             share = np.maximum(n - np.array([0.0, *d])[np.minimum(n, 3)], 0) / np.maximum(total[at], 1)
-            p = share[back] + left[at][back] * p
+            p = share[where] + left[at][where] * p
+            # The next context is this n-gram, a token later; before a text's first token stand marks only.
+            group, n_groups = np.roll(where, 1), len(keys) + 1
+            group[firsts] = len(keys)
         return p
 
-    def score(self, texts: list[bytes | None]) -> tuple[np.ndarray, ...]:
+    def score(self, texts: pa.Array) -> tuple[np.ndarray, ...]:
         """For each text: tokens, known tokens, add-one unigram score, model score (log10)."""
-        tokens, lengths = encode(texts, self.ids)
-        starts = np.concatenate(([0], np.cumsum(lengths)[:-1])).astype(np.int64)
-        words, back = np.unique(tokens, return_inverse=True)
-        seen = self.counts(0, words)
-        base = np.log10((seen + 1) / (self.model.n_tokens + self.model.n_types + 1))[back]
-        known = (seen > 0)[back].astype(np.int64)
-        model = np.log10(self.probabilities(tokens, lengths))
+        distinct, tokens, lengths = encode(texts, self.ids)
+        starts = np.cumsum(lengths) - lengths
+        seen = self.counts(0, distinct)
+        base = np.log10((seen + 1) / (self.model.n_tokens + self.model.n_types + 1))[tokens]
+        known = (seen > 0)[tokens].astype(np.int64)
+        model = np.log10(self.probabilities(distinct, tokens, lengths))
         return lengths, np.add.reduceat(known, starts), np.add.reduceat(base, starts), np.add.reduceat(model, starts)
 
 
@@ -760,7 +801,7 @@ def score(df: DataFrame, model: Model, *, carry: tuple[str, ...] = ("doc_id",))
     def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(model)
         for part in slices(batches, max_rows=16384, max_bytes=8 << 20):
-            n, known, base, own = scorer.score(raw(part, "text"))
+            n, known, base, own = scorer.score(part.column("text"))
             made = [pa.array(x) for x in (n, known, np.full(len(n), model.n_tokens), base, own, 10.0 ** np.minimum(-own / n, 300))]
             yield pa.RecordBatch.from_arrays([part.column(c) for c in carry] + made, names=names)
 

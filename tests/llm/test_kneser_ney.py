@@ -79,3 +79,22 @@ def test_empty_training_and_clashing_columns(spark):
     assert one.n_tokens == 3 and one.score == 0.0
     with pytest.raises(ValueError):
         kn.score(none.selectExpr("doc_id", "text", "1 Score"), kn.Model("x", 2, 0), carry=("doc_id", "Score"))
+
+
+def test_encode_cuts_words_as_bytes_do():
+    rng = random.Random(7)
+    texts = ["".join(rng.choices("aBÄ é\t\n\x0b\x0c\r\x1c\x85\xa0 ", k=rng.randrange(12))) for _ in range(300)] + ["", None, " ", "x"]
+    ids = kn.Words()
+    for part in (texts, ["a b", "c"], [None], ["  "], ["", ""]):
+        distinct, at, lengths = kn.encode(kn.pa.array(part, "string"), ids)
+        want = [[*map(kn.word_id, (t or "").encode().lower().split()), kn.END] for t in part]
+        assert distinct[at].tolist() == [x for t in want for x in t] and lengths.tolist() == [len(t) for t in want]
+
+
+def test_a_context_is_looked_up_once(spark, monkeypatch):
+    df = spark.createDataFrame([(i, "a b c a b d") for i in range(20)], "doc_id long, text string")
+    scorer, found = kn.Scorer(kn.train(df)), []
+    look = scorer.look_up
+    monkeypatch.setattr(scorer, "look_up", lambda level, heads, at, words: found.append((len(heads), len(at))) or look(level, heads, at, words))
+    scorer.score(kn.pa.array(["a b c a b d"] * 9, "string"))
+    assert found == [(5, 6), (6, 7)]

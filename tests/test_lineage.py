@@ -118,3 +118,15 @@ def test_pairs_with_a_later_read_come_once(spark, monkeypatch):
     assert pairs(found) == _met(log, True) and len(_met(log, True)) < len(_met(log, False))
     plan = found._jdf.queryExecution().optimizedPlan().toString()
     assert "Aggregate" not in plan and "Deduplicate" not in plan and "Distinct" not in plan
+
+
+@pytest.mark.parametrize("after_write", [False, True])
+def test_a_busy_file_is_dealt_in_blocks_whose_writers_lie_in_arrays(spark, monkeypatch, after_write):
+    for name, n in (("PAIRS_OF_A_TASK", 500), ("WRITERS_OF_A_TASK", 40), ("WRITERS_OF_A_ROW", 7)):
+        monkeypatch.setattr(E, name, n, raising=False)
+    busy = [("R", "hot", j, 7 * j % 101) for j in range(150)] + [("W", "hot", j, 5 * j % 97) for j in range(100, 250)]
+    log = ops(spark, busy + [("R", "b", j, j) for j in range(0, 250, 9)] + [("W", "b", j, 90 - j / 3) for j in range(0, 250, 7)])
+    found = E.edges_naive(log, after_write=after_write)
+    assert pairs(found) == _met(log, after_write)
+    n = [r["count"] for r in found.groupBy(F.spark_partition_id().alias("task")).count().collect()]
+    assert len(n) > 8 and max(n) < sum(n) / 4

@@ -57,10 +57,15 @@ FEW = 8
 #: A word with more than 1 / HOT of all tokens is spread as a context.
 HOT = 256
 START, END = 1, 2
+#: Bytes up to which words are hashed all at once.
+LONG = 64
 #: Bytes of a word's id inside n-grams.
 SHORT = 5
 _M1, _M2, _M3 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB))
 
+#: The first so many bytes of eight.
+_MASKS = np.array([(1 << 8 * k) - 1 for k in range(9)], dtype=np.uint64)
+
 
 def mix(x: np.ndarray) -> np.ndarray:
     x = (x ^ (x >> np.uint64(30))) * _M2
@@ -72,19 +77,36 @@ def pair(context: np.ndarray, word: np.ndarray) -> np.ndarray:
     return mix(context * _M1 + word)
 
 
-class Words(dict):
-    """Word -> its 64-bit id, remembered for as many words as fit."""
-
-    def __missing__(self, word: bytes) -> int:
-        if len(self) > 400_000:
-            self.clear()
-        out = self[word] = word_id(word)
-        return out
+class Words:
+    """The 64-bit ids of words: eight bytes after eight are mixed in, of all words at once; long words one by one."""
+
+    def __call__(self, words: pa.Array) -> np.ndarray:
+        n = len(words)
+        raw = words.cast(pa.large_binary())
+        _, ends, data = raw.buffers()
+        ends = np.frombuffer(ends, dtype=np.int64)[raw.offset : raw.offset + n + 1] if n else np.zeros(1, dtype=np.int64)
+        size = np.diff(ends)
+        own = np.zeros(int(ends[-1] - ends[0]) + 8, dtype=np.uint8)  # eight bytes can be read at each place
+        if len(own) > 8:
+            own[:-8] = np.frombuffer(data, dtype=np.uint8)[ends[0] : ends[-1]]
+        eights = np.ndarray((len(own) - 7,), dtype="<u8", buffer=own, strides=(1,))
+        at = ends[:-1] - ends[0]
+        out = mix(size.astype(np.uint64) * _M1 + _M3)
+        rows = np.flatnonzero((size > 0) & (size <= LONG))
+        done = 0
+        while len(rows):
+            here, left = eights[at[rows] + done], size[rows] - done
+            here &= _MASKS[np.minimum(left, 8)]
+            out[rows] = pair(out[rows], here)
+            done += 8
+            rows = rows[left > 8]
+        for i in np.flatnonzero(size > LONG).tolist():
+            out[i] = xxhash.xxh64_intdigest(own[at[i] : at[i] + size[i]].tobytes())
+        return np.where(out > 4, out, out + np.uint64(4))  # 1 and 2 are START and END
 
 
 def word_id(word: bytes) -> int:
-    out = xxhash.xxh64_intdigest(word)
-    return out if out > 4 else out + 4  # 1 and 2 are START and END
+    return int(Words()(pa.array([word]))[0])
 
 
 def short(ids: np.ndarray) -> np.ndarray:
@@ -97,15 +119,15 @@ def encode(texts: pa.Array, ids: Words) -> tuple[np.ndarray, np.ndarray, np.ndar
     lists = pc.ascii_split_whitespace(pc.ascii_lower(pc.fill_null(texts, "")))
     lengths = pc.list_value_length(lists).to_numpy(zero_copy_only=False).astype(np.int64)
     coded = lists.flatten().dictionary_encode()
-    at, names = coded.indices.to_numpy().astype(np.int64), coded.dictionary.cast(pa.binary()).to_pylist()
-    distinct = np.fromiter(map(ids.__getitem__, names), dtype=np.uint64, count=len(names))
-    end = next((i for i, x in enumerate(names) if not x), len(names))
-    if end < len(names):  # blanks at a text's ends leave empty strings
+    at, distinct = coded.indices.to_numpy().astype(np.int64), ids(coded.dictionary)
+    end = pc.index(coded.dictionary, "").as_py()
+    if end >= 0:  # blanks at a text's ends leave empty strings
         word = at != end
         lengths = np.bincount(np.repeat(np.arange(len(lengths)), lengths)[word], minlength=len(lengths))
         at = at[word]
         distinct[end] = END
     else:
+        end = len(distinct)
         distinct = np.append(distinct, np.uint64(END))
     return distinct, np.insert(at, np.cumsum(lengths), end), lengths + 1
 
@@ -381,14 +403,16 @@ class Table:
     def within(self, low: np.ndarray, end: np.ndarray, words: np.ndarray) -> np.ndarray:
         """How often each word stands in the span beside it; ``low`` is changed."""
         out = np.zeros(len(low), dtype=np.int64)
-        high = end.copy()
-        open_ = np.flatnonzero(low < high)
+        open_ = np.flatnonzero(low < end)
+        a, z, w = low[open_], end[open_], words[open_]
         while len(open_):
-            mid = (low[open_] + high[open_]) >> 1
-            less = self.words[mid] < words[open_]
-            low[open_[less]] = mid[less] + 1
-            high[open_[~less]] = mid[~less]
-            open_ = open_[low[open_] < high[open_]]
+            mid = (a + z) >> 1
+            less = self.words[mid] < w
+            a, z = np.where(less, mid + 1, a), np.where(less, z, mid)
+            more = a < z
+            found = ~more
+            low[open_[found]] = a[found]
+            open_, a, z, w = open_[more], a[more], z[more], w[more]
         there = np.flatnonzero(low < end)
         there = there[self.words[low[there]] == words[there]]
         out[there] = self.counts[low[there]]
@@ -432,7 +456,8 @@ def _bucket(hashes: np.ndarray, bits: int) -> np.ndarray:
 
 def _split(buckets: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
     if len(buckets):
-        order = np.argsort(buckets, kind="stable")
+        # By digits, where buckets are no more than 16 bits tell apart.
+        order = np.argsort(buckets if int(buckets.max()) >> 16 else buckets.astype(np.uint16), kind="stable")
         found, starts = np.unique(buckets[order], return_index=True)
         yield from zip(found.tolist(), np.split(order, starts[1:]), strict=True)
 
@@ -688,8 +713,10 @@ class Scorer:
 
     def counts(self, level: int, words: np.ndarray) -> np.ndarray:
         out = np.zeros(len(words), dtype=np.int64)
+        order = np.argsort(words)  # a file is searched from its start to its end
+        words = words[order]
         for rows, table in self._each(level, _bucket(mix(words * _M1), self.model.bits)):
-            out[rows] = table[words[rows]]
+            out[order[rows]] = table[words[rows]]
         return out
 
     def _runs(self, level: int, heads: np.ndarray) -> list[tuple[int, int, Table]]:
@@ -769,7 +796,7 @@ class Scorer:
             stats, n = self.look_up(level, hashes[order], at, words[keys & ((1 << width) - 1)])
             d = m.discount[level]
             total = stats[:, 0]
-            left = np.divide(stats[:, 1:] @ np.array(d), total, out=np.ones(len(order)), where=total > 0)
+            left = np.divide(stats[:, 1] * d[0] + stats[:, 2] * d[1] + stats[:, 3] * d[2], total, out=np.ones(len(order)), where=total > 0)
             share = np.maximum(n - np.array([0.0, *d])[np.minimum(n, 3)], 0) / np.maximum(total[at], 1)
             p = share[where] + left[at][where] * p
             # The next context is this n-gram, a token later; before a text's first token stand marks only.

@@ -98,3 +98,17 @@ def test_a_context_is_looked_up_once(spark, monkeypatch):
     monkeypatch.setattr(scorer, "look_up", lambda level, heads, at, words: found.append((len(heads), len(at))) or look(level, heads, at, words))
     scorer.score(kn.pa.array(["a b c a b d"] * 9, "string"))
     assert found == [(5, 6), (6, 7)]
+
+
+def test_words_are_hashed_all_at_once(monkeypatch):
+    rng = random.Random(5)
+    words = [b"", b"a", b"a\0", b"\0", b"a" * 8, b"a" * 9, b"a" * 16, b"b" * 64, b"b" * 65, b"b" * 1000]
+    words += [bytes(rng.choices(b"ab\0", k=rng.randrange(1, 80))) for _ in range(3000)]
+    words = list(dict.fromkeys(words))
+    ids = kn.Words()(kn.pa.array(words, "binary"))
+    assert len(set(ids.tolist())) == len(words) and ids.min() > 4 and ids.dtype == np.uint64
+    assert kn.Words()(kn.pa.array([b"xyz", *words], "binary")[1:]).tolist() == ids.tolist() == [kn.word_id(w) for w in words]
+    assert len(kn.Words()(kn.pa.array([], "string"))) == 0
+    # Words of a usual length take no call each.
+    monkeypatch.setattr(kn.xxhash, "xxh64_intdigest", lambda w: pytest.fail("one by one"))
+    assert len(set(kn.Words()(kn.pa.array([f"w{i}" for i in range(100_000)])).tolist())) == 100_000

@@ -52,6 +52,8 @@ BUCKET_BYTES = 16 << 20
 MAX_BUCKETS, MAX_PARTS = 1 << 20, 1 << 16
 #: Of files that can't be mapped.
 KEPT_BYTES = 256 << 20
+#: Of texts scored together; some twenty arrays of a number a token are held at a time.
+SCORED_BYTES = 4 << 20
 #: Contexts with more followers have their figures stored.
 FEW = 8
 #: A word with more than 1 / HOT of all tokens is spread as a context.
@@ -827,7 +829,7 @@ def score(df: DataFrame, model: Model, *, carry: tuple[str, ...] = ("doc_id",))
 
     def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(model)
-        for part in slices(batches, max_rows=16384, max_bytes=8 << 20):
+        for part in slices(batches, max_rows=16384, max_bytes=SCORED_BYTES):
             n, known, base, own = scorer.score(part.column("text"))
             made = [pa.array(x) for x in (n, known, np.full(len(n), model.n_tokens), base, own, 10.0 ** np.minimum(-own / n, 300))]
             yield pa.RecordBatch.from_arrays([part.column(c) for c in carry] + made, names=names)
